@@ -1,7 +1,7 @@
 """What the operators of this subpackage share: words, hashes, sizes and the shared folder.
 
-A word is a maximal run of bytes other than ASCII white space.  ``bytes.lower`` folds A-Z only
-and ``bytes.split`` splits on exactly space and 0x09-0x0D, so both are used on UTF-8 bytes.
+A word is a maximal run of characters other than space and 0x09-0x0D.  Words are found and hashed
+on the UTF-8 bytes of whole Arrow batches with numpy, without a Python object for any of them.
 """
 
 from __future__ import annotations
@@ -9,10 +9,12 @@ from __future__ import annotations
 import atexit
 import tempfile
 import uuid
-from collections.abc import Iterable
+from collections.abc import Iterator
+from typing import NamedTuple
 
 import numpy as np
-import xxhash
+import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -21,6 +23,12 @@ U64 = np.uint64
 _made: list[tuple[SparkSession, str]] = []
 
 
+def bounded_batches(spark: SparkSession, rows: int = 1000) -> None:
+    """Arrow batches of at most so many rows, and of 16 MB where the version can bound bytes."""
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", str(rows))
+    spark.conf.set("spark.sql.execution.arrow.maxBytesPerBatch", str(16 << 20))
+
+
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
@@ -77,41 +85,6 @@ def row_key(*cols: str) -> Column:
     return F.xxhash64(*[F.coalesce(F.col(c).cast("string"), F.lit("\0")) for c in cols])
 
 
-def words(text: bytes | str | None) -> list[bytes]:
-    """Lower-cased (A-Z only) words of a text; none for null."""
-    if text is None:
-        return []
-    return (text.encode() if isinstance(text, str) else text).lower().split()
-
-
-def cased_words(text: bytes | None) -> list[bytes]:
-    return [] if text is None else text.split()
-
-
-class HashCache:
-    """64-bit hashes of words, kept while there are fewer than `most` of them."""
-
-    def __init__(self, most: int = 200_000):
-        self.known: dict[bytes, int] = {}
-        self.most = most
-
-    def __call__(self, ws: list[bytes]) -> np.ndarray:
-        known = self.known
-        if len(known) > self.most:
-            known.clear()
-        out = np.empty(len(ws), U64)
-        get = known.get
-        found = [get(w) for w in ws]
-        if None in found:
-            hash64 = xxhash.xxh3_64_intdigest
-            for i, h in enumerate(found):
-                if h is None:
-                    w = ws[i]
-                    found[i] = known[w] = hash64(w)
-        out[:] = found
-        return out
-
-
 def mix(x: np.ndarray) -> np.ndarray:
     """A bijective 64-bit finaliser (xor-shift and multiply, twice)."""
     x = x ^ (x >> U64(31))
@@ -121,15 +94,123 @@ def mix(x: np.ndarray) -> np.ndarray:
     return x ^ (x >> U64(32))
 
 
-def starts_of(lengths: Iterable[int]) -> np.ndarray:
-    """Exclusive prefix sums."""
-    a = np.asarray(lengths, np.int64)
-    out = np.zeros(len(a) + 1, np.int64)
-    np.cumsum(a, out=out[1:])
-    return out
-
-
 def sum_by_owner(values: np.ndarray, starts: np.ndarray) -> np.ndarray:
     """Sums of consecutive slices; empty slices give 0."""
     total = np.concatenate([[0], np.cumsum(values, dtype=np.float64 if values.dtype.kind == "f" else np.int64)])
     return total[starts[1:]] - total[starts[:-1]]
+
+
+class Part(NamedTuple):
+    """Some rows' texts: `data` are their bytes, row i has data[offsets[i]:offsets[i + 1]]."""
+
+    first: int
+    data: np.ndarray
+    offsets: np.ndarray
+
+
+def text_parts(column: pa.Array, most: int = 1 << 19) -> Iterator[Part]:
+    """Cut a column of texts into parts of about `most` bytes; one row is never cut, null is empty."""
+    raw = pc.fill_null(column.cast(pa.large_binary()), b"")
+    n = len(raw)
+    if n == 0:
+        return
+    offsets = np.frombuffer(raw.buffers()[1], np.int64)[raw.offset : raw.offset + n + 1]
+    body = raw.buffers()[2]
+    data = np.frombuffer(body, np.uint8) if body is not None else np.zeros(0, np.uint8)
+    i = 0
+    while i < n:
+        j = max(i + 1, int(np.searchsorted(offsets, offsets[i] + most, side="right")) - 1)
+        yield Part(i, data[offsets[i] : offsets[j]], offsets[i : j + 1] - offsets[i])
+        i = j
+
+
+class Words(NamedTuple):
+    """Hash, first byte and end of each word; the words of row i are those in [first[i], first[i + 1])."""
+
+    hashes: np.ndarray
+    starts: np.ndarray
+    ends: np.ndarray
+    first: np.ndarray
+
+    @property
+    def counts(self) -> np.ndarray:
+        return np.diff(self.first)
+
+    @property
+    def owner(self) -> np.ndarray:
+        return np.repeat(np.arange(len(self.first) - 1), self.counts)
+
+
+IS_SPACE = np.zeros(256, bool)
+IS_SPACE[[0x20, *range(0x09, 0x0E)]] = True
+FOLD = np.arange(256, dtype=np.uint8)
+FOLD[65:91] += 32
+_BYTE_VALUE = mix(np.arange(1, 257, dtype=U64) * U64(0xA0761D6478BD642F))
+_FOLDED_VALUE = _BYTE_VALUE[FOLD]
+_BASE = 0x9E3779B97F4A7C15 | 1
+_powers: list[np.ndarray] = []
+
+
+def _power_tables(n: int) -> list[np.ndarray]:
+    if not _powers or len(_powers[0]) < n:
+        size = max(n, 1 << 20)
+        _powers[:] = []
+        for b in (_BASE, pow(_BASE, -1, 1 << 64)):
+            p = np.full(size, b, U64)
+            p[0] = 1
+            _powers.append(np.multiply.accumulate(p))
+    return _powers
+
+
+def find_words(part: Part, fold: bool = True) -> Words:
+    """The words of a part; with `fold`, A-Z count as a-z.
+
+    The hash of a word is a polynomial over its bytes modulo 2^64 with mixed byte values, taken
+    from prefix sums and the inverse powers, then mixed with the word's length.
+    """
+    data, offsets = part.data, part.offsets
+    n = len(data)
+    if n == 0:
+        none = np.zeros(0, np.int64)
+        return Words(np.zeros(0, U64), none, none, np.zeros(len(offsets), np.int64))
+    inside = ~IS_SPACE[data]
+    begins = inside.copy()
+    begins[1:] &= ~inside[:-1]
+    edges = offsets[(offsets > 0) & (offsets < n)]
+    begins[edges] |= inside[edges]
+    stops = np.zeros(n, bool)
+    stops[:-1] = inside[:-1] & (~inside[1:] | begins[1:])
+    stops[-1] = inside[-1]
+    starts, ends = np.flatnonzero(begins), np.flatnonzero(stops) + 1
+    power, inverse = _power_tables(n)
+    sums = np.zeros(n + 1, U64)
+    np.cumsum((_FOLDED_VALUE if fold else _BYTE_VALUE)[data] * power[:n], out=sums[1:])
+    hashes = mix((sums[ends] - sums[starts]) * inverse[starts] + (ends - starts).astype(U64) * U64(0x8CB92BA72F3D8DD7))
+    return Words(hashes, starts, ends, np.searchsorted(starts, offsets))
+
+
+def hash_word(word: str, fold: bool = True) -> int:
+    """The hash that find_words() gives this word."""
+    b = np.frombuffer(word.encode(), np.uint8)
+    return int(find_words(Part(0, b, np.array([0, len(b)])), fold).hashes[0])
+
+
+_STEP = [U64(x) for x in (0x9E6C63D0676A9A99, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0xD1B54A32D192ED03, 0xAEF17502108EF2D9, 0xDB4F0B9175AE2165, 0x8A91A6D40BF42041, 0xBF58476D1CE4E5B9)]
+
+
+def windows(w: Words, size: int) -> tuple[np.ndarray, np.ndarray]:
+    """Hashes of all runs of `size` (8 at most) words inside a row, and the index of their first words."""
+    n = len(w.hashes) - size + 1
+    if n <= 0:
+        return np.zeros(0, U64), np.zeros(0, np.int64)
+    total = np.zeros(n, U64)
+    for k in range(size):
+        total += w.hashes[k : k + n] * _STEP[k]
+    row_end = np.repeat(w.first[1:], w.counts)[:n]
+    at = np.flatnonzero(np.arange(n) + size <= row_end)
+    return mix(total[at]), at
+
+
+def with_columns(batch: pa.RecordBatch, extra: dict[str, pa.Array]) -> pa.RecordBatch:
+    """A batch with columns added at its end."""
+    return pa.RecordBatch.from_arrays([*batch.columns, *extra.values()], names=[*batch.schema.names, *extra])

@@ -2,7 +2,10 @@
 
 from __future__ import annotations
 
-from leakscope.llm import sharding
+from leakscope.llm import quality, sharding
 
-QUERIES = {"op5_hash_tree_sharding": sharding.op5_hash_tree_sharding}
+QUERIES = {
+    "op5_hash_tree_sharding": sharding.op5_hash_tree_sharding,
+    "op9_ngram_perplexity_rules": quality.op9_ngram_perplexity_rules,
+}
 ORACLE = {"op5_hash_tree_sharding": sharding.OP5_SQL}
