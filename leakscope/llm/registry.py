@@ -2,10 +2,13 @@
 
 from __future__ import annotations
 
-from leakscope.llm import quality, sharding
+from leakscope.llm import htmltext, mixing, pii, quality, sharding
 
 QUERIES = {
+    "op2_line_block_extraction": htmltext.op2_line_block_extraction,
     "op5_hash_tree_sharding": sharding.op5_hash_tree_sharding,
+    "op6_multinomial_block_mixing": mixing.op6_multinomial_block_mixing,
+    "op8_crf_personal_data": pii.op8_crf_personal_data,
     "op9_ngram_perplexity_rules": quality.op9_ngram_perplexity_rules,
 }
 ORACLE = {"op5_hash_tree_sharding": sharding.OP5_SQL}
