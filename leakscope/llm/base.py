@@ -7,6 +7,7 @@ on the UTF-8 bytes of whole Arrow batches with numpy, without a Python object fo
 from __future__ import annotations
 
 import atexit
+import gc
 import tempfile
 import uuid
 from collections.abc import Iterator
@@ -63,6 +64,12 @@ def drop_stashes() -> None:
             return
 
 
+def release(spark: SparkSession) -> None:
+    """Let Spark delete the shuffle files and broadcasts of finished steps now, not at some later collection."""
+    gc.collect()
+    spark.sparkContext._jvm.System.gc()
+
+
 atexit.register(drop_stashes)
 
 

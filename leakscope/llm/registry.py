@@ -2,10 +2,11 @@
 
 from __future__ import annotations
 
-from leakscope.llm import htmltext, mixing, pii, quality, sharding
+from leakscope.llm import htmltext, mixing, near, pii, quality, sharding
 
 QUERIES = {
     "op2_line_block_extraction": htmltext.op2_line_block_extraction,
+    "op3_partition_pigeonhole_join": near.op3_partition_pigeonhole_join,
     "op5_hash_tree_sharding": sharding.op5_hash_tree_sharding,
     "op6_multinomial_block_mixing": mixing.op6_multinomial_block_mixing,
     "op8_crf_personal_data": pii.op8_crf_personal_data,
