@@ -2,9 +2,10 @@
 
 from __future__ import annotations
 
-from leakscope.llm import htmltext, mixing, near, pii, quality, sharding
+from leakscope.llm import htmltext, langmodel, mixing, near, pii, quality, sharding
 
 QUERIES = {
+    "op1_hashed_maxent_lm": langmodel.op1_hashed_maxent_lm,
     "op2_line_block_extraction": htmltext.op2_line_block_extraction,
     "op3_partition_pigeonhole_join": near.op3_partition_pigeonhole_join,
     "op5_hash_tree_sharding": sharding.op5_hash_tree_sharding,
