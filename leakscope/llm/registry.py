@@ -2,12 +2,13 @@
 
 from __future__ import annotations
 
-from leakscope.llm import htmltext, langmodel, mixing, near, pii, quality, sharding
+from leakscope.llm import decontaminate, htmltext, langmodel, mixing, near, pii, quality, sharding
 
 QUERIES = {
     "op1_hashed_maxent_lm": langmodel.op1_hashed_maxent_lm,
     "op2_line_block_extraction": htmltext.op2_line_block_extraction,
     "op3_partition_pigeonhole_join": near.op3_partition_pigeonhole_join,
+    "op4_latent_semantic_decontamination": decontaminate.op4_latent_semantic_decontamination,
     "op5_hash_tree_sharding": sharding.op5_hash_tree_sharding,
     "op6_multinomial_block_mixing": mixing.op6_multinomial_block_mixing,
     "op8_crf_personal_data": pii.op8_crf_personal_data,
