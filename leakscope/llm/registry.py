@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from leakscope.llm import decontaminate, htmltext, langmodel, mixing, near, pii, quality, sharding
+from leakscope.llm import decontaminate, htmltext, langmodel, licenses, mixing, near, pii, quality, revisits, sharding
 
 QUERIES = {
     "op1_hashed_maxent_lm": langmodel.op1_hashed_maxent_lm,
@@ -11,7 +11,9 @@ QUERIES = {
     "op4_latent_semantic_decontamination": decontaminate.op4_latent_semantic_decontamination,
     "op5_hash_tree_sharding": sharding.op5_hash_tree_sharding,
     "op6_multinomial_block_mixing": mixing.op6_multinomial_block_mixing,
+    "op7_dictionary_license_scan": licenses.op7_dictionary_license_scan,
     "op8_crf_personal_data": pii.op8_crf_personal_data,
     "op9_ngram_perplexity_rules": quality.op9_ngram_perplexity_rules,
+    "op10_not_modified_revisits": revisits.op10_not_modified_revisits,
 }
-ORACLE = {"op5_hash_tree_sharding": sharding.OP5_SQL}
+ORACLE = {"op5_hash_tree_sharding": sharding.OP5_SQL, "op10_not_modified_revisits": revisits.OP10_SQL}
