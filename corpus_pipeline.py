@@ -1,8 +1,81 @@
-"""Corpus pipeline; stages follow."""
+"""The corpus pipeline: five stages over `documents`, each one operator of leakscope.llm.
 
-STAGES = []
-ORACLE_SQL = None
+Every stage takes (spark, docs, sf_dir) and works on all rows its predecessor kept.  All but the last
+return the columns of their input.  Null and repeated ids are allowed: rows are told apart by their
+id, or a hash of their text where it is null.
+"""
 
+from __future__ import annotations
 
-def run(spark, sf_dir):
-    raise NotImplementedError
+from collections.abc import Callable
+
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from leakscope.llm import base, decontaminate, mixing, near, quality, sharding
+
+ORACLE_SQL = None  # models, similarity and sampling: tested against brute force on a fixture
+
+
+def _named(docs: DataFrame) -> DataFrame:
+    """`docs` with `_id`: the document's id, or a negative hash of its text."""
+    return docs.withColumn("_id", F.coalesce(F.col("doc_id").cast("long"), -F.abs(F.xxhash64("text")) - 1))
+
+
+def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents that the quality rules keep."""
+    judged = quality.judge(docs)
+    return judged.where(F.col("q_kept" if "kept" in docs.columns else "kept")).select(*docs.columns)
+
+
+def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """One document of each group of near duplicates: the one with the smallest id."""
+    named = _named(docs)
+    found = near.near_duplicates(named.select("_id", "text"), key="_id")
+    first = found.where(F.col("_id") == F.col("component_id")).select("_id").distinct()
+    kept = named.join(first, "_id", "left_semi").withColumn("_body", F.xxhash64("text"))
+    return kept.dropDuplicates(["_id", "_body"]).select(*docs.columns)
+
+
+def decontamination(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents that hold no benchmark item, copied or paraphrased."""
+    named = _named(docs)
+    bench = base.table(spark, sf_dir, "benchmark").select("item_id", "text")
+    found = base.stash(decontaminate.matches(named.select("_id", "text"), bench, key="_id").select("_id").distinct(), "leaks")
+    return named.join(found, "_id", "left_anti").select(*docs.columns)
+
+
+def mixing_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Each document as often as the mix takes its words: the ratio of words taken to its size, rounded
+    up or down by a hash of its id so that sources keep their targets."""
+    named = _named(docs)
+    rows, _, _ = mixing.mix_sources(named.select("_id", "source", "text"), key="_id")
+    ratio = rows.groupBy("_id").agg((F.sum("taken") / F.sum("size")).alias("_ratio"))
+    chance = F.pmod(F.xxhash64("_id", F.lit(29)), F.lit(1 << 20)) / float(1 << 20)
+    times = F.floor(F.col("_ratio") + chance).cast("int")
+    taken = named.join(base.stash(ratio, "ratio"), "_id").withColumn("_times", times).where("_times > 0")
+    return taken.withColumn("_copy", F.explode(F.sequence(F.lit(1), "_times"))).select(*docs.columns)
+
+
+def sharding_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """All documents with their shard of eight and their slot in it."""
+    placed = sharding.shard(docs)
+    return placed.select(*docs.columns, F.col("_shard").alias("shard"), F.col("_slot").alias("slot"))
+
+
+Stage = Callable[[SparkSession, DataFrame, str], DataFrame]
+STAGES: list[tuple[str, Stage]] = [
+    ("quality rules", quality_rules),
+    ("n-gram Jaccard join", near_duplicates),
+    ("benchmark decontamination", decontamination),
+    ("mixing sources to target weights", mixing_sources),
+    ("sharding", sharding_stage),
+]
+
+
+def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """All stages over `documents`; each one's result is written before the next reads it."""
+    docs = base.table(spark, sf_dir, "documents")
+    for name, stage in STAGES[:-1]:
+        docs = base.stash(stage(spark, docs, sf_dir), name.replace(" ", "-"))
+    return STAGES[-1][1](spark, docs, sf_dir)

@@ -11,8 +11,8 @@ documents; the half-width is a multiple of the quartile distance and has a floor
 whose texts are mostly copies does not get an empty band.
 
 Defined results: null and empty texts have no word and fail the base rule; a null language forms a
-language of its own; repeated rows get equal verdicts; an empty table gives no row; columns with
-other names pass through (`*_` prefixed names of this module must be free).
+language of its own; repeated rows get equal verdicts; an empty table gives no row; other columns
+pass through, and an added column whose name is taken gets the prefix `q_`.
 """
 
 from __future__ import annotations
@@ -261,24 +261,25 @@ def judge(
     `times` the distance to the quartile on that side.
     """
     bounded_batches(df.sparkSession)
-    slim = df.select(lang, text, F.octet_length(text).alias("_bytes"))
-    first = fit(count_codes(slim, text))
-    inner = stash(quartiles(measure(slim, first, text, rules=False, keep=[lang, "_bytes"]), lang), "inner")
+    keep = df.columns if keep is None else keep
+    held = [f"_k{i}" for i in range(len(keep))]
+    df = df.select(*[F.col(c).alias(k) for c, k in zip(keep, held, strict=True)], F.col(lang).alias("_by"), F.col(text).alias("_body"))
+    slim = df.select("_by", "_body", F.octet_length("_body").alias("_bytes"))
+    first = fit(count_codes(slim, "_body"))
+    inner = stash(quartiles(measure(slim, first, "_body", rules=False, keep=["_by", "_bytes"]), "_by"), "inner")
     low = F.col("q1") - 2 * (F.col("q3") - F.col("q1"))
-    usual = with_limits(measure(slim, first, text, rules=False), lang, inner).where(F.col("log10_ppl").between(low, F.col("q3")))
-    model = fit(count_codes(usual, text))
-    limits = stash(quartiles(measure(slim, model, text, rules=False, keep=[lang, "_bytes"]), lang), "limits")
-    scored = with_limits(measure(df, model, text, keep=keep), lang, limits)
+    usual = with_limits(measure(slim, first, "_body", rules=False), "_by", inner).where(F.col("log10_ppl").between(low, F.col("q3")))
+    model = fit(count_codes(usual, "_body"))
+    limits = stash(quartiles(measure(slim, model, "_body", rules=False, keep=["_by", "_bytes"]), "_by"), "limits")
+    scored = with_limits(measure(df, model, "_body", keep=[*held, "_by"]), "_by", limits)
     failed = (F.col("n_words") < 20) | (100 * F.col("n_repeat_words") > 30 * F.col("n_words"))
     inside = F.col("log10_ppl").between(
         F.col("q2") - F.greatest(F.lit(least), times * (F.col("q2") - F.col("q1"))),
         F.col("q2") + F.greatest(F.lit(least), times * (F.col("q3") - F.col("q2"))),
     )
-    return (
-        scored.withColumn("base_failed", failed)
-        .withColumn("kept", ~F.col("base_failed") & F.coalesce(inside, F.lit(False)))
-        .drop("_lang", "q1", "q2", "q3")
-    )
+    judged = scored.withColumn("base_failed", failed).withColumn("kept", ~F.col("base_failed") & F.coalesce(inside, F.lit(False)))
+    added = [*[x.split()[0] for x in MEASURES.split(", ")], "base_failed", "kept"]
+    return judged.select(*[F.col(k).alias(c) for c, k in zip(keep, held, strict=True)], *[F.col(c).alias(f"q_{c}" if c in keep else c) for c in added])
 
 
 def with_limits(df: DataFrame, lang: str, limits: DataFrame) -> DataFrame:
