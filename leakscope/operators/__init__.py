@@ -1 +1 @@
-"""Filled below; see README."""
+"""The methods, one module each."""

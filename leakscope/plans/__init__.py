@@ -1 +1 @@
-"""Filled below; see README."""
+"""Compositions of operators: fixtures, audits, experiments."""

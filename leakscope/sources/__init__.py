@@ -1 +1 @@
-"""Filled below; see README."""
+"""Readers and writers."""
