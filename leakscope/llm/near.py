@@ -21,11 +21,13 @@ is decided by cost: what their extra entries cost against the candidates that th
 segments, which they allow to leave out, would make.
 
 Candidates.  Index entries are packed into binary blocks by bucket.  Sets that share an entry form a
-run.  Only components are asked for, so a run of g sets first proposes its smallest member with each
-other one.  Proposals pass an exact lower bound (the distance of group counts), and then the exact
-check on whole sets.  Runs whose members are still in several components propose pairs across
-components, nearest group counts first, sixteen a member and at last all that the bound allows.  So
-a large group of copies is linked in about as many checks as it has members, and no link is lost.
+run.  Each set has a bitmap: the parity of how many of its shingles fall into each of 4 to 8 times as
+many cells.  Two bitmaps differ in no more cells than the sets in shingles, so the bound H on bitmaps
+rules out pairs without error, and leaves few that are not linked.  Only components are asked for:
+a run proposes a spanning forest of the pairs that the bound allows, so a large group of copies costs
+about as many exact checks as it has members.  Proposals are checked on whole sets.  If all of a
+run's proposals hold, it can hold no further link between components; if one fails, the run proposes
+all its pairs across components that the bound allows.  No link is lost.
 
 Defined results: null or wordless texts have the empty set and no link; repeated rows are in one
 class; null ids are allowed (a class without any id has a null component); an empty table gives no
@@ -77,6 +79,21 @@ def digest(s: np.ndarray) -> int:
     return int(mix((mix(s ^ GOLD)).sum(keepdims=True) + np.array([len(s)], U64) * SILVER).view(np.int64)[0])
 
 
+def parity(s: np.ndarray) -> bytes:
+    """A bitmap of the set: whether an odd number of shingles falls into each cell."""
+    cells = 1 << min(20, max(6, len(s).bit_length() + 2))
+    odd = np.bincount((s & U64(cells - 1)).astype(np.int64), minlength=cells) & 1
+    return np.packbits(odd.astype(np.uint8)).tobytes()
+
+
+def fold(bits: np.ndarray, size: int) -> np.ndarray:
+    """The bitmap of a set in fewer cells: halves combined until it has `size` bytes."""
+    while len(bits) > size:
+        half = len(bits) // 2
+        bits = bits[:half] ^ bits[half:]
+    return bits
+
+
 # --- bounded tables gathered from all tasks -----------------------------------------------------
 
 
@@ -108,34 +125,36 @@ SLICES = 32
 
 
 def scan(df: DataFrame, key: str, text: str) -> DataFrame:
-    """Rows (key, n, cid) of all documents and, with `slice` set, each task's shingle counts."""
+    """Rows (key, n, cid, bits) of all documents and, with `slice` set, each task's shingle counts."""
     kind = df.schema[key].dataType.simpleString()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         cells = np.zeros(1 << CELL_BITS, np.uint32)
         key_type = None
         for batch in batches:
-            ns, cids = [], []
+            ns, cids, bits = [], [], []
             key_type = batch.column(0).type
             for part in text_parts(batch.column(1)):
                 sets = row_sets(part)
                 ns += [len(s) for s in sets]
                 cids += [digest(s) for s in sets]
+                bits += [parity(s) for s in sets]
                 every = np.concatenate(sets)
                 cells += np.bincount((every >> U64(64 - CELL_BITS)).astype(np.int64), minlength=len(cells)).astype(np.uint32)
             n = len(ns)
-            yield _batch(batch.column(0), ns, cids, [None] * n, [None] * n)
+            yield _batch(batch.column(0), ns, cids, bits, [None] * n, [None] * n)
         if key_type is not None:
             got = _sliced(cells, SLICES)
             n = len(got)
-            yield _batch(pa.nulls(n, key_type), [None] * n, [None] * n, [x for x, _ in got], [x for _, x in got])
+            yield _batch(pa.nulls(n, key_type), [None] * n, [None] * n, [None] * n, [x for x, _ in got], [x for _, x in got])
 
-    def _batch(keys: pa.Array, ns: list, cids: list, at: list, cells: list) -> pa.RecordBatch:
+    def _batch(keys: pa.Array, ns: list, cids: list, bits: list, at: list, cells: list) -> pa.RecordBatch:
         return pa.RecordBatch.from_arrays(
-            [keys, pa.array(ns, pa.int64()), pa.array(cids, pa.int64()), pa.array(at, pa.int32()), pa.array(cells, pa.binary())], names=["_key", "n", "cid", "slice", "cells"]
+            [keys, pa.array(ns, pa.int64()), pa.array(cids, pa.int64()), pa.array(bits, pa.binary()), pa.array(at, pa.int32()), pa.array(cells, pa.binary())],
+            names=["_key", "n", "cid", "bits", "slice", "cells"],
         )
 
-    return df.select(F.col(key).alias("_key"), F.col(text).alias("_text")).mapInArrow(run, f"_key {kind}, n long, cid long, slice int, cells binary")
+    return df.select(F.col(key).alias("_key"), F.col(text).alias("_text")).mapInArrow(run, f"_key {kind}, n long, cid long, bits binary, slice int, cells binary")
 
 
 # --- index entries ------------------------------------------------------------------------------
@@ -165,13 +184,13 @@ def partitions_of(size: int) -> list[tuple[int, int]]:
     return out
 
 
-def allocate(levels: np.ndarray, counts: np.ndarray, bands: dict[int, int], entry: float = 1.0, pair: float = 0.2) -> dict[int, tuple[int, int]]:
+def allocate(counts: np.ndarray, bands: dict[int, int], entry: float = 1.0, pair: float = 0.2) -> dict[int, tuple[int, int]]:
     """(segments, how many of them have weight 2) for each band; 0 segments: single shingles.
 
     `bands` has the number of sets by band.  The share of shingle occurrences in frequent cells tells
     how many frequent plain segments a set has, and the mean count there how many candidates one makes.
     """
-    hot = levels > 1
+    hot = counts > 4 * counts.mean() + 4
     total = float(counts.sum()) or 1.0
     share = float(counts[hot].sum()) / total
     each = float((counts[hot].astype(float) ** 2).sum()) / max(1.0, float(counts[hot].sum()))
@@ -283,7 +302,7 @@ def index_blocks(df: DataFrame, text: str, levels: np.ndarray, shapes: dict[int,
 
 
 def find_runs(blocks: DataFrame) -> DataFrame:
-    """Pairs (a, b) of runs of two, and longer runs as (`run`, `members`), each once a bucket."""
+    """(run, members): the classes that share an entry, each group of classes once a bucket."""
 
     def bucket(t: pa.Table) -> pa.Table:
         raw = np.frombuffer(b"".join(x.as_py() for x in t.column("entries")), np.uint8).reshape(-1, SIG_BYTES)
@@ -303,50 +322,72 @@ def find_runs(blocks: DataFrame) -> DataFrame:
         sig, cid = sig[new], cid[new]
         first = np.flatnonzero(np.concatenate([[True], sig[1:] != sig[:-1]])) if len(sig) else np.zeros(0, np.int64)
         size = np.diff(np.append(first, len(sig)))
-        two = first[size == 2]
-        a, b = cid[two], cid[two + 1]
-        _, once = np.unique(mix(a.view(U64) + mix(b.view(U64))), return_index=True)
-        a, b = a[once], b[once]
-        long = first[size > 2]
         sums = np.add.reduceat(mix(cid.view(U64)), first) if len(first) else np.zeros(0, U64)
-        names = mix(sums + size.astype(U64))[size > 2].view(np.int64)
+        names = mix(sums + size.astype(U64)).view(np.int64)
+        first, size, names = first[size > 1], size[size > 1], names[size > 1]
         names, once = np.unique(names, return_index=True)
-        long, sizes = long[once], size[size > 2][once]
-        members = pa.ListArray.from_arrays(
-            pa.array(np.concatenate([[0], np.cumsum(sizes)]), pa.int32()),
-            pa.array(np.concatenate([cid[x : x + n] for x, n in zip(long, sizes, strict=True)]) if len(long) else np.zeros(0, np.int64)),
-        )
-        none = lambda n, kind: pa.nulls(n, kind)
-        return pa.concat_tables(
-            [
-                pa.table({"a": pa.array(a), "b": pa.array(b), "run": none(len(a), pa.int64()), "members": none(len(a), members.type)}),
-                pa.table({"a": none(len(long), pa.int64()), "b": none(len(long), pa.int64()), "run": pa.array(names), "members": members}),
-            ]
-        )
+        first, size = first[once], size[once]
+        at = np.repeat(first, size) + np.arange(size.sum()) - np.repeat(np.cumsum(size) - size, size)
+        members = pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum(size)]), pa.int32()), pa.array(cid[at]))
+        return pa.table({"run": pa.array(names), "members": members})
 
-    return blocks.groupBy("bucket").applyInArrow(bucket, "a long, b long, run long, members array<long>")
+    return blocks.groupBy("bucket").applyInArrow(bucket, "run long, members array<long>")
 
 
 # --- exact checks -------------------------------------------------------------------------------
 
 
-def group_counts(s: np.ndarray) -> bytes:
-    """Shingles by the leading bits of their hashes, about four a group."""
-    bits = min(12, max(4, int(len(s)).bit_length() - 2))
-    return np.minimum(np.bincount((s >> U64(64 - bits)).astype(np.int64), minlength=1 << bits), 255).astype(np.uint8).tobytes()
-
-
-def least_distance(x: np.ndarray, y: np.ndarray) -> int:
-    """A lower bound of the number of shingles in which two sets differ."""
-    while len(x) > len(y):
-        x = np.minimum(x.astype(np.int32).reshape(-1, 2).sum(axis=1), 255)
-    while len(y) > len(x):
-        y = np.minimum(y.astype(np.int32).reshape(-1, 2).sum(axis=1), 255)
-    return int(np.abs(x.astype(np.int32) - y.astype(np.int32)).sum())
+def propose(runs: DataFrame, bits: DataFrame, labels: DataFrame | None = None) -> DataFrame:
+    """(run, a, b): pairs of a run that the bitmaps allow; a spanning forest of them, or with labels
+    all that join different labels."""
+    members = runs.select("run", F.explode("members").alias("cid"))
+    if labels is not None:
+        members = members.join(labels, "cid", "left").withColumn("label", F.coalesce("label", "cid"))
+    else:
+        members = members.withColumn("label", F.col("cid"))
+    rows = members.join(bits, "cid").select("run", "cid", "n", "bits", "label")
+    tree = labels is None
 
+    def run(t: pa.Table) -> pa.Table:
+        order = np.argsort(t.column("cid").to_numpy())
+        cid, n, label = (t.column(c).to_numpy()[order] for c in ("cid", "n", "label"))
+        raw = t.column("bits").take(pa.array(order))
+        maps = [np.frombuffer(x.as_buffer(), np.uint8) for x in raw]
+        least = min(map(len, maps))
+        table_ = np.ascontiguousarray([fold(m, least) for m in maps]).view(U64)
+        found_a: list[np.ndarray] = []
+        found_b: list[np.ndarray] = []
+
+        def near(i: int, others: np.ndarray) -> np.ndarray:
+            others = others[OF * np.minimum(n[others], n[i]) >= ABOVE * np.maximum(n[others], n[i])]
+            if not len(others):
+                return others
+            return others[7 * np.bitwise_count(table_[others] ^ table_[i]).sum(axis=1, dtype=np.int64) <= n[others] + n[i]]
+
+        if tree:
+            left = np.arange(len(cid))
+            queue: list[int] = []
+            while len(left):
+                if not queue:
+                    queue, left = [int(left[0])], left[1:]
+                i = queue.pop(0)
+                got = near(i, left)
+                if len(got):
+                    found_a.append(np.full(len(got), i))
+                    found_b.append(got)
+                    queue += got.tolist()
+                    left = left[~np.isin(left, got)]
+        else:
+            for i in range(len(cid) - 1):
+                others = np.arange(i + 1, len(cid))
+                got = near(i, others[label[others] != label[i]])
+                found_a.append(np.full(len(got), i))
+                found_b.append(got)
+        a = np.concatenate(found_a) if found_a else np.zeros(0, np.int64)
+        b = np.concatenate(found_b) if found_b else np.zeros(0, np.int64)
+        return pa.table({"run": pa.array(np.full(len(a), t.column("run")[0].as_py(), np.int64)), "a": np.minimum(cid[a], cid[b]), "b": np.maximum(cid[a], cid[b])})
 
-def near_enough(na: int, nb: int, distance: int) -> bool:
-    return OF * min(na, nb) >= ABOVE * max(na, nb) and 7 * distance <= na + nb
+    return rows.groupBy("run").applyInArrow(run, "run long, a long, b long")
 
 
 def wanted_filter(ids: DataFrame, most_bits: int = 27) -> np.ndarray:
@@ -372,7 +413,7 @@ def wanted_filter(ids: DataFrame, most_bits: int = 27) -> np.ndarray:
 
 
 def sets_of(df: DataFrame, text: str, wanted: np.ndarray) -> DataFrame:
-    """(cid, n, groups, shingles) of the classes that pass the filter, recomputed from the texts."""
+    """(cid, shingles) of the classes that pass the filter, recomputed from the texts."""
     held = df.sparkSession.sparkContext.broadcast(np.packbits(wanted))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -380,7 +421,7 @@ def sets_of(df: DataFrame, text: str, wanted: np.ndarray) -> DataFrame:
         shift = U64(64 - (len(bitmap).bit_length() - 1))
         seen: set[int] = set()
         for batch in batches:
-            cids, ns, groups, sets = [], [], [], []
+            cids, sets = [], []
             for part in text_parts(batch.column(0)):
                 for s in row_sets(part):
                     cid = digest(s)
@@ -391,34 +432,21 @@ def sets_of(df: DataFrame, text: str, wanted: np.ndarray) -> DataFrame:
                         seen.clear()
                     seen.add(cid)
                     cids.append(cid)
-                    ns.append(len(s))
-                    groups.append(group_counts(s))
                     sets.append(np.ascontiguousarray(s.astype(">u8").view(np.uint8).reshape(-1, 8)[:, :SIG_BYTES]).tobytes())
-            yield pa.RecordBatch.from_arrays([pa.array(cids, pa.int64()), pa.array(ns, pa.int64()), pa.array(groups, pa.binary()), pa.array(sets, pa.binary())], names=["cid", "n", "groups", "shingles"])
+            yield pa.RecordBatch.from_arrays([pa.array(cids, pa.int64()), pa.array(sets, pa.binary())], names=["cid", "shingles"])
 
-    found = df.select(text).mapInArrow(run, "cid long, n long, groups binary, shingles binary")
-    return found.groupBy("cid").agg(*[F.first(c).alias(c) for c in ("n", "groups", "shingles")])
+    return df.select(text).mapInArrow(run, "cid long, shingles binary").groupBy("cid").agg(F.first("shingles").alias("shingles"))
 
 
 def verify(pairs: DataFrame, sets: DataFrame) -> DataFrame:
-    """The linked ones of the pairs (a, b): first by group counts, then by whole sets."""
+    """The linked ones of the pairs (a, b), by whole sets."""
 
-    def rough(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            c = [batch.column(i) for i in range(6)]
-            na, nb = c[2].to_pylist(), c[4].to_pylist()
-            ok = [
-                OF * min(x, y) >= ABOVE * max(x, y) and near_enough(x, y, least_distance(np.frombuffer(p.as_buffer(), np.uint8), np.frombuffer(q.as_buffer(), np.uint8)))
-                for x, y, p, q in zip(na, nb, c[3], c[5], strict=True)
-            ]
-            yield batch.select(["a", "b"]).filter(pa.array(ok, pa.bool_()))
+    def back(x: pa.Scalar) -> np.ndarray:
+        raw = np.zeros((len(x.as_buffer()) // SIG_BYTES, 8), np.uint8)
+        raw[:, 2:] = np.frombuffer(x.as_buffer(), np.uint8).reshape(-1, SIG_BYTES)
+        return raw.view(">u8").ravel().astype(U64)
 
     def exact(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        def back(x: pa.Scalar) -> np.ndarray:
-            raw = np.zeros((len(x.as_buffer()) // SIG_BYTES, 8), np.uint8)
-            raw[:, 2:] = np.frombuffer(x.as_buffer(), np.uint8).reshape(-1, SIG_BYTES)
-            return raw.view(">u8").ravel().astype(U64)
-
         for batch in batches:
             ok = []
             for p, q in zip(batch.column(2), batch.column(3), strict=True):
@@ -427,11 +455,16 @@ def verify(pairs: DataFrame, sets: DataFrame) -> DataFrame:
                 ok.append(OF * both >= ABOVE * (len(x) + len(y) - both))
             yield batch.select(["a", "b"]).filter(pa.array(ok, pa.bool_()))
 
-    side = lambda x, cols: sets.select(F.col("cid").alias(x), *[F.col(c).alias(f"{c}_{x}") for c in cols])
-    rows = pairs.join(side("a", ("n", "groups")), "a").join(side("b", ("n", "groups")), "b").select("a", "b", "n_a", "groups_a", "n_b", "groups_b")
-    likely = rows.mapInArrow(rough, "a long, b long")
-    rows = likely.join(side("b", ("shingles",)), "b").join(side("a", ("shingles",)), "a").select("a", "b", "shingles_a", "shingles_b")
-    return rows.mapInArrow(exact, "a long, b long")
+    side = lambda x: sets.select(F.col("cid").alias(x), F.col("shingles").alias(f"shingles_{x}"))
+    return pairs.join(side("b"), "b").join(side("a"), "a").select("a", "b", "shingles_a", "shingles_b").mapInArrow(exact, "a long, b long")
+
+
+def links_of(df: DataFrame, text: str, proposals: DataFrame) -> DataFrame:
+    """The linked pairs among the proposals; sets are recomputed for the classes they name."""
+    pairs = stash(proposals.select("a", "b").distinct(), "pairs")
+    ids = pairs.select(F.explode(F.array("a", "b")).alias("cid")).distinct()
+    sets = sets_of(df, text, wanted_filter(ids)).join(ids, "cid", "left_semi")
+    return stash(verify(pairs, stash(sets, "whole")), "links")
 
 
 def components(links: DataFrame, labels: DataFrame | None = None) -> DataFrame:
@@ -468,39 +501,6 @@ def renamed(links: DataFrame, labels: DataFrame, side: str) -> DataFrame:
     return links.join(names, side, "left").select("*", F.coalesce("_to", side).alias("to"))
 
 
-def across(runs: DataFrame, labels: DataFrame, sets: DataFrame, each: int | None) -> DataFrame:
-    """Pairs of a run's members in different components that the group counts allow; the nearest
-    `each` of a member outside the run's largest component, or all."""
-    members = runs.select("run", F.explode("members").alias("cid")).join(labels, "cid", "left").withColumn("label", F.coalesce("label", "cid"))
-    split = members.groupBy("run").agg(F.min("label").alias("lo"), F.max("label").alias("hi")).where("lo <> hi").select("run")
-    open_ = members.join(split, "run", "left_semi").join(sets.select("cid", "n", "groups"), "cid")
-
-    def run(t: pa.Table) -> pa.Table:
-        cid, n = t.column("cid").to_numpy(), t.column("n").to_numpy()
-        _, label = np.unique(t.column("label").to_numpy(), return_inverse=True)
-        groups = [np.frombuffer(x.as_buffer(), np.uint8) for x in t.column("groups")]
-        least = min(map(len, groups))
-        folded = np.array([np.minimum(g.astype(np.int32).reshape(least, -1).sum(axis=1), 255) for g in groups], np.int16)
-        main = np.bincount(label).argmax()
-        found_a, found_b = [], []
-        for i in np.flatnonzero(label != main):
-            other = np.flatnonzero((label != label[i]) & ((label == main) | (np.arange(len(cid)) > i)))
-            other = other[(OF * np.minimum(n[other], n[i]) >= ABOVE * np.maximum(n[other], n[i]))]
-            if not len(other):
-                continue
-            distance = np.abs(folded[other] - folded[i]).sum(axis=1)
-            ok = 7 * distance <= n[other] + n[i]
-            other, distance = other[ok], distance[ok]
-            if each is not None and len(other) > each:
-                other = other[np.argpartition(distance, each)[:each]]
-            found_a.append(np.minimum(cid[other], cid[i]))
-            found_b.append(np.maximum(cid[other], cid[i]))
-        join = lambda x: np.concatenate(x) if x else np.zeros(0, np.int64)
-        return pa.table({"a": join(found_a), "b": join(found_b)})
-
-    return open_.groupBy("run").applyInArrow(run, "a long, b long").distinct()
-
-
 # --- the operator -------------------------------------------------------------------------------
 
 
@@ -513,30 +513,24 @@ def near_duplicates(df: DataFrame, key: str = "doc_id", text: str = "text") -> D
     for at, x in gather_cells(rows.where("slice is not null"), SLICES, np.uint32, np.add):
         counts[at] = x
     counts = counts.ravel()
-    usual = 2 * float(counts.mean()) + 2
-    levels = np.floor(np.log2(np.maximum(counts / usual, 1))).astype(np.uint8)
-    docs = rows.where("slice is null").select("_key", "n", "cid")
+    levels = np.minimum(4 * np.log2(counts + 1.0), 255).astype(np.uint8)
+    docs = rows.where("slice is null").select("_key", "n", "cid", "bits")
     starts = band_starts()
     sizes = docs.where("n > 0").groupBy(F.floor(F.log(F.col("n")) / float(np.log(4 / 3))).cast("int").alias("k")).agg(F.count("*").alias("c")).collect()
-    shapes = allocate(levels, counts, {min(max(0, r["k"]), len(starts) - 2): r["c"] for r in sizes})
+    shapes = allocate(counts, {min(max(0, r["k"]), len(starts) - 2): r["c"] for r in sizes})
     found = stash(find_runs(index_blocks(df, text, levels, shapes, buckets_for(df, 5 << 20))), "runs")
     release(spark)
-    runs = found.where("run is not null").groupBy("run").agg(F.first("members").alias("members"))
-    runs = stash(runs, "long")
-    firsts = runs.select(F.col("members")[0].alias("a"), F.explode(F.slice("members", 2, F.size("members"))).alias("b"))
-    pairs = stash(found.where("run is null").select("a", "b").unionByName(firsts).distinct(), "pairs")
-    ids = pairs.select(F.explode(F.array("a", "b")).alias("cid")).distinct()
-    sets = stash(sets_of(df, text, wanted_filter(ids)), "whole")
+    runs = found.groupBy("run").agg(F.first("members").alias("members"))
+    bits = docs.where("n > 0").groupBy("cid").agg(F.first("n").alias("n"), F.first("bits").alias("bits"))
+    first = stash(propose(runs, bits), "proposals")
+    release(spark)
+    links = links_of(df, text, first)
+    labels = components(links)
+    open_ = first.join(links, ["a", "b"], "left_anti").select("run").distinct()
+    more = stash(propose(runs.join(open_, "run", "left_semi"), bits, labels).join(first, ["a", "b"], "left_anti").select("run", "a", "b"), "proposals")
+    if not more.isEmpty():
+        labels = components(links_of(df, text, more), labels)
     release(spark)
-    labels = components(stash(verify(pairs, sets), "links"))
-    tried = pairs
-    for each in (16, None):
-        more = stash(across(runs, labels, sets, each).join(tried, ["a", "b"], "left_anti"), "pairs")
-        if more.isEmpty():
-            break
-        labels = components(stash(verify(more, sets), "links"), labels)
-        tried = tried.unionByName(more)
-        release(spark)
     named = docs.join(labels, "cid", "left").select("_key", "n", F.coalesce("label", "cid").alias("_class"))
     linked = named.where("n > 0")
     least = linked.groupBy("_class").agg(F.min("_key").alias("component_id"))
