@@ -166,12 +166,12 @@ def positions(h: np.ndarray, first: np.ndarray, counts: Counts) -> Positions:
 
 
 def _softmax(table_: np.ndarray, rows: np.ndarray) -> np.ndarray:
-    z = table_[rows[:, 0]]
+    z = table_.take(rows[:, 0], axis=0)
     for j in range(1, rows.shape[1]):
-        z += table_[rows[:, j]]
-    z -= z.max(axis=1, keepdims=True)
+        z += table_.take(rows[:, j], axis=0)
+    np.minimum(z, 60, out=z)  # far beyond what training reaches; keeps exp finite without a maximum
     np.exp(z, out=z)
-    z /= z.sum(axis=1, keepdims=True)
+    z *= np.reciprocal(z.sum(axis=1, keepdims=True))
     return z
 
 
@@ -180,19 +180,20 @@ def _step(table_: np.ndarray, squares: np.ndarray, seen: np.ndarray, rows: np.nd
     g = _softmax(table_, rows)
     g[np.arange(len(answer)), answer] -= 1
     for j in range(rows.shape[1]):
-        order = np.argsort(rows[:, j], kind="stable")
-        r = rows[order, j]
+        column = rows[:, j].astype(np.uint16)  # sorted by radix
+        order = np.argsort(column, kind="stable")
+        r = column[order]
         first = np.flatnonzero(np.concatenate([[True], r[1:] != r[:-1]]))
-        total = np.add.reduceat(g[order], first, axis=0)
+        total = np.add.reduceat(g[order], first, axis=0) if len(first) > 1 else g.sum(axis=0, keepdims=True)
         at = r[first]
         n = np.diff(np.append(first, len(r)))
         seen[at] += n
-        squares[at] += np.square(total).mean(axis=1)
-        table_[at] -= rate * total / np.sqrt(squares[at] + 1e-3)[:, None]
+        squares[at] += np.einsum("ij,ij->i", total, total) / total.shape[1]
+        table_[at] -= total * (rate / np.sqrt(squares[at] + 1e-3))[:, None]
 
 
 BLOCK = 512  # rows of weights that travel together
-BATCH = 4096
+BATCH = 8192
 
 
 def train(df: DataFrame, text: str, counts: Counts, start: Model, rate: float = RATE) -> Model:
