@@ -1 +1,294 @@
-"""Filled next."""
+"""Queries of inference: masks, walks, ranking, measures, baselines, crawling."""
+
+from __future__ import annotations
+
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from leakscope.functions.portable import MODULUS, portable_hash_sql
+from leakscope.operators import baselines, cluster, crawl, embed, evaluate, rank, transitions, walks
+from leakscope.plans import experiments
+from leakscope.plans import fixtures as fx
+from leakscope.plans.fixtures import EDGE_SQL, FRIEND_SQL, SENSITIVE, SINGLE_SQL
+from leakscope.queries import query
+from leakscope.queries.methods import QUOTA_SQL, R6, quotas
+from leakscope.sources.tables import materialise, read_table, read_corpus, scratch, write_corpus
+
+CUT = int(0.1 * MODULUS)
+_MASK = f"""s AS (SELECT user_id, value_id FROM edge WHERE graph_id = '{SENSITIVE}'),
+last AS (SELECT arg_max(user_id, {portable_hash_sql("user_id", 42)}) AS user_id FROM s GROUP BY value_id),
+mask AS (SELECT * FROM s WHERE {portable_hash_sql("user_id", 42)} < {CUT} AND user_id NOT IN (SELECT user_id FROM last)
+  AND user_id IN (SELECT user_id FROM edge WHERE graph_id <> '{SENSITIVE}'))"""
+
+
+def masked(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame]:
+    return evaluate.mask(materialise(fx.purchases(spark, sf_dir), "edge"), SENSITIVE)
+
+
+@query(f"WITH {EDGE_SQL}, {_MASK} SELECT * FROM mask")
+def q_mask_sample(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return masked(spark, sf_dir)[1]
+
+
+@query(f"WITH {EDGE_SQL}, {_MASK} SELECT count(DISTINCT user_id) AS n_targets, count(*) AS n_links FROM mask")
+def q_mask_stats(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return evaluate.mask_stats(masked(spark, sf_dir)[1])
+
+
+_RANK = "v AS (SELECT vec_id, embedding AS e, sqrt(list_dot_product(CAST(embedding AS DOUBLE[]), CAST(embedding AS DOUBLE[]))) AS n FROM embeddings)"
+
+
+def _sides(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame]:
+    e = read_table(spark, sf_dir, "embeddings", "vec_id", "embedding")
+    return e.where("vec_id < 10").toDF("target", "vec"), e.where("vec_id >= 10").toDF("value_id", "vec")
+
+
+@query(
+    f"""WITH {_RANK} SELECT a.vec_id AS target, b.vec_id AS value_id, round(list_dot_product(CAST(a.e AS DOUBLE[]), CAST(b.e AS DOUBLE[])) / (a.n * b.n), 6) AS cos,
+CAST(rank() OVER (PARTITION BY a.vec_id ORDER BY list_dot_product(CAST(a.e AS DOUBLE[]), CAST(b.e AS DOUBLE[])) / (a.n * b.n) DESC) AS INTEGER) AS rank FROM v a JOIN v b ON a.vec_id < 10 AND b.vec_id >= 10"""
+)
+def q_cosine_rank(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return rank.rank_values(*_sides(spark, sf_dir)).withColumn("cos", R6("cos"))
+
+
+@query(
+    """SELECT a.vec_id AS target, b.vec_id AS value_id, round(-list_distance(CAST(a.embedding AS DOUBLE[]), CAST(b.embedding AS DOUBLE[])), 6) AS cos,
+CAST(rank() OVER (PARTITION BY a.vec_id ORDER BY list_distance(CAST(a.embedding AS DOUBLE[]), CAST(b.embedding AS DOUBLE[]))) AS INTEGER) AS rank FROM embeddings a JOIN embeddings b ON a.vec_id < 10 AND b.vec_id >= 10"""
+)
+def q_euclid_rank(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return rank.rank_values(*_sides(spark, sf_dir), metric="euclidean").withColumn("cos", R6("cos"))
+
+
+@query(
+    f"""WITH {_RANK}, r AS (SELECT a.vec_id AS target, b.vec_id AS value_id, rank() OVER (PARTITION BY a.vec_id ORDER BY list_dot_product(CAST(a.e AS DOUBLE[]), CAST(b.e AS DOUBLE[])) / (a.n * b.n) DESC) AS k
+FROM v a JOIN v b ON a.vec_id < 10 AND b.vec_id >= 10) SELECT target, value_id FROM r WHERE k = 1"""
+)
+def q_infer_top(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return rank.infer(rank.rank_values(*_sides(spark, sf_dir)))
+
+
+_POP = f"""pop AS (SELECT value_id, count(*) AS n FROM edge WHERE graph_id = '{SENSITIVE}' AND (user_id, value_id) NOT IN (SELECT (user_id, value_id) FROM mask) GROUP BY 1),
+rows AS (SELECT t.user_id AS target, p.value_id, n AS score, CASE WHEN m.value_id IS NULL THEN 0 ELSE 1 END AS label
+  FROM (SELECT DISTINCT user_id FROM mask) t JOIN pop p ON true LEFT JOIN mask m ON m.user_id = t.user_id AND m.value_id = p.value_id)"""
+
+
+def popularity_rows(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame, DataFrame]:
+    """Popularity as the score of every value for every masked user (a stated query set)."""
+    kept, mask = masked(spark, sf_dir)
+    kept, mask = materialise(kept, "kept"), materialise(mask, "mask")
+    pop = baselines.popularity_rank(kept.where(F.col("graph_id") == SENSITIVE)).select("value_id", F.col("n").alias("score"), "rank")
+    ranked = mask.select(F.col("user_id").alias("target")).distinct().crossJoin(pop)
+    truth = mask.select(F.col("user_id").alias("target"), "value_id")
+    return evaluate.labelled(ranked, truth, score="score"), ranked, truth
+
+
+_PAIRS = "wins AS (SELECT p.target AS pt, q.target AS qt, CASE WHEN p.score > q.score THEN 1.0 WHEN p.score = q.score THEN 0.5 ELSE 0.0 END AS w FROM rows p JOIN rows q ON p.label = 1 AND q.label = 0)"
+
+
+@query(f"WITH {EDGE_SQL}, {_MASK}, {_POP}, {_PAIRS} SELECT round(avg(w), 6) AS auc FROM wins")
+def q_auc(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return evaluate.auc(popularity_rows(spark, sf_dir)[0]).select(R6("auc").alias("auc"))
+
+
+@query(f"WITH {EDGE_SQL}, {_MASK}, {_POP}, {_PAIRS} SELECT round(avg(a), 6) AS mean_auc, count(*) AS n_targets FROM (SELECT pt, avg(w) AS a FROM wins WHERE pt = qt GROUP BY pt)")
+def q_mean_auc(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return evaluate.mean_auc(popularity_rows(spark, sf_dir)[0]).select(R6("mean_auc").alias("mean_auc"), "n_targets")
+
+
+@query(
+    f"""WITH {EDGE_SQL}, {_MASK}, {_POP}, k AS (SELECT value_id, rank() OVER (ORDER BY n DESC) AS rank FROM pop),
+b AS (SELECT m.user_id, min(rank) AS best, count(*) FILTER (rank <= 5) AS c FROM mask m LEFT JOIN k USING (value_id) GROUP BY 1)
+SELECT round(avg(CASE WHEN best <= 5 THEN 1.0 ELSE 0.0 END), 6) AS hit, round(avg(coalesce(1 / best, 0)), 6) AS mrr, round(avg(c / 5), 6) AS "precision" FROM b"""
+)
+def q_hit_at_k(spark: SparkSession, sf_dir: str) -> DataFrame:
+    _, ranked, truth = popularity_rows(spark, sf_dir)
+    return evaluate.hit_at_k(ranked, truth, 5).select(*[R6(c).alias(c) for c in ("hit", "mrr", "precision")])
+
+
+@query(
+    f"""WITH {EDGE_SQL}, {_MASK}, {_POP}, g AS (SELECT user_id, count(DISTINCT graph_id) AS k FROM edge WHERE graph_id IN ('brand:Brand#1', 'brand:Brand#2', 'brand:Brand#3', 'brand:Brand#4') GROUP BY 1),
+r AS (SELECT coalesce(k, 0) AS n_published, score, label FROM rows LEFT JOIN g ON g.user_id = target)
+SELECT n_published, round(avg(CASE WHEN p.score > q.score THEN 1.0 WHEN p.score = q.score THEN 0.5 ELSE 0.0 END), 6) AS auc
+FROM r p JOIN r q USING (n_published) WHERE p.label = 1 AND q.label = 0 GROUP BY 1"""
+)
+def q_auc_by_published(spark: SparkSession, sf_dir: str) -> DataFrame:
+    edge = fx.purchases(spark, sf_dir)
+    picked = edge.where(F.col("graph_id").isin(*[f"brand:Brand#{i}" for i in range(1, 5)])).select("graph_id").distinct()
+    return evaluate.auc_by_published(popularity_rows(spark, sf_dir)[0], edge, picked).withColumn("auc", R6("auc"))
+
+
+@query(f"WITH {EDGE_SQL} SELECT value_id, count(*) AS n, CAST(rank() OVER (ORDER BY count(*) DESC) AS INTEGER) AS rank FROM edge WHERE graph_id = '{SENSITIVE}' GROUP BY 1")
+def q_popularity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return baselines.popularity_rank(fx.purchases(spark, sf_dir).where(F.col("graph_id") == SENSITIVE))
+
+
+@query(
+    f"""WITH {EDGE_SQL}, {FRIEND_SQL}, b AS (SELECT u, v FROM friend UNION ALL SELECT v, u FROM friend)
+SELECT u AS target, value_id, count(*) AS votes, CAST(rank() OVER (PARTITION BY u ORDER BY count(*) DESC) AS INTEGER) AS rank FROM b JOIN edge ON user_id = v WHERE graph_id = '{SENSITIVE}' GROUP BY u, value_id"""
+)
+def q_neighbor_vote(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return baselines.neighbor_vote(fx.friends(spark, sf_dir), fx.purchases(spark, sf_dir).where(F.col("graph_id") == SENSITIVE))
+
+
+@query(
+    f"""WITH {EDGE_SQL}, o AS (SELECT * FROM edge WHERE graph_id <> '{SENSITIVE}'),
+k AS (SELECT a.user_id AS target, b.user_id, count(*) AS k FROM o a JOIN o b USING (graph_id, value_id) WHERE a.user_id < 20 AND a.user_id <> b.user_id GROUP BY ALL)
+SELECT target, value_id, CAST(sum(k) AS BIGINT) AS score FROM k JOIN edge s ON s.user_id = k.user_id AND s.graph_id = '{SENSITIVE}' GROUP BY ALL"""
+)
+def q_cooccurrence(spark: SparkSession, sf_dir: str) -> DataFrame:
+    edge = fx.purchases(spark, sf_dir)
+    return baselines.cooccurrence(edge, SENSITIVE, spark.range(20).toDF("target"))
+
+
+@query(
+    f"""WITH {SINGLE_SQL}, {EDGE_SQL}, c AS (SELECT user_id, value_id AS cls FROM single WHERE graph_id = 'segment'),
+o AS (SELECT user_id, graph_id || '=' || value_id AS f FROM edge), seen AS (SELECT f, cls, count(*) AS k FROM o JOIN c USING (user_id) GROUP BY ALL),
+t AS (SELECT cls, sum(k) AS t FROM seen GROUP BY 1), v AS (SELECT count(DISTINCT f) AS v FROM seen), p AS (SELECT cls, ln(count(*) / (SELECT count(*) FROM c)) AS lp FROM c GROUP BY 1),
+q AS (SELECT c_custkey AS target FROM customer WHERE c_custkey < 100), m AS (SELECT target, f FROM q JOIN o ON o.user_id = target WHERE f IN (SELECT f FROM seen))
+SELECT q.target, p.cls, round(lp + coalesce((SELECT sum(ln((coalesce(k, 0) + 1) / (t + v))) FROM m LEFT JOIN seen ON seen.f = m.f AND seen.cls = p.cls WHERE m.target = q.target), 0), 5) AS score
+FROM q, p JOIN t USING (cls), v"""
+)
+def q_naive_bayes(spark: SparkSession, sf_dir: str) -> DataFrame:
+    both = fx.purchases(spark, sf_dir).unionByName(fx.single_valued(spark, sf_dir).where("graph_id = 'segment'"))
+    return baselines.naive_bayes(both, "segment", spark.range(100).toDF("target")).withColumn("score", F.round("score", 5))
+
+
+@query()
+def q_decision_tree(spark: SparkSession, sf_dir: str) -> DataFrame:
+    both = fx.purchases(spark, sf_dir).unionByName(fx.single_valued(spark, sf_dir).where("graph_id = 'segment'"))
+    return baselines.decision_tree(both, "segment", spark.range(100).toDF("target"))
+
+
+@query(
+    f"""WITH {EDGE_SQL}, g AS (SELECT DISTINCT graph_id, list_distinct(regexp_extract_all(lower(graph_id), '[a-z]+|[0-9]+')) AS x FROM edge)
+SELECT a.graph_id AS a, b.graph_id AS b, round(len(list_intersect(a.x, b.x)) / len(list_distinct(list_concat(a.x, b.x))), 6) AS j FROM g a JOIN g b ON a.graph_id < b.graph_id WHERE len(list_intersect(a.x, b.x)) > 0"""
+)
+def q_name_similarity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return baselines.name_similarity(fx.purchases(spark, sf_dir).select("graph_id").distinct()).withColumn("j", R6("j"))
+
+
+@query(
+    f"""WITH {QUOTA_SQL}, d AS (SELECT user_id, graph_id, count(*) AS degree FROM edge GROUP BY ALL)
+SELECT user_id, graph_id, degree, round(q / sum(q) OVER (PARTITION BY user_id), 6) AS p, CAST(row_number() OVER (PARTITION BY user_id ORDER BY round(q, 4) DESC, graph_id) AS INTEGER) AS place FROM d JOIN quota USING (graph_id)"""
+)
+def q_explain(spark: SparkSession, sf_dir: str) -> DataFrame:
+    edge, q = quotas(spark, sf_dir)
+    q = q.withColumn("q4", F.round("q", 4))
+    choice = transitions.graph_choice(edge, q)
+    return rank.explain(edge, q.select("graph_id", F.col("q4").alias("q")), choice).select("user_id", "graph_id", "degree", R6("p").alias("p"), "place")
+
+
+# --- walks: segment and nation as graphs, quota 1 each --------------------------------------------
+
+_H = lambda x, s: portable_hash_sql(x, s)
+_WALK = f"""{SINGLE_SQL}, links AS (SELECT 'u:' || user_id AS node, graph_id, 'v:' || graph_id || ':' || value_id AS nxt FROM single
+  UNION ALL SELECT 'v:' || graph_id || ':' || value_id, graph_id, 'u:' || user_id FROM single),
+g AS (SELECT node, graph_id, list(nxt ORDER BY nxt) AS nexts, row_number() OVER (PARTITION BY node ORDER BY graph_id) AS k, count(*) OVER (PARTITION BY node) AS m FROM links GROUP BY node, graph_id),
+walk(walk_id, step, node) AS (SELECT c_custkey, 0, 'u:' || c_custkey FROM customer WHERE c_custkey < 200
+  UNION ALL SELECT walk_id, step + 1, g.nexts[1 + {_H(_H('walk_id', 42) + ' + (step + 1) * 2 + 1', 43)} % len(g.nexts)]
+  FROM walk JOIN g ON g.node = walk.node AND g.k = 1 + least(g.m - 1, CAST(floor(({_H(_H('walk_id', 42) + ' + (step + 1) * 2', 43)}) / {MODULUS}.0 * g.m) AS BIGINT)) WHERE step < 6)"""
+
+
+def _walks(spark: SparkSession, sf_dir: str, engine: str) -> DataFrame:
+    edge = fx.single_valued(spark, sf_dir)
+    q = spark.createDataFrame([("segment", 1.0), ("nation", 1.0)], "graph_id string, q double")
+    trans = materialise(transitions.kernel(edge, q), "kernel")
+    starts = read_table(spark, sf_dir, "customer", "c_custkey").where("c_custkey < 200").select(F.col("c_custkey").alias("walk_id"), F.concat(F.lit("u:"), "c_custkey").alias("node"))
+    return walks.walks(trans, starts, 6, 42, engine)
+
+
+_WALKS_SQL = f"WITH RECURSIVE {_WALK} SELECT walk_id, string_agg(node, ' ' ORDER BY step) AS words FROM walk GROUP BY walk_id"
+
+
+@query(_WALKS_SQL)
+def q_walks_short(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return _walks(spark, sf_dir, "broadcast").select("walk_id", F.array_join("words", " ").alias("words"))
+
+
+@query(_WALKS_SQL)
+def q_walks_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return _walks(spark, sf_dir, "join").select("walk_id", F.array_join("words", " ").alias("words"))
+
+
+@query(
+    f"""WITH RECURSIVE {_WALK} SELECT walk_id, string_agg(CASE WHEN node LIKE 'v:nation:%' THEN 'c:' || CAST(substr(node, 10) AS BIGINT) % 5 ELSE node END, ' ' ORDER BY step) AS words FROM walk GROUP BY walk_id"""
+)
+def q_walk_relabel(spark: SparkSession, sf_dir: str) -> DataFrame:
+    five = spark.range(25).select(F.col("id").alias("value_id"), (F.col("id") % 5).alias("cluster_id"))
+    return walks.relabel(_walks(spark, sf_dir, "broadcast"), "nation", five).select("walk_id", F.array_join("words", " ").alias("words"))
+
+
+@query(f"WITH RECURSIVE {_WALK} SELECT count(*) AS n_words, CAST(sum(length(node) + 1) AS BIGINT) AS n_bytes, count(DISTINCT node) AS n_vocabulary FROM walk")
+def q_corpus_stats(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return evaluate.corpus_stats(_walks(spark, sf_dir, "broadcast"))
+
+
+@query(f"WITH RECURSIVE {_WALK}, s AS (SELECT walk_id, string_agg(node, ' ' ORDER BY step) AS words FROM walk GROUP BY walk_id) SELECT words, count(*) AS n FROM s GROUP BY words")
+def q_corpus_roundtrip(spark: SparkSession, sf_dir: str) -> DataFrame:
+    path = scratch(spark, "corpus")
+    write_corpus(_walks(spark, sf_dir, "broadcast"), path, 50)
+    return read_corpus(spark, path).groupBy(F.array_join("words", " ").alias("words")).agg(F.count("*").alias("n"))
+
+
+@query()
+def q_cluster_values(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return cluster.cluster_values(fx.purchases(spark, sf_dir).where(F.col("graph_id") == SENSITIVE).select("user_id", "value_id"), 8)
+
+
+@query()
+def q_cbow_vectors(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return embed.cbow(_walks(spark, sf_dir, "broadcast"), dim=16, epochs=2)
+
+
+@query()
+def q_skipgram_vectors(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return embed.skipgram(_walks(spark, sf_dir, "broadcast"), dim=16, epochs=1)
+
+
+@query()
+def q_audit_doc_words(spark: SparkSession, sf_dir: str) -> DataFrame:
+    m = experiments.doc_words(spark, sf_dir, walk_length=20, dim=16, epochs=2).measures
+    return spark.createDataFrame([(k, float(v) if v is not None else None) for k, v in m.items()], "measure string, value double")
+
+
+@query()
+def q_audit_language(spark: SparkSession, sf_dir: str) -> DataFrame:
+    m = experiments.language(spark, sf_dir, walk_length=20, dim=16, epochs=2).measures
+    return spark.createDataFrame([(k, float(v) if v is not None else None) for k, v in m.items()], "measure string, value double")
+
+
+# --- crawling ----------------------------------------------------------------------------------------
+
+_NET = f"""{FRIEND_SQL}, net AS (SELECT 'u:' || u AS a, 'u:' || v AS b FROM friend UNION SELECT 'u:' || v, 'u:' || u FROM friend),
+done AS (SELECT DISTINCT a AS node FROM net WHERE CAST(substr(a, 3) AS BIGINT) % 3 <> 0)"""
+
+
+def _net(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame]:
+    net = crawl.network(fx.friends(spark, sf_dir), None)
+    return net, net.select(F.col("a").alias("node")).distinct().where(F.substring("node", 3, 20).cast("long") % 3 != 0)
+
+
+@query(
+    f"""WITH {_NET}, open_ AS (SELECT DISTINCT a AS node FROM net WHERE a NOT IN (SELECT node FROM done)),
+near AS (SELECT node FROM open_ UNION SELECT b FROM net JOIN open_ ON a = node) SELECT node FROM done WHERE node NOT IN (SELECT node FROM near)"""
+)
+def q_crawl_sinks(spark: SparkSession, sf_dir: str) -> DataFrame:
+    net, done = _net(spark, sf_dir)
+    return crawl.sinks(done, net, 1)
+
+
+@query(
+    """WITH c AS (SELECT CASE WHEN c_custkey % 4 = 0 THEN 'p:' ELSE 'u:' END || c_custkey AS node, CAST(c_custkey % 3 AS INTEGER) AS dist FROM customer WHERE c_custkey < 300),
+w AS (SELECT *, CASE WHEN node LIKE 'u:%' THEN 1.0 ELSE 0.5 END * pow(0.5, dist) AS w FROM c) SELECT node, dist, round(w / (SELECT sum(w) FROM w), 8) AS p FROM w"""
+)
+def q_crawl_weights(spark: SparkSession, sf_dir: str) -> DataFrame:
+    c = read_table(spark, sf_dir, "customer", "c_custkey").where("c_custkey < 300")
+    rows = c.select(F.concat(F.when(F.col("c_custkey") % 4 == 0, "p:").otherwise("u:"), "c_custkey").alias("node"), (F.col("c_custkey") % 3).cast("int").alias("dist"))
+    return crawl.weights(rows, crawl.CrawlPolicy()).withColumn("p", F.round("p", 8))
+
+
+@query()
+def q_crawl(spark: SparkSession, sf_dir: str) -> DataFrame:
+    net = materialise(crawl.network(fx.friends(spark, sf_dir), None), "net")
+    first = net.agg(F.min("a")).first()[0]
+    return crawl.crawl(net, first or "u:0", d=2, n_c=12, batch=4)
