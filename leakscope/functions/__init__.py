@@ -1 +1 @@
-"""Filled below; see README."""
+"""Functions on columns."""

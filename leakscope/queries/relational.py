@@ -1 +1,388 @@
-"""Filled next."""
+"""Queries of the operators around the methods: scans, joins, aggregates, windows, sets, functions, streams."""
+
+from __future__ import annotations
+
+from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import functions as F
+
+from leakscope.functions.portable import portable_hash, portable_hash_sql
+from leakscope.functions.sqlsurface import register
+from leakscope.functions.udfs import context_windows
+from leakscope.functions.vectors import vec_norm
+from leakscope.operators import intervals
+from leakscope.plans import fixtures as fx
+from leakscope.plans.fixtures import EDGE_SQL, FRIEND_SQL, SENSITIVE, SINGLE_SQL, WORDS_SQL
+from leakscope.queries import query
+from leakscope.queries.methods import R6, RATES_SQL, brand_rates
+from leakscope.sources.tables import read_adjacency, read_edges_tsv, read_json, read_table, scratch, write_adjacency, write_edges_tsv, write_json
+from leakscope.streaming import links as streams
+
+TS = lambda c: F.date_format(F.date_trunc("second", c), "yyyy-MM-dd HH:mm:ss")
+TS_SQL = lambda c: f"strftime({c}, '%Y-%m-%d %H:%M:%S')"
+
+
+def events(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return read_table(spark, sf_dir, "events").withColumn("ts", F.col("ts").cast("timestamp"))
+
+
+@query("SELECT l_orderkey, l_linenumber, round(l_extendedprice * (1 - l_discount), 2) AS revenue FROM lineitem")
+def q_scan_project(spark: SparkSession, sf_dir: str) -> DataFrame:
+    t = read_table(spark, sf_dir, "lineitem", "l_orderkey", "l_linenumber", "l_extendedprice", "l_discount")
+    return t.select("l_orderkey", "l_linenumber", F.round(F.col("l_extendedprice") * (1 - F.col("l_discount")), 2).alias("revenue"))
+
+
+@query("SELECT o_orderkey, o_orderstatus FROM orders WHERE o_totalprice BETWEEN 1000 AND 200000 AND o_orderstatus IN ('F', 'P') AND regexp_matches(o_orderpriority, '^[12]') AND o_custkey IS NOT NULL")
+def q_filter_predicates(spark: SparkSession, sf_dir: str) -> DataFrame:
+    o = read_table(spark, sf_dir, "orders")
+    keep = F.col("o_totalprice").between(1000, 200000) & F.col("o_orderstatus").isin("F", "P") & F.col("o_orderpriority").rlike("^[12]") & F.col("o_custkey").isNotNull()
+    return o.where(keep).select("o_orderkey", "o_orderstatus")
+
+
+@query(f"WITH {EDGE_SQL} SELECT * FROM edge")
+def q_tsv_roundtrip(spark: SparkSession, sf_dir: str) -> DataFrame:
+    path = scratch(spark, "tsv")
+    write_edges_tsv(fx.purchases(spark, sf_dir), path)
+    return read_edges_tsv(spark, path)
+
+
+@query(f"WITH {EDGE_SQL} SELECT * FROM edge WHERE graph_id = '{SENSITIVE}'")
+def q_adjacency_list(spark: SparkSession, sf_dir: str) -> DataFrame:
+    path = scratch(spark, "adjacency")
+    write_adjacency(fx.purchases(spark, sf_dir).where(F.col("graph_id") == SENSITIVE), path)
+    return read_adjacency(spark, path)
+
+
+@query("SELECT event_id, CAST(json_extract(props, '$.k') AS BIGINT) AS k, CAST(json_extract(props, '$.k') AS BIGINT) + 1 AS k_next FROM events")
+def q_json_extract(spark: SparkSession, sf_dir: str) -> DataFrame:
+    e = read_table(spark, sf_dir, "events", "event_id", "props")
+    k = F.from_json("props", "k long")["k"]
+    v = F.variant_get(F.parse_json("props"), "$.k", "long")
+    return e.select("event_id", k.alias("k"), (F.coalesce(v, F.get_json_object("props", "$.k").cast("long")) + 1).alias("k_next"))
+
+
+@query("SELECT event_id, event_type, user_id FROM events WHERE event_type = 'click'")
+def q_json_lines(spark: SparkSession, sf_dir: str) -> DataFrame:
+    path = scratch(spark, "json")
+    e = read_table(spark, sf_dir, "events", "event_id", "event_type", "user_id")
+    write_json(e, path)
+    return read_json(spark, path, e.schema).where("event_type = 'click'")
+
+
+@query("SELECT event_id, count(o_orderkey) AS n FROM events LEFT JOIN orders ON o_custkey = user_id AND o_orderdate BETWEEN TIMESTAMP '1996-01-01' AND TIMESTAMP '1996-12-31' WHERE event_id < 500 GROUP BY 1")
+def q_left_join_count(spark: SparkSession, sf_dir: str) -> DataFrame:
+    e = read_table(spark, sf_dir, "events", "event_id", "user_id").where("event_id < 500")
+    o = read_table(spark, sf_dir, "orders", "o_orderkey", "o_custkey", "o_orderdate").where("o_orderdate between timestamp_ntz'1996-01-01' and timestamp_ntz'1996-12-31'")
+    return e.join(o, F.col("o_custkey") == F.col("user_id"), "left").groupBy("event_id").agg(F.count("o_orderkey").alias("n"))
+
+
+_IV = "a.user_id = b.user_id AND b.ts >= a.ts AND b.ts <= a.ts + INTERVAL 1 HOUR"
+
+
+@query(f"SELECT a.event_id AS a, b.event_id AS b FROM events a JOIN events b ON {_IV} AND a.event_type = 'click' AND b.event_type = 'purchase'")
+def q_interval_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    e = events(spark, sf_dir)
+    return intervals.interval_join(e.where("event_type = 'click'"), e.where("event_type = 'purchase'"), "user_id", "ts", "event_id", 3600).select("a", "b")
+
+
+@query(
+    """SELECT a.event_id, (SELECT max(b.event_id) FROM events b WHERE b.user_id = a.user_id AND b.event_type = 'click' AND (b.ts, b.event_id) < (a.ts, a.event_id)
+AND b.ts = (SELECT max(c.ts) FROM events c WHERE c.user_id = a.user_id AND c.event_type = 'click' AND (c.ts, c.event_id) < (a.ts, a.event_id))) AS last_click FROM events a WHERE a.event_type = 'purchase'"""
+)
+def q_asof_last_value(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return intervals.last_before(events(spark, sf_dir), "user_id", "ts", "event_id", F.col("event_type") == "click", F.col("event_type") == "purchase").select("event_id", F.col("found").alias("last_click"))
+
+
+@query("SELECT p_brand, count(*) AS n, round(sum(l_quantity), 2) AS quantity FROM lineitem JOIN part ON l_partkey = p_partkey GROUP BY 1")
+def q_salted_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    lines = read_table(spark, sf_dir, "lineitem", "l_partkey", "l_quantity").withColumnRenamed("l_partkey", "p_partkey")
+    met = intervals.salted_join(lines, read_table(spark, sf_dir, "part", "p_partkey", "p_brand"), "p_partkey", 8)
+    return met.groupBy("p_brand").agg(F.count("*").alias("n"), F.round(F.sum("l_quantity"), 2).alias("quantity"))
+
+
+@query("SELECT l_returnflag, count(DISTINCT l_partkey) AS n_parts, count(DISTINCT l_suppkey) AS n_suppliers FROM lineitem GROUP BY 1")
+def q_distinct_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return read_table(spark, sf_dir, "lineitem", "l_returnflag", "l_partkey", "l_suppkey").groupBy("l_returnflag").agg(F.countDistinct("l_partkey").alias("n_parts"), F.countDistinct("l_suppkey").alias("n_suppliers"))
+
+
+_FAM = "SELECT DISTINCT p_brand, p_type, o_custkey FROM lineitem JOIN orders ON l_orderkey = o_orderkey JOIN part ON l_partkey = p_partkey WHERE l_returnflag = 'R'"
+
+
+def _family(spark: SparkSession, sf_dir: str) -> DataFrame:
+    e = fx.purchases(spark, sf_dir, graph="bt").select("graph_id", "user_id").distinct()
+    return e.select(F.split("graph_id", ":")[1].alias("p_brand"), F.split("graph_id", ":")[2].alias("p_type"), F.col("user_id").alias("o_custkey"))
+
+
+@query(f"SELECT p_brand, p_type, count(*) AS n, CAST(grouping(p_type) AS INTEGER) AS g FROM ({_FAM}) GROUP BY ROLLUP (p_brand, p_type)")
+def q_rollup_edges(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return _family(spark, sf_dir).rollup("p_brand", "p_type").agg(F.count("*").alias("n"), F.grouping("p_type").cast("int").alias("g"))
+
+
+@query(f"SELECT p_brand, p_type, count(*) AS n FROM ({_FAM}) GROUP BY CUBE (p_brand, p_type)")
+def q_cube_edges(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return _family(spark, sf_dir).cube("p_brand", "p_type").agg(F.count("*").alias("n"))
+
+
+@query(f"SELECT p_brand, p_type, count(*) AS n FROM ({_FAM}) GROUP BY GROUPING SETS ((p_brand), (p_type), ())")
+def q_grouping_sets(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return spark.sql("SELECT p_brand, p_type, count(*) AS n FROM {f} GROUP BY GROUPING SETS ((p_brand), (p_type), ())", f=_family(spark, sf_dir))
+
+
+@query("SELECT source, count(*) FILTER (lang = 'en') AS en, count(*) FILTER (lang = 'fr') AS fr, count(*) FILTER (lang = 'de') AS de FROM documents GROUP BY source")
+def q_pivot_classes(spark: SparkSession, sf_dir: str) -> DataFrame:
+    d = read_table(spark, sf_dir, "documents", "source", "lang")
+    return d.groupBy("source").pivot("lang", ["en", "fr", "de"]).agg(F.count("*")).na.fill(0)
+
+
+@query("UNPIVOT (SELECT source, count(*) FILTER (lang = 'en') AS en, count(*) FILTER (lang = 'fr') AS fr FROM documents GROUP BY source) ON en, fr INTO NAME lang VALUE n")
+def q_unpivot_classes(spark: SparkSession, sf_dir: str) -> DataFrame:
+    d = read_table(spark, sf_dir, "documents", "source", "lang").groupBy("source").agg(F.count_if(F.col("lang") == "en").alias("en"), F.count_if(F.col("lang") == "fr").alias("fr"))
+    return d.unpivot("source", ["en", "fr"], "lang", "n")
+
+
+@query("WITH c AS (SELECT source, lang, count(*) AS n FROM documents GROUP BY ALL) SELECT source, max({'n': n, 'lang': lang}).lang AS lang, max(n) AS n FROM c GROUP BY source")
+def q_majority_class(spark: SparkSession, sf_dir: str) -> DataFrame:
+    c = read_table(spark, sf_dir, "documents", "source", "lang").groupBy("source", "lang").agg(F.count("*").alias("n"))
+    return c.groupBy("source").agg(F.max_by("lang", F.struct("n", "lang")).alias("lang"), F.max("n").alias("n"))
+
+
+@query(f"WITH {RATES_SQL}, r AS (SELECT * FROM rates WHERE graph_id <> '{SENSITIVE}') SELECT round(covar_samp(lr, cr), 8) AS cov, round(corr(lr, cr), 6) AS rho, round(stddev_samp(lr), 6) AS sd FROM r")
+def q_covariance(spark: SparkSession, sf_dir: str) -> DataFrame:
+    r = brand_rates(spark, sf_dir)[1].where(F.col("graph_id") != SENSITIVE)
+    return r.agg(F.round(F.covar_samp("lr", "cr"), 8).alias("cov"), R6(F.corr("lr", "cr")).alias("rho"), R6(F.stddev_samp("lr")).alias("sd"))
+
+
+@query(f"WITH {RATES_SQL}, r AS (SELECT * FROM rates WHERE graph_id <> '{SENSITIVE}') SELECT round(quantile_cont(lr, 0.25), 6) AS q1, round(quantile_cont(lr, 0.5), 6) AS q2, round(quantile_cont(cr, 0.75), 6) AS q3 FROM r")
+def q_rate_quantiles(spark: SparkSession, sf_dir: str) -> DataFrame:
+    r = brand_rates(spark, sf_dir)[1].where(F.col("graph_id") != SENSITIVE)
+    return r.agg(R6(F.percentile("lr", 0.25)).alias("q1"), R6(F.percentile("lr", 0.5)).alias("q2"), R6(F.percentile("cr", 0.75)).alias("q3"))
+
+
+@query(f"WITH {RATES_SQL} SELECT graph_id, n_l_pub FROM rates WHERE graph_id <> '{SENSITIVE}' GROUP BY ALL HAVING max(n_l_pub) >= 250")
+def q_min_overlap(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return brand_rates(spark, sf_dir)[1].where(F.col("graph_id") != SENSITIVE).groupBy("graph_id").agg(F.max("n_l_pub").alias("n_l_pub")).where("n_l_pub >= 250")
+
+
+@query(
+    """SELECT c_custkey, CAST(row_number() OVER w AS INTEGER) AS rn, CAST(rank() OVER v AS INTEGER) AS rk, CAST(dense_rank() OVER v AS INTEGER) AS dr, CAST(ntile(4) OVER w AS INTEGER) AS nt,
+round(percent_rank() OVER v, 6) AS pr, round(cume_dist() OVER v, 6) AS cd FROM customer WINDOW w AS (PARTITION BY c_nationkey ORDER BY c_acctbal, c_custkey), v AS (PARTITION BY c_nationkey ORDER BY c_mktsegment)"""
+)
+def q_rank_windows(spark: SparkSession, sf_dir: str) -> DataFrame:
+    c = read_table(spark, sf_dir, "customer")
+    w, v = Window.partitionBy("c_nationkey").orderBy("c_acctbal", "c_custkey"), Window.partitionBy("c_nationkey").orderBy("c_mktsegment")
+    return c.select(
+        "c_custkey", F.row_number().over(w).alias("rn"), F.rank().over(v).alias("rk"), F.dense_rank().over(v).alias("dr"), F.ntile(4).over(w).alias("nt"),
+        R6(F.percent_rank().over(v)).alias("pr"), R6(F.cume_dist().over(v)).alias("cd"),
+    )
+
+
+@query(
+    """SELECT event_id, lag(event_id) OVER w AS before, lead(event_id) OVER w AS after, first_value(event_id) OVER w AS first, nth_value(event_id, 2) OVER w AS second FROM events
+WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)"""
+)
+def q_lag_lead(spark: SparkSession, sf_dir: str) -> DataFrame:
+    w = Window.partitionBy("user_id").orderBy("ts", "event_id")
+    return events(spark, sf_dir).select(
+        "event_id", F.lag("event_id").over(w).alias("before"), F.lead("event_id").over(w).alias("after"), F.first("event_id").over(w).alias("first"), F.nth_value("event_id", 2).over(w).alias("second")
+    )
+
+
+@query(
+    """SELECT o_orderkey, round(sum(o_totalprice) OVER (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey ROWS UNBOUNDED PRECEDING), 2) AS running,
+round(avg(o_totalprice) OVER (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey ROWS BETWEEN 2 PRECEDING AND CURRENT ROW), 2) AS sliding FROM orders"""
+)
+def q_cumulative_prob(spark: SparkSession, sf_dir: str) -> DataFrame:
+    w = Window.partitionBy("o_custkey").orderBy("o_orderdate", "o_orderkey")
+    return read_table(spark, sf_dir, "orders").select(
+        "o_orderkey", F.round(F.sum("o_totalprice").over(w.rowsBetween(Window.unboundedPreceding, 0)), 2).alias("running"), F.round(F.avg("o_totalprice").over(w.rowsBetween(-2, 0)), 2).alias("sliding")
+    )
+
+
+_CTX = """w AS (SELECT item_id, unnest(regexp_extract_all(lower(text), '[a-z]+')) AS w, generate_subscripts(regexp_extract_all(lower(text), '[a-z]+'), 1) AS i FROM benchmark)
+SELECT a.w AS center, b.w AS context, count(*) AS n FROM w a JOIN w b ON a.item_id = b.item_id AND a.i <> b.i AND abs(a.i - b.i) <= 2 GROUP BY ALL"""
+
+
+def _bench_words(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return read_table(spark, sf_dir, "benchmark").select("item_id", F.regexp_extract_all(F.lower("text"), F.lit("[a-z]+"), F.lit(0)).alias("words"))
+
+
+@query(f"WITH {_CTX}")
+def q_context_pairs(spark: SparkSession, sf_dir: str) -> DataFrame:
+    rows = _bench_words(spark, sf_dir).select("item_id", F.posexplode("words").alias("i", "w"))
+    w = Window.partitionBy("item_id").orderBy("i")
+    around = rows.select(F.col("w").alias("center"), F.explode(F.array(*[F.lag("w", k).over(w) for k in (-2, -1, 1, 2)])).alias("context"))
+    return around.where("context is not null").groupBy("center", "context").agg(F.count("*").alias("n"))
+
+
+@query(f"WITH {_CTX}")
+def q_context_udtf(spark: SparkSession, sf_dir: str) -> DataFrame:
+    spark.udtf.register("context_windows", context_windows)
+    _bench_words(spark, sf_dir).createOrReplaceTempView("_bench_words")
+    return spark.sql("SELECT center, context, count(*) AS n FROM _bench_words, LATERAL context_windows(words, 2) GROUP BY center, context")
+
+
+@query("SELECT p_brand, count(*) AS n FROM part GROUP BY 1 ORDER BY n DESC, p_brand LIMIT 5")
+def q_topk_graphs(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return read_table(spark, sf_dir, "part", "p_brand").groupBy("p_brand").agg(F.count("*").alias("n")).orderBy(F.desc("n"), "p_brand").limit(5)
+
+
+@query("SELECT o_custkey, o_orderkey, k FROM (SELECT o_custkey, o_orderkey, CAST(row_number() OVER (PARTITION BY o_custkey ORDER BY o_totalprice DESC NULLS LAST, o_orderkey) AS INTEGER) AS k FROM orders) WHERE k <= 2")
+def q_topk_per_target(spark: SparkSession, sf_dir: str) -> DataFrame:
+    w = Window.partitionBy("o_custkey").orderBy(F.desc_nulls_last("o_totalprice"), "o_orderkey")
+    return read_table(spark, sf_dir, "orders").select("o_custkey", "o_orderkey", F.row_number().over(w).alias("k")).where("k <= 2")
+
+
+_SETS = (f"SELECT user_id FROM edge WHERE graph_id = '{SENSITIVE}'", "SELECT user_id FROM edge WHERE graph_id = 'brand:Brand#1'")
+
+
+def _two(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame]:
+    e = fx.purchases(spark, sf_dir)
+    return e.where(F.col("graph_id") == SENSITIVE).select("user_id"), e.where("graph_id = 'brand:Brand#1'").select("user_id")
+
+
+@query(f"WITH {EDGE_SQL} {_SETS[0]} INTERSECT {_SETS[1]}")
+def q_set_intersect(spark: SparkSession, sf_dir: str) -> DataFrame:
+    a, b = _two(spark, sf_dir)
+    return a.intersect(b)
+
+
+@query(f"WITH {EDGE_SQL} {_SETS[0]} EXCEPT ALL {_SETS[1]}")
+def q_set_except(spark: SparkSession, sf_dir: str) -> DataFrame:
+    a, b = _two(spark, sf_dir)
+    return a.exceptAll(b)
+
+
+@query(f"WITH {EDGE_SQL}, {SINGLE_SQL} SELECT graph_id, user_id, value_id FROM edge UNION ALL SELECT graph_id, user_id, value_id FROM single")
+def q_union_edges(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return fx.purchases(spark, sf_dir).unionByName(fx.single_valued(spark, sf_dir))
+
+
+@query(f"WITH {WORDS_SQL} SELECT graph_id, count(*) AS n_links, count(DISTINCT user_id) AS n_docs, count(DISTINCT value_id) AS n_words FROM words GROUP BY 1")
+def q_doc_words(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return fx.words(spark, sf_dir).groupBy("graph_id").agg(F.count("*").alias("n_links"), F.countDistinct("user_id").alias("n_docs"), F.countDistinct("value_id").alias("n_words"))
+
+
+@query("SELECT c_custkey, upper(substr(c_mktsegment, 1, 3)) || '-' || lpad(CAST(c_nationkey AS VARCHAR), 3, '0') AS code, CAST(levenshtein(c_mktsegment, 'BUILDING') AS INTEGER) AS dist, split_part(c_name, '#', 2) AS num FROM customer")
+def q_string_functions(spark: SparkSession, sf_dir: str) -> DataFrame:
+    c = read_table(spark, sf_dir, "customer")
+    return c.select(
+        "c_custkey", F.concat_ws("-", F.upper(F.substring("c_mktsegment", 1, 3)), F.lpad(F.col("c_nationkey").cast("string"), 3, "0")).alias("code"),
+        F.levenshtein("c_mktsegment", F.lit("BUILDING")).alias("dist"), F.split("c_name", "#")[1].alias("num"),
+    )
+
+
+@query("SELECT o_orderkey, CAST(year(o_orderdate) AS INTEGER) AS y, CAST(month(o_orderdate) AS INTEGER) AS m, CAST(date_diff('day', DATE '1995-01-01', CAST(o_orderdate AS DATE)) AS INTEGER) AS days, strftime(date_trunc('month', o_orderdate) + INTERVAL 2 MONTH, '%Y-%m-%d') AS later FROM orders")
+def q_date_functions(spark: SparkSession, sf_dir: str) -> DataFrame:
+    o = read_table(spark, sf_dir, "orders", "o_orderkey", "o_orderdate")
+    return o.select(
+        "o_orderkey", F.year("o_orderdate").alias("y"), F.month("o_orderdate").alias("m"), F.datediff(F.col("o_orderdate").cast("date"), F.lit("1995-01-01").cast("date")).alias("days"),
+        F.date_format(F.add_months(F.date_trunc("month", F.col("o_orderdate").cast("timestamp")), 2), "yyyy-MM-dd").alias("later"),
+    )
+
+
+@query(f"SELECT p_partkey, round(sqrt(p_retailprice), 6) AS root, round(ln(p_retailprice), 6) AS log, greatest(p_size, 10) AS most, p_partkey % 7 AS r, {portable_hash_sql('p_partkey', 3)} AS h FROM part")
+def q_math_functions(spark: SparkSession, sf_dir: str) -> DataFrame:
+    p = read_table(spark, sf_dir, "part")
+    return p.select("p_partkey", R6(F.sqrt("p_retailprice")).alias("root"), R6(F.ln("p_retailprice")).alias("log"), F.greatest("p_size", F.lit(10)).alias("most"), F.pmod("p_partkey", F.lit(7)).alias("r"), portable_hash(F.col("p_partkey"), 3).alias("h"))
+
+
+@query(
+    f"""WITH {EDGE_SQL}, s AS (SELECT user_id, list(value_id) AS x FROM edge WHERE graph_id = '{SENSITIVE}' AND user_id < 200 GROUP BY 1)
+SELECT a.user_id AS u, b.user_id AS v, round(len(list_intersect(a.x, b.x)) / len(list_distinct(list_concat(a.x, b.x))), 6) AS j FROM s a JOIN s b ON a.user_id < b.user_id"""
+)
+def q_array_jaccard(spark: SparkSession, sf_dir: str) -> DataFrame:
+    s = fx.purchases(spark, sf_dir).where((F.col("graph_id") == SENSITIVE) & (F.col("user_id") < 200)).groupBy("user_id").agg(F.collect_set("value_id").alias("x"))
+    a, b = s.toDF("u", "xu"), s.toDF("v", "xv")
+    return a.join(b, F.col("u") < F.col("v")).select("u", "v", R6(F.size(F.array_intersect("xu", "xv")) / F.size(F.array_union("xu", "xv"))).alias("j"))
+
+
+@query(f"WITH {EDGE_SQL}, s AS (SELECT user_id, list_sort(list(value_id)) AS x FROM edge WHERE graph_id = '{SENSITIVE}' GROUP BY 1) SELECT user_id, len(x) AS n, x[1] AS least, CAST(list_sum(list_filter(x, lambda v: v % 2 = 0)) AS BIGINT) AS even FROM s")
+def q_array_functions(spark: SparkSession, sf_dir: str) -> DataFrame:
+    s = fx.purchases(spark, sf_dir).where(F.col("graph_id") == SENSITIVE).groupBy("user_id").agg(F.array_sort(F.collect_set("value_id")).alias("x"))
+    even = F.filter("x", lambda v: v % 2 == 0)
+    return s.select("user_id", F.size("x").cast("long").alias("n"), F.col("x")[0].alias("least"), F.when(F.size(even) > 0, F.aggregate(even, F.lit(0).cast("long"), lambda a, v: a + v)).alias("even"))
+
+
+@query(f"WITH {EDGE_SQL}, c AS (SELECT user_id, graph_id, count(*) AS n FROM edge GROUP BY ALL) SELECT user_id, graph_id, n FROM c WHERE n >= 2")
+def q_map_functions(spark: SparkSession, sf_dir: str) -> DataFrame:
+    c = fx.purchases(spark, sf_dir).groupBy("user_id", "graph_id").agg(F.count("*").alias("n"))
+    m = c.groupBy("user_id").agg(F.map_from_entries(F.collect_list(F.struct("graph_id", "n"))).alias("m"))
+    return m.select("user_id", F.explode(F.map_filter("m", lambda k, v: v >= 2)).alias("graph_id", "n"))
+
+
+@query("SELECT page_id, regexp_extract(url, '^[a-z]+://([^/?#]+)', 1) AS host, regexp_extract(url, '^[a-z]+://[^/]+/([a-z]{2})/', 1) AS lang FROM pages")
+def q_url_hosts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return read_table(spark, sf_dir, "pages", "page_id", "url").select("page_id", F.parse_url("url", F.lit("HOST")).alias("host"), F.regexp_extract("url", "^[a-z]+://[^/]+/([a-z]{2})/", 1).alias("lang"))
+
+
+@query("SELECT vec_id, round(sqrt(list_dot_product(CAST(embedding AS DOUBLE[]), CAST(embedding AS DOUBLE[]))), 5) AS norm FROM embeddings")
+def q_vector_norms(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return read_table(spark, sf_dir, "embeddings").select("vec_id", F.round(vec_norm(F.col("embedding")), 5).alias("norm"))
+
+
+@query("SELECT o_custkey, max({'p': o_totalprice, 'k': o_orderkey}).k AS best FROM orders GROUP BY 1")
+def q_struct_argmax(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return read_table(spark, sf_dir, "orders").groupBy("o_custkey").agg(F.max(F.struct("o_totalprice", "o_orderkey")).alias("s")).select("o_custkey", F.col("s.o_orderkey").alias("best"))
+
+
+_EXISTS = "SELECT c_custkey FROM customer c WHERE EXISTS (SELECT 1 FROM orders o WHERE o.o_custkey = c.c_custkey AND o.o_totalprice > (SELECT avg(o_totalprice) FROM orders)) AND c_nationkey IN (SELECT n_nationkey FROM nation WHERE n_regionkey < 3)"
+
+
+@query(_EXISTS)
+def q_sql_exists(spark: SparkSession, sf_dir: str) -> DataFrame:
+    for t in ("customer", "orders", "nation"):
+        read_table(spark, sf_dir, t).createOrReplaceTempView(t)
+    return spark.sql(_EXISTS)
+
+
+@query(f"WITH RECURSIVE {FRIEND_SQL}, reach(node) AS (SELECT min(u) FROM friend UNION SELECT v FROM friend JOIN reach ON u = node) SELECT node FROM reach")
+def q_reachability(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from leakscope.sources.tables import materialise
+
+    materialise(fx.friends(spark, sf_dir), "friend").createOrReplaceTempView("_friend")
+    return spark.sql("WITH RECURSIVE reach(node, depth) AS (SELECT min(u), 0 FROM _friend UNION ALL SELECT DISTINCT v, depth + 1 FROM _friend JOIN reach ON u = node WHERE depth < 60) SELECT DISTINCT node FROM reach")
+
+
+@query(f"WITH {EDGE_SQL}, s AS (SELECT user_id, list(value_id) AS x FROM edge WHERE graph_id = '{SENSITIVE}' AND user_id < 100 GROUP BY 1) SELECT a.user_id AS u, b.user_id AS v, round(len(list_intersect(a.x, b.x)) / len(list_distinct(list_concat(a.x, b.x))), 6) AS j FROM s a JOIN s b ON a.user_id < b.user_id")
+def q_sql_jaccard(spark: SparkSession, sf_dir: str) -> DataFrame:
+    register(spark, fx.purchases(spark, sf_dir), fx.friends(spark, sf_dir))
+    return spark.sql(
+        f"""WITH s AS (SELECT user_id, collect_set(value_id) AS x FROM edge WHERE graph_id = '{SENSITIVE}' AND user_id < 100 GROUP BY user_id)
+SELECT a.user_id AS u, b.user_id AS v, round(jaccard(a.x, b.x), 6) AS j FROM s a JOIN s b ON a.user_id < b.user_id"""
+    )
+
+
+@query(f"SELECT event_type, {TS_SQL('time_bucket(INTERVAL 1 DAY, ts)')} AS start, count(*) AS n, round(sum(value), 2) AS total FROM events GROUP BY ALL")
+def q_tumbling(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return streams.tumbling(events(spark, sf_dir), "1 day").select("event_type", TS(F.col("start")).alias("start"), "n", F.round("total", 2).alias("total"))
+
+
+@query(
+    f"""SELECT event_type, {TS_SQL('s')} AS start, count(*) AS n FROM (SELECT event_type, unnest([time_bucket(INTERVAL 1 HOUR, ts), time_bucket(INTERVAL 1 HOUR, ts) - INTERVAL 1 HOUR]) AS s, ts FROM events)
+WHERE ts >= s AND ts < s + INTERVAL 2 HOUR GROUP BY ALL"""
+)
+def q_sliding(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return streams.sliding(events(spark, sf_dir), "2 hours", "1 hour").select("event_type", TS(F.col("start")).alias("start"), "n")
+
+
+@query(
+    f"""WITH g AS (SELECT *, CASE WHEN ts < lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) + INTERVAL 30 MINUTE THEN 0 ELSE 1 END AS f FROM events),
+s AS (SELECT *, sum(f) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS UNBOUNDED PRECEDING) AS k FROM g)
+SELECT user_id, {TS_SQL('min(ts)')} AS start, count(*) AS n FROM s GROUP BY user_id, k"""
+)
+def q_session(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return streams.sessions(events(spark, sf_dir), "30 minutes").select("user_id", TS(F.col("start")).alias("start"), "n")
+
+
+@query("SELECT event_type AS graph_id, user_id, CAST(json_extract(props, '$.k') AS BIGINT) AS value_id FROM events GROUP BY ALL")
+def q_stream_links(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The links of an event stream, read as files and deduplicated as they come; equals the batch result."""
+    return streams.run_to_table(streams.distinct_links(streams.read_events(spark, f"{sf_dir}/events.parquet")), "links")
+
+
+@query(
+    """WITH e AS (SELECT DISTINCT event_type AS g, user_id FROM events), p AS (SELECT user_id FROM e WHERE g = 'purchase')
+SELECT g AS graph_id, count(*) FILTER (user_id NOT IN (SELECT user_id FROM p)) AS n_l_hidden, count(*) FILTER (user_id IN (SELECT user_id FROM p)) AS n_l_pub FROM e GROUP BY g"""
+)
+def q_stream_rates(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Counts behind the rates kept up by a stateful stream; the last state equals the batch counts."""
+    return streams.final_rates(streams.run_to_table(streams.publishers(streams.read_events(spark, f"{sf_dir}/events.parquet"), "purchase"), "rates"), "purchase")

@@ -1 +1 @@
-"""Filled below; see README."""
+"""Structured Streaming."""
