@@ -201,8 +201,8 @@ def allocate(counts: np.ndarray, bands: dict[int, int], entry: float = 1.0, pair
         if top < SMALL:
             out[k] = (0, 0)
             continue
-        m = max(8, int(0.43 * top))
-        spare = max(0.0, 0.9 * m - 2 * top / 7 - 1)
+        m = int(1.2 * top)  # about one shingle a segment: half of the segments may be left out
+        spare = max(0.0, m * (1 - np.exp(-top / m)) - 2 * top / 7 - 1)
         over = share * m - spare
         gain = 2 * pair * each * bands.get(k, 0) / docs
         double = int(-(-over // 2)) if over > 0 and gain > entry * (1 + top / m) else 1
@@ -345,49 +345,79 @@ def propose(runs: DataFrame, bits: DataFrame, labels: DataFrame | None = None) -
         members = members.join(labels, "cid", "left").withColumn("label", F.coalesce("label", "cid"))
     else:
         members = members.withColumn("label", F.col("cid"))
-    rows = members.join(bits, "cid").select("run", "cid", "n", "bits", "label")
+    rows = members.join(bits, "cid").select("run", "cid", "n", "label", "bits").repartition("run").sortWithinPartitions("run")
     tree = labels is None
 
-    def run(t: pa.Table) -> pa.Table:
-        order = np.argsort(t.column("cid").to_numpy())
-        cid, n, label = (t.column(c).to_numpy()[order] for c in ("cid", "n", "label"))
-        raw = t.column("bits").take(pa.array(order))
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: list[pa.RecordBatch] = []
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            held.append(batch)
+            if held[0].column(0)[0] != batch.column(0)[-1]:
+                whole = pa.Table.from_batches(held).combine_chunks()
+                ids = whole.column("run").to_numpy()
+                tail = int(np.searchsorted(ids, ids[-1]))
+                yield of_runs(whole.slice(0, tail))
+                held = whole.slice(tail).to_batches()
+        if held:
+            yield of_runs(pa.Table.from_batches(held).combine_chunks())
+
+    def of_runs(t: pa.Table) -> pa.RecordBatch:
+        ids, cid, n, label = (t.column(c).to_numpy() for c in ("run", "cid", "n", "label"))
+        raw = t.column("bits")
         maps = [np.frombuffer(x.as_buffer(), np.uint8) for x in raw]
-        least = min(map(len, maps))
-        table_ = np.ascontiguousarray([fold(m, least) for m in maps]).view(U64)
-        found_a: list[np.ndarray] = []
-        found_b: list[np.ndarray] = []
-
-        def near(i: int, others: np.ndarray) -> np.ndarray:
-            others = others[OF * np.minimum(n[others], n[i]) >= ABOVE * np.maximum(n[others], n[i])]
-            if not len(others):
-                return others
-            return others[7 * np.bitwise_count(table_[others] ^ table_[i]).sum(axis=1, dtype=np.int64) <= n[others] + n[i]]
-
-        if tree:
-            left = np.arange(len(cid))
-            queue: list[int] = []
-            while len(left):
-                if not queue:
-                    queue, left = [int(left[0])], left[1:]
-                i = queue.pop(0)
-                got = near(i, left)
-                if len(got):
-                    found_a.append(np.full(len(got), i))
-                    found_b.append(got)
-                    queue += got.tolist()
-                    left = left[~np.isin(left, got)]
-        else:
-            for i in range(len(cid) - 1):
-                others = np.arange(i + 1, len(cid))
-                got = near(i, others[label[others] != label[i]])
+        cuts = np.flatnonzero(np.concatenate([[True], ids[1:] != ids[:-1], [True]])) if len(ids) else np.zeros(1, np.int64)
+        found: list[tuple[np.ndarray, np.ndarray, np.ndarray]] = []
+        for lo, hi in zip(cuts[:-1], cuts[1:], strict=True):
+            a, b = allowed_pairs(cid[lo:hi], n[lo:hi], maps[lo:hi], None if tree else label[lo:hi])
+            if len(a):
+                found.append((np.full(len(a), ids[lo]), a, b))
+        cols = [np.concatenate(x) for x in zip(*found, strict=True)] if found else [np.zeros(0, np.int64)] * 3
+        return pa.RecordBatch.from_arrays([pa.array(x) for x in cols], names=["run", "a", "b"])
+
+    return rows.mapInArrow(run, "run long, a long, b long")
+
+
+def allowed_pairs(cid: np.ndarray, n: np.ndarray, maps: list[np.ndarray], label: np.ndarray | None) -> tuple[np.ndarray, np.ndarray]:
+    """Pairs of a run's members that the bitmaps allow: a spanning forest, or those that join labels."""
+    order = np.argsort(cid)
+    cid, n = cid[order], n[order]
+    least = min(map(len, maps))
+    table_ = np.ascontiguousarray([fold(maps[i], least) for i in order]).view(U64)
+    found_a: list[np.ndarray] = []
+    found_b: list[np.ndarray] = []
+
+    def near(i: int, others: np.ndarray) -> np.ndarray:
+        others = others[OF * np.minimum(n[others], n[i]) >= ABOVE * np.maximum(n[others], n[i])]
+        if not len(others):
+            return others
+        return others[7 * np.bitwise_count(table_[others] ^ table_[i]).sum(axis=1, dtype=np.int64) <= n[others] + n[i]]
+
+    if label is None:
+        left = np.arange(len(cid))
+        queue: list[int] = []
+        while len(left):
+            if not queue:
+                queue, left = [int(left[0])], left[1:]
+            i = queue.pop(0)
+            got = near(i, left)
+            if len(got):
                 found_a.append(np.full(len(got), i))
                 found_b.append(got)
-        a = np.concatenate(found_a) if found_a else np.zeros(0, np.int64)
-        b = np.concatenate(found_b) if found_b else np.zeros(0, np.int64)
-        return pa.table({"run": pa.array(np.full(len(a), t.column("run")[0].as_py(), np.int64)), "a": np.minimum(cid[a], cid[b]), "b": np.maximum(cid[a], cid[b])})
-
-    return rows.groupBy("run").applyInArrow(run, "run long, a long, b long")
+                queue += got.tolist()
+                left = left[~np.isin(left, got)]
+    else:
+        label = label[order]
+        for i in range(len(cid) - 1):
+            others = np.arange(i + 1, len(cid))
+            got = near(i, others[label[others] != label[i]])
+            found_a.append(np.full(len(got), i))
+            found_b.append(got)
+    if not found_a:
+        return np.zeros(0, np.int64), np.zeros(0, np.int64)
+    a, b = cid[np.concatenate(found_a)], cid[np.concatenate(found_b)]
+    return np.minimum(a, b), np.maximum(a, b)
 
 
 def wanted_filter(ids: DataFrame, most_bits: int = 27) -> np.ndarray:
