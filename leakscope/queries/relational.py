@@ -25,10 +25,10 @@ def events(spark: SparkSession, sf_dir: str) -> DataFrame:
     return read_table(spark, sf_dir, "events").withColumn("ts", F.col("ts").cast("timestamp"))
 
 
-@query("SELECT l_orderkey, l_linenumber, round(l_extendedprice * (1 - l_discount), 2) AS revenue FROM lineitem")
+@query("SELECT l_orderkey, l_linenumber, round(l_extendedprice * (1 - l_discount), 4) AS revenue FROM lineitem")
 def q_scan_project(spark: SparkSession, sf_dir: str) -> DataFrame:
     t = read_table(spark, sf_dir, "lineitem", "l_orderkey", "l_linenumber", "l_extendedprice", "l_discount")
-    return t.select("l_orderkey", "l_linenumber", F.round(F.col("l_extendedprice") * (1 - F.col("l_discount")), 2).alias("revenue"))
+    return t.select("l_orderkey", "l_linenumber", F.round(F.col("l_extendedprice") * (1 - F.col("l_discount")), 4).alias("revenue"))
 
 
 @query("SELECT o_orderkey, o_orderstatus FROM orders WHERE o_totalprice BETWEEN 1000 AND 200000 AND o_orderstatus IN ('F', 'P') AND regexp_matches(o_orderpriority, '^[12]') AND o_custkey IS NOT NULL")
@@ -130,7 +130,7 @@ def q_grouping_sets(spark: SparkSession, sf_dir: str) -> DataFrame:
 @query("SELECT source, count(*) FILTER (lang = 'en') AS en, count(*) FILTER (lang = 'fr') AS fr, count(*) FILTER (lang = 'de') AS de FROM documents GROUP BY source")
 def q_pivot_classes(spark: SparkSession, sf_dir: str) -> DataFrame:
     d = read_table(spark, sf_dir, "documents", "source", "lang")
-    return d.groupBy("source").pivot("lang", ["en", "fr", "de"]).agg(F.count("*")).na.fill(0)
+    return d.groupBy("source").pivot("lang", ["en", "fr", "de"]).agg(F.count(F.lit(1))).na.fill(0)
 
 
 @query("UNPIVOT (SELECT source, count(*) FILTER (lang = 'en') AS en, count(*) FILTER (lang = 'fr') AS fr FROM documents GROUP BY source) ON en, fr INTO NAME lang VALUE n")
@@ -187,13 +187,13 @@ def q_lag_lead(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 @query(
-    """SELECT o_orderkey, round(sum(o_totalprice) OVER (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey ROWS UNBOUNDED PRECEDING), 2) AS running,
-round(avg(o_totalprice) OVER (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey ROWS BETWEEN 2 PRECEDING AND CURRENT ROW), 2) AS sliding FROM orders"""
+    """SELECT o_orderkey, round(sum(o_totalprice) OVER (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey ROWS UNBOUNDED PRECEDING), 4) AS running,
+round(avg(o_totalprice) OVER (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey ROWS BETWEEN 2 PRECEDING AND CURRENT ROW), 4) AS sliding FROM orders"""
 )
 def q_cumulative_prob(spark: SparkSession, sf_dir: str) -> DataFrame:
     w = Window.partitionBy("o_custkey").orderBy("o_orderdate", "o_orderkey")
     return read_table(spark, sf_dir, "orders").select(
-        "o_orderkey", F.round(F.sum("o_totalprice").over(w.rowsBetween(Window.unboundedPreceding, 0)), 2).alias("running"), F.round(F.avg("o_totalprice").over(w.rowsBetween(-2, 0)), 2).alias("sliding")
+        "o_orderkey", F.round(F.sum("o_totalprice").over(w.rowsBetween(Window.unboundedPreceding, 0)), 4).alias("running"), F.round(F.avg("o_totalprice").over(w.rowsBetween(-2, 0)), 4).alias("sliding")
     )
 
 
@@ -209,7 +209,8 @@ def _bench_words(spark: SparkSession, sf_dir: str) -> DataFrame:
 def q_context_pairs(spark: SparkSession, sf_dir: str) -> DataFrame:
     rows = _bench_words(spark, sf_dir).select("item_id", F.posexplode("words").alias("i", "w"))
     w = Window.partitionBy("item_id").orderBy("i")
-    around = rows.select(F.col("w").alias("center"), F.explode(F.array(*[F.lag("w", k).over(w) for k in (-2, -1, 1, 2)])).alias("context"))
+    sides = rows.select(F.col("w").alias("center"), F.array(*[F.lag("w", k).over(w) for k in (-2, -1, 1, 2)]).alias("x"))
+    around = sides.select("center", F.explode("x").alias("context"))
     return around.where("context is not null").groupBy("center", "context").agg(F.count("*").alias("n"))
 
 

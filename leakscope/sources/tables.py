@@ -51,9 +51,8 @@ def write_adjacency(edge: DataFrame, path: str) -> None:
 
 def read_adjacency(spark: SparkSession, path: str) -> DataFrame:
     parts = spark.read.text(path).withColumn("p", F.split("value", " "))
-    return parts.select(
-        F.col("graph_id").cast("string"), F.col("p")[0].cast("long").alias("user_id"), F.explode(F.slice("p", 2, F.size("p"))).cast("long").alias("value_id")
-    )
+    values = F.slice("p", 2, F.size("p")).cast("array<bigint>")
+    return parts.select(F.col("graph_id").cast("string"), F.col("p")[0].cast("long").alias("user_id"), F.explode(values).alias("value_id"))
 
 
 def write_corpus(walks: DataFrame, path: str, walks_per_file: int = 5000) -> None:
