@@ -25,9 +25,10 @@ run.  Each set has a bitmap: the parity of how many of its shingles fall into ea
 many cells.  Two bitmaps differ in no more cells than the sets in shingles, so the bound H on bitmaps
 rules out pairs without error, and leaves few that are not linked.  Only components are asked for:
 a run proposes a spanning forest of the pairs that the bound allows, so a large group of copies costs
-about as many exact checks as it has members.  Proposals are checked on whole sets.  If all of a
-run's proposals hold, it can hold no further link between components; if one fails, the run proposes
-all its pairs across components that the bound allows.  No link is lost.
+about as many exact checks as it has members.  Proposals are checked on whole sets: first each set
+with its smallest neighbour, then those proposals whose ends are still apart.  If no proposal of a run
+has its ends apart in the end, the run can hold no further link between components; otherwise it
+proposes all its pairs across components that the bound allows.  No link is lost.
 
 Defined results: null or wordless texts have the empty set and no link; repeated rows are in one
 class; null ids are allowed (a class without any id has a null component); an empty table gives no
@@ -526,6 +527,13 @@ def components(links: DataFrame, labels: DataFrame | None = None) -> DataFrame:
     return stash(total, "labels") if rounds else total
 
 
+def apart(pairs: DataFrame, labels: DataFrame) -> DataFrame:
+    """The pairs (a, b) whose ends have different labels."""
+    side = lambda x: labels.select(F.col("cid").alias(x), F.col("label").alias(f"_{x}"))
+    met = pairs.join(side("a"), "a", "left").join(side("b"), "b", "left")
+    return met.where(F.coalesce("_a", "a") != F.coalesce("_b", "b")).select(*pairs.columns)
+
+
 def renamed(links: DataFrame, labels: DataFrame, side: str) -> DataFrame:
     names = labels.select(F.col("cid").alias(side), F.col("label").alias("_to"))
     return links.join(names, side, "left").select("*", F.coalesce("_to", side).alias("to"))
@@ -554,10 +562,15 @@ def near_duplicates(df: DataFrame, key: str = "doc_id", text: str = "text") -> D
     bits = docs.where("n > 0").groupBy("cid").agg(F.first("n").alias("n"), F.first("bits").alias("bits"))
     first = stash(propose(runs, bits), "proposals")
     release(spark)
-    links = links_of(df, text, first)
-    labels = components(links)
-    open_ = first.join(links, ["a", "b"], "left_anti").select("run").distinct()
-    more = stash(propose(runs.join(open_, "run", "left_semi"), bits, labels).join(first, ["a", "b"], "left_anti").select("run", "a", "b"), "proposals")
+    pairs = stash(first.select("a", "b").distinct(), "pairs")
+    labels = components(links_of(df, text, pairs.groupBy("b").agg(F.min("a").alias("a"))))
+    release(spark)
+    rest = stash(apart(pairs, labels), "rest")  # proposals that the first checks left open
+    if not rest.isEmpty():
+        labels = components(links_of(df, text, rest), labels)
+        release(spark)
+    open_ = apart(first, labels).select("run").distinct()
+    more = stash(propose(runs.join(open_, "run", "left_semi"), bits, labels).join(pairs, ["a", "b"], "left_anti").select("run", "a", "b"), "proposals")
     if not more.isEmpty():
         labels = components(links_of(df, text, more), labels)
     release(spark)
