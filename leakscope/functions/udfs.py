@@ -6,17 +6,18 @@ from collections.abc import Iterator
 
 import numpy as np
 import pandas as pd
+from pyspark.sql import types as T
 from pyspark.sql.functions import pandas_udf, udtf
 
 
-@pandas_udf("double")  # type: ignore[call-overload]
+@pandas_udf(T.DoubleType())  # type: ignore[call-overload]
 def cosine_udf(a: pd.Series, b: pd.Series) -> pd.Series:
     x, y = np.stack(a.to_numpy()).astype(float), np.stack(b.to_numpy()).astype(float)
     n = np.linalg.norm(x, axis=1) * np.linalg.norm(y, axis=1)
     return pd.Series(np.where(n > 0, (x * y).sum(axis=1) / np.where(n > 0, n, 1), np.nan))
 
 
-@pandas_udf("double")  # type: ignore[call-overload]
+@pandas_udf(T.DoubleType())  # type: ignore[call-overload]
 def auc_udaf(score: pd.Series, label: pd.Series) -> float:
     """Area under the ROC curve of one group."""
     r = score.rank()
@@ -24,7 +25,7 @@ def auc_udaf(score: pd.Series, label: pd.Series) -> float:
     return float("nan") if p in (0.0, n) else (r[label == 1].sum() - p * (p + 1) / 2) / (p * (n - p))
 
 
-@udtf(returnType="center string, context string")
+@udtf(returnType=T.StructType([T.StructField("center", T.StringType()), T.StructField("context", T.StringType())]))
 class context_windows:  # noqa: N801
     """One row for each word and each word at most `w` places away."""
 
