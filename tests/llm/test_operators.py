@@ -204,6 +204,22 @@ def test_licence_places(spark):
     assert [(r["license"], text[r["start"] : r["end"]]) for r in sorted(got, key=lambda r: r["start"])] == [("mit", "Released under the MIT License."), ("cc-by-nc-4.0", "Licensed under CC BY-NC 4.0.")]
 
 
+def test_licences_within_long_lines():
+    r = np.random.default_rng(4)
+    prose = lambda n: " ".join("".join(r.choice(list("abcdefghilmnorst"), 6)) for _ in range(n))
+    known, plain = licenses.build(), licenses.zstandard.ZstdCompressor(level=9)
+    for name, wording in licenses.TEMPLATES.items():
+        notice = re.sub("[{}]", "", wording)
+        text = prose(3000) + " " + notice + " " + prose(2000) + " All rights reserved. " + prose(900) + " " + notice
+        got = licenses.scan_text(text, known, plain)
+        places = [(i, i + len(notice)) for i in (text.index(notice), text.rindex(notice))]
+        assert [(f.start, f.end) for f in got if f.license == name][:: 2 if name == "all-rights-reserved" else 1] == places
+        assert [f.license for f in got] == [name, "all-rights-reserved", name]
+    near = "This work is licensed under the very GNU General Public License, version 2."
+    got = licenses.scan_text(prose(500) + " " + near + " " + near + " " + near.replace("version", "edition"), known, plain)
+    assert [(f.license, f.missing, f.extra) for f in got] == [("gpl-2.0", 0, 1)] * 2
+
+
 def test_revisits_outcomes_and_headers(spark):
     rows = [
         ("f1", "http://www.A.org/x/?b=2&a=1#f", 10, "response", '"e1"', None, None, {"etag": '"e1"', "server": "s", "date": "10"}),
