@@ -220,6 +220,21 @@ def test_licences_within_long_lines():
     assert [(f.license, f.missing, f.extra) for f in got] == [("gpl-2.0", 0, 1)] * 2
 
 
+@pytest.mark.parametrize("prefix", ["", " * ", "# ", "//", "-- "])
+def test_wrapped_licences(spark, prefix):
+    known, plain = licenses.build(), licenses.zstandard.ZstdCompressor(level=9)
+    for name, wording in licenses.TEMPLATES.items():
+        words = re.sub("[{}]", "", wording).split()
+        for width in (1, 2, 7, 12):
+            lines = [" ".join(words[i : i + width]) for i in range(0, len(words), width)]
+            text = "int x;\n" + "".join(f"{prefix}{x}\n" for x in ["Some file", *lines, "and other text"])
+            got = licenses.scan_text(text, known, plain)
+            assert [(f.license, f.missing, f.extra) for f in got] == [(name, 0, 0)]
+            assert text[got[0].start : got[0].end].strip("/").startswith(words[0]) and text[got[0].end :].split()[0].strip("/") in {"and", prefix.strip(), ""}
+    df = spark.createDataFrame([(1, f"{prefix}All rights\n{prefix}reserved."), (2, f"{prefix}All rights\n\n{prefix}are")], "doc_id long, text string")
+    assert [(r["doc_id"], r["license"]) for r in licenses.scan(df).collect()] == [(1, "all-rights-reserved")]
+
+
 def test_revisits_outcomes_and_headers(spark):
     rows = [
         ("f1", "http://www.A.org/x/?b=2&a=1#f", 10, "response", '"e1"', None, None, {"etag": '"e1"', "server": "s", "date": "10"}),
