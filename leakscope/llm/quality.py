@@ -254,22 +254,16 @@ def judge(
 ) -> DataFrame:
     """`df` with MEASURES, `base_failed` and `kept`; the model and the bands come from all of `df`.
 
-    A first model counts every text.  It is refitted on the texts that this first model puts at or
-    below their language's third quartile and above the first quartile less the usual spread, so
-    that junk in the corpus does not teach the model to expect junk; every text is then measured by
-    the refitted model.  The bands are median - w and median + w with w the larger of `least` and
-    `times` the distance to the quartile on that side.
+    The model counts every text, so that a clean minority is measured by a model that knows it.  The
+    bands are median - w and median + w with w the larger of `least` and `times` the distance to the
+    quartile on that side.
     """
     bounded_batches(df.sparkSession)
     keep = df.columns if keep is None else keep
     held = [f"_k{i}" for i in range(len(keep))]
     df = df.select(*[F.col(c).alias(k) for c, k in zip(keep, held, strict=True)], F.col(lang).alias("_by"), F.col(text).alias("_body"))
     slim = df.select("_by", "_body", F.octet_length("_body").alias("_bytes"))
-    first = fit(count_codes(slim, "_body"))
-    inner = stash(quartiles(measure(slim, first, "_body", rules=False, keep=["_by", "_bytes"]), "_by"), "inner")
-    low = F.col("q1") - 2 * (F.col("q3") - F.col("q1"))
-    usual = with_limits(measure(slim, first, "_body", rules=False), "_by", inner).where(F.col("log10_ppl").between(low, F.col("q3")))
-    model = fit(count_codes(usual, "_body"))
+    model = fit(count_codes(slim, "_body"))
     limits = stash(quartiles(measure(slim, model, "_body", rules=False, keep=["_by", "_bytes"]), "_by"), "limits")
     scored = with_limits(measure(df, model, "_body", keep=[*held, "_by"]), "_by", limits)
     failed = (F.col("n_words") < 20) | (100 * F.col("n_repeat_words") > 30 * F.col("n_words"))

@@ -128,6 +128,17 @@ def test_quality_rules_equal_brute_force(docs):
         assert not (r["base_failed"] and r["q_kept"])
 
 
+def test_clean_minority_is_kept(spark):
+    r = np.random.default_rng(8)
+    bits = "th er on an re in ti es or ne la le de en st ar".split()
+    words = ["".join(r.choice(bits, r.integers(1, 4))) for _ in range(400)]
+    other = str.maketrans("abcdefghijklmnopqrstuvwxyz", "qwxzjkvbpygfmucodlhntsriea")
+    texts = [" ".join(r.choice(words, 200)) for _ in range(200)]
+    texts = [t.translate(other) if i % 20 < 3 else t for i, t in enumerate(texts)]  # 15 percent in other letters
+    got = quality.judge(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").withColumn("lang", F.lit("en"))).collect()
+    assert [r["doc_id"] for r in got if not r["kept"]] == []
+
+
 def test_kneser_ney_is_a_distribution():
     r = np.random.default_rng(0)
     codes = np.unique(r.integers(0, quality.CODES, 5000)).astype(np.int32)
