@@ -183,6 +183,14 @@ def test_decontamination_finds_copies_and_paraphrases(spark, docs):
     assert {r["doc_id"]: r["verdict"] for r in got}[100] == "copy"
 
 
+def test_decontamination_finds_an_item_in_a_third_of_all_rows(spark, docs):
+    item = "alpha beta gamma delta epsilon zeta eta theta iota kappa lambda mu nu xi omicron pi."
+    texts = [r["text"] for r in docs.where("doc_id < 60").collect()][:60]
+    rows = [(i, (" ".join(t.split()[:12]) + " " + item) if i % 3 == 0 else " ".join(t.split()[:28])) for i, t in enumerate(texts)]
+    got = decontaminate.matches(spark.createDataFrame(rows, "doc_id long, text string"), spark.createDataFrame([(1, item)], "item_id long, text string")).collect()
+    assert {(r["doc_id"], r["verdict"]) for r in got} == {(i, "copy") for i in range(0, 60, 3)} and len(got) == 20
+
+
 def test_common_subsequence_equals_table():
     r = np.random.default_rng(5)
     for _ in range(50):
