@@ -24,9 +24,10 @@ U64 = np.uint64
 _made: list[tuple[SparkSession, str]] = []
 
 
-def bounded_batches(spark: SparkSession, rows: int = 1000) -> None:
-    """Arrow batches of at most so many rows, and of 16 MB where the version can bound bytes."""
-    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", str(rows))
+def bounded_batches(spark: SparkSession) -> None:
+    """Arrow batches of at most 500 rows and 16 MB: the same for all operators, since plans built one
+    after the other share the session's settings."""
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", "500")
     spark.conf.set("spark.sql.execution.arrow.maxBytesPerBatch", str(16 << 20))
 
 
@@ -35,9 +36,12 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def shared_root(spark: SparkSession) -> str:
-    """The folder all executors share; a temporary one only where the session names none (tests)."""
+    """The folder all executors share; a temporary one only in local mode without one (tests)."""
     root = spark.conf.get("spark.checkpoint.dir", None)
     if not root:
+        master = spark.sparkContext.master
+        if master != "local" and not master.startswith("local["):
+            raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
         root = tempfile.mkdtemp(prefix="leakscope-")
         spark.conf.set("spark.checkpoint.dir", root)
     return root.rstrip("/")
@@ -169,17 +173,13 @@ def _power_tables(n: int) -> list[np.ndarray]:
     return _powers
 
 
-def find_words(part: Part, fold: bool = True) -> Words:
-    """The words of a part; with `fold`, A-Z count as a-z.
-
-    The hash of a word is a polynomial over its bytes modulo 2^64 with mixed byte values, taken
-    from prefix sums and the inverse powers, then mixed with the word's length.
-    """
+def word_bounds(part: Part) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(first bytes, ends, first word of each row) of the words of a part; no word crosses a row's end."""
     data, offsets = part.data, part.offsets
     n = len(data)
     if n == 0:
         none = np.zeros(0, np.int64)
-        return Words(np.zeros(0, U64), none, none, np.zeros(len(offsets), np.int64))
+        return none, none, np.zeros(len(offsets), np.int64)
     inside = ~IS_SPACE[data]
     begins = inside.copy()
     begins[1:] &= ~inside[:-1]
@@ -188,12 +188,26 @@ def find_words(part: Part, fold: bool = True) -> Words:
     stops = np.zeros(n, bool)
     stops[:-1] = inside[:-1] & (~inside[1:] | begins[1:])
     stops[-1] = inside[-1]
-    starts, ends = np.flatnonzero(begins), np.flatnonzero(stops) + 1
+    starts = np.flatnonzero(begins)
+    return starts, np.flatnonzero(stops) + 1, np.searchsorted(starts, offsets)
+
+
+def find_words(part: Part, fold: bool = True) -> Words:
+    """The words of a part; with `fold`, A-Z count as a-z.
+
+    The hash of a word is a polynomial over its bytes modulo 2^64 with mixed byte values, taken
+    from prefix sums and the inverse powers, then mixed with the word's length.
+    """
+    data = part.data
+    starts, ends, first = word_bounds(part)
+    n = len(data)
+    if n == 0:
+        return Words(np.zeros(0, U64), starts, ends, first)
     power, inverse = _power_tables(n)
     sums = np.zeros(n + 1, U64)
     np.cumsum((_FOLDED_VALUE if fold else _BYTE_VALUE)[data] * power[:n], out=sums[1:])
     hashes = mix((sums[ends] - sums[starts]) * inverse[starts] + (ends - starts).astype(U64) * U64(0x8CB92BA72F3D8DD7))
-    return Words(hashes, starts, ends, np.searchsorted(starts, offsets))
+    return Words(hashes, starts, ends, first)
 
 
 def hash_word(word: str, fold: bool = True) -> int:

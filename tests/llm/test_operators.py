@@ -124,6 +124,8 @@ def test_quality_rules_equal_brute_force(docs):
         seen = collections.Counter(tuple(w[i : i + 8]) for i in range(len(w) - 7))
         cover = {i + k for i in range(len(w) - 7) if seen[tuple(w[i : i + 8])] > 1 for k in range(8)}
         assert (r["n_words"], r["word_chars"], r["n_repeat_words"]) == (len(w), sum(map(len, w)), len(cover))
+        lines = [x for x in t.split("\n") if WORD.search(x)]
+        assert (r["n_symbols"], r["n_dup_lines"]) == (sum(c in "#*$%&|<>" for c in t), len(lines) - len(set(lines)))
         assert r["base_failed"] == (len(w) < 20 or 100 * len(cover) > 30 * len(w))
         assert not (r["base_failed"] and r["q_kept"])
 
@@ -139,13 +141,54 @@ def test_clean_minority_is_kept(spark):
     assert [r["doc_id"] for r in got if not r["kept"]] == []
 
 
-def test_kneser_ney_is_a_distribution():
-    r = np.random.default_rng(0)
-    codes = np.unique(r.integers(0, quality.CODES, 5000)).astype(np.int32)
-    n = r.integers(1, 6, len(codes))
-    model = quality.KneserNey(codes, n, tuple(quality._discounts(c) for _, c in quality._lower_counts(codes.astype(np.int64), n)))
-    p = 10.0 ** quality.spread(model).astype(np.float64).reshape(-1, 64)
-    assert np.abs(p[:: 997].sum(axis=1) - 1).max() < 1e-3 and np.abs(p[codes[:500] >> 6].sum(axis=1) - 1).max() < 1e-3
+def _kneser_ney(texts):
+    """log10 P(character | three before) by dictionaries; `texts` are (language, text)."""
+    fold = lambda t: ["0" if c in "0123456789" else " " if re.fullmatch(r"[\x20\x09-\x0D]", c) else c.translate(LOWER) for c in t]
+    levels = {4: collections.Counter()}
+    for lang, t in texts:
+        s = [" "] * 3 + fold(t)
+        levels[4].update((lang, *s[i - 3 : i + 1]) for i in range(3, len(s)))
+    for k in (3, 2, 1):
+        levels[k] = collections.Counter((g[0], *g[2:]) for g in levels[k + 1])
+    cut, total, freed = {}, collections.Counter(), collections.Counter()
+    for k, grams in levels.items():
+        d = quality._discounts(np.array(list(grams.values())))
+        for g, n in grams.items():
+            cut[g] = d[min(n, 3) - 1]
+            total[k, g[:-1]] += n
+            freed[k, g[:-1]] += cut[g]
+
+    def p(g):
+        k = len(g) - 1
+        if not k:
+            return 1 / quality.SYMBOLS
+        lower = p((g[0], *g[2:]))
+        if (k, g[:-1]) not in total:
+            return lower
+        return (levels[k].get(g, 0) - cut.get(g, 0)) / total[k, g[:-1]] + freed[k, g[:-1]] / total[k, g[:-1]] * lower
+
+    def logs(lang, t):
+        s = [" "] * 3 + fold(t)
+        return [math.log10(p((lang, *s[i - 3 : i + 1]))) for i in range(3, len(s))]
+
+    return logs
+
+
+def test_perplexity_equals_direct_kneser_ney(spark, docs):
+    rows = [(i, t, "fr" if i % 3 else "en") for i, t in enumerate(["Été 12, là!\n* x", "", "été là été 7", "日本語 x 日本", "été"] * 3 + [r["text"] for r in docs.where("doc_id < 12").collect()])]
+    logs = _kneser_ney([(lang, t) for _, t, lang in rows])
+    df = spark.createDataFrame(rows, "doc_id long, text string, lang string")
+    for r in quality.judge(df, bits=48).collect():
+        words = [w for w in WORD.findall(r["text"]) if re.search(r"[0-9A-Za-z\u0080-\U0010ffff]", w)]
+        want = -sum(logs(r["lang"], r["text"])) / len(words) if words else None
+        assert r["log10_ppl"] is want or math.isclose(r["log10_ppl"], want, rel_tol=1e-5)
+    counts = df.select(F.xxhash64("lang").alias("seed"), "text")
+    model = quality.fit(quality.count_codes(counts), 48)
+    seed = spark.range(1).select(F.xxhash64(F.lit("fr"))).first()[0]
+    (part,) = base.text_parts(pa.array(["été xyz läß Q"]))  # n-grams that the model has not seen
+    code, _ = quality.codes_of(part)
+    assert np.allclose(quality.logs_of(model, np.full(len(code), seed, np.int64).view(np.uint64), code), logs("fr", "été xyz läß Q"), atol=1e-5)
+    assert quality.fit(quality.count_codes(counts), 10).grams[3].cells.size <= 1 << 10  # the bound on what is broadcast
 
 
 def test_language_model_counts_and_base(docs):
