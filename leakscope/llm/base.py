@@ -87,6 +87,20 @@ def buckets_for(df: DataFrame, bytes_each: int = 4 << 20, least: int = 16) -> in
     return int(min(max(least, input_bytes(df) // bytes_each), 1 << 22))
 
 
+def free(name: str, taken: list[str], prefix: str = "_") -> str:
+    """The name for a column beside the columns `taken`: `prefix` goes before it until it is free."""
+    have = {c.lower() for c in taken}
+    while name.lower() in have:
+        name = prefix + name
+    return name
+
+
+def held_apart(df: DataFrame) -> tuple[DataFrame, dict[str, str]]:
+    """`df` with its columns under names that no operator uses, and these names by the columns' own."""
+    names = {c: f"_k{i}" for i, c in enumerate(df.columns)}
+    return df.select(*[F.col(f"`{c}`").alias(k) for c, k in names.items()]), names
+
+
 def text_or_empty(c: str = "text") -> Column:
     return F.coalesce(F.col(c), F.lit(""))
 

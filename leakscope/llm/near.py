@@ -545,8 +545,9 @@ def renamed(links: DataFrame, labels: DataFrame, side: str) -> DataFrame:
 def near_duplicates(df: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
     """(key, n_shingles, component_id) of every row."""
     spark = df.sparkSession
+    df = df.select(F.col(key).alias("_id"), F.col(text).alias("_body"))
     bounded_batches(spark)
-    rows = stash(scan(df, key, text), "sets")
+    rows = stash(scan(df, "_id", "_body"), "sets")
     counts = np.zeros((SLICES, (1 << CELL_BITS) // SLICES), np.uint32)
     for at, x in gather_cells(rows.where("slice is not null"), SLICES, np.uint32, np.add):
         counts[at] = x
@@ -556,23 +557,23 @@ def near_duplicates(df: DataFrame, key: str = "doc_id", text: str = "text") -> D
     starts = band_starts()
     sizes = docs.where("n > 0").groupBy(F.floor(F.log(F.col("n")) / float(np.log(4 / 3))).cast("int").alias("k")).agg(F.count("*").alias("c")).collect()
     shapes = allocate(counts, {min(max(0, r["k"]), len(starts) - 2): r["c"] for r in sizes})
-    found = stash(find_runs(index_blocks(df, text, levels, shapes, buckets_for(df, 5 << 20))), "runs")
+    found = stash(find_runs(index_blocks(df, "_body", levels, shapes, buckets_for(df, 5 << 20))), "runs")
     release(spark)
     runs = found.groupBy("run").agg(F.first("members").alias("members"))
     bits = docs.where("n > 0").groupBy("cid").agg(F.first("n").alias("n"), F.first("bits").alias("bits"))
     first = stash(propose(runs, bits), "proposals")
     release(spark)
     pairs = stash(first.select("a", "b").distinct(), "pairs")
-    labels = components(links_of(df, text, pairs.groupBy("b").agg(F.min("a").alias("a"))))
+    labels = components(links_of(df, "_body", pairs.groupBy("b").agg(F.min("a").alias("a"))))
     release(spark)
     rest = stash(apart(pairs, labels), "rest")  # proposals that the first checks left open
     if not rest.isEmpty():
-        labels = components(links_of(df, text, rest), labels)
+        labels = components(links_of(df, "_body", rest), labels)
         release(spark)
     open_ = apart(first, labels).select("run").distinct()
     more = stash(propose(runs.join(open_, "run", "left_semi"), bits, labels).join(pairs, ["a", "b"], "left_anti").select("run", "a", "b"), "proposals")
     if not more.isEmpty():
-        labels = components(links_of(df, text, more), labels)
+        labels = components(links_of(df, "_body", more), labels)
     release(spark)
     named = docs.join(labels, "cid", "left").select("_key", "n", F.coalesce("label", "cid").alias("_class"))
     linked = named.where("n > 0")

@@ -31,7 +31,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from leakscope.llm.base import IS_SPACE, U64, Part, bounded_batches, find_words, mix, stash, sum_by_owner, table, text_parts, windows, word_bounds
+from leakscope.llm.base import IS_SPACE, U64, Part, bounded_batches, find_words, free, mix, stash, sum_by_owner, table, text_parts, windows, word_bounds
 
 ORDER, BITS = 4, 12
 SYMBOLS = 1 << BITS
@@ -346,14 +346,6 @@ def quartiles(scored: DataFrame, lang: str, step: float = 0.002) -> DataFrame:
     return run.groupBy("_lang").agg(at(0.25).alias("q1"), at(0.5).alias("q2"), at(0.75).alias("q3"))
 
 
-def added_name(name: str, taken: list[str]) -> str:
-    """The name of an added column beside the columns `taken`: `q_` goes before it until it is free."""
-    have = {c.lower() for c in taken}
-    while name.lower() in have:
-        name = f"q_{name}"
-    return name
-
-
 def judge(
     df: DataFrame, text: str = "text", lang: str = "lang", keep: list[str] | None = None, times: float = 8.0, least: float = 0.4, bits: int = CELL_BITS
 ) -> DataFrame:
@@ -379,7 +371,7 @@ def judge(
     )
     judged = scored.withColumn("base_failed", failed).withColumn("kept", ~F.col("base_failed") & F.coalesce(inside, F.lit(False)))
     added = [*[x.split()[0] for x in MEASURES.split(", ")], "base_failed", "kept"]
-    return judged.select(*[F.col(k).alias(c) for c, k in zip(keep, held, strict=True)], *[F.col(c).alias(added_name(c, keep)) for c in added])
+    return judged.select(*[F.col(k).alias(c) for c, k in zip(keep, held, strict=True)], *[F.col(c).alias(free(c, keep, "q_")) for c in added])
 
 
 def with_limits(df: DataFrame, lang: str, limits: DataFrame) -> DataFrame:

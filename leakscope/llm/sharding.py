@@ -19,7 +19,7 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from leakscope.llm.base import table
+from leakscope.llm.base import free, held_apart, table
 
 
 @dataclass(frozen=True)
@@ -80,11 +80,16 @@ def place(key: Column, tree: list[Shard]) -> Column:
     return F.substring(at, 2, 12).cast("int")
 
 
+ADDED = ("_size", "_crc", "_shard", "_slot", "_grown_shard")
+
+
 def shard(
-    df: DataFrame, key: str = "doc_id", text: str = "text", tree: list[Shard] | None = None, buckets: int = 4096
+    df: DataFrame, key: str = "doc_id", text: str | None = "text", tree: list[Shard] | None = None, buckets: int = 4096, size: str = "", crc: str = ""
 ) -> DataFrame:
-    """`df` with `_size`, `_crc`, `_shard`, `_slot` and `_grown_shard`.
+    """`df` with `_size`, `_crc`, `_shard`, `_slot` and `_grown_shard` (with one more `_` before a name
+    that `df` has).
 
+    Sizes and checksums come from `text`, or from columns `size` (in bytes) and `crc` where it is None.
     Slots are numbered without one task per shard: rows are counted by shard and hash bucket, the
     bucket counts are summed up (shards x `buckets` rows at most), and rows are numbered within
     their bucket only.
@@ -93,12 +98,13 @@ def shard(
     bits = (buckets - 1).bit_length()
     if 1 << bits != buckets or bits > 24:
         raise ValueError("buckets must be a power of two up to 2^24")
-    named = F.coalesce(F.col(key).cast("string"), F.lit("null"))
-    body = F.coalesce(F.col(text), F.lit(""))
+    df, held = held_apart(df)
+    named = F.coalesce(F.col(held[key]).cast("string"), F.lit("null"))
+    body = F.coalesce(F.col(held[text]), F.lit("")) if text else None
     rows = df.withColumns(
         {
-            "_size": (F.octet_length(body) + F.lit(1)).cast("long"),
-            "_crc": F.crc32(body),
+            "_size": ((F.col(held[size]) if body is None else F.octet_length(body)) + F.lit(1)).cast("long"),
+            "_crc": F.col(held[crc]) if body is None else F.crc32(body),
             "_bucket": F.shiftright(F.conv(F.substring(F.md5(named), 1, 6), 16, 10).cast("int"), 24 - bits),
             "_shard": place(named, tree),
             "_grown_shard": place(named, grown(tree)),
@@ -109,11 +115,11 @@ def shard(
         rows.groupBy("_shard", "_bucket").agg(F.count("*").alias("_n"))
         .select("_shard", "_bucket", F.coalesce(F.sum("_n").over(before), F.lit(0)).alias("_first"))
     )
-    inside = Window.partitionBy("_shard", "_bucket").orderBy(F.col(key).asc_nulls_first(), "_crc", "_size")
+    inside = Window.partitionBy("_shard", "_bucket").orderBy(F.col(held[key]).asc_nulls_first(), "_crc", "_size")
     return (
         rows.withColumn("_rank", F.row_number().over(inside)).join(firsts, ["_shard", "_bucket"])
         .withColumn("_slot", (F.col("_first") + F.col("_rank") - 1).cast("long"))
-        .drop("_first", "_rank", "_bucket")
+        .select(*[F.col(k).alias(c) for c, k in held.items()], *[F.col(c).alias(free(c, list(held))) for c in ADDED])
     )
 
 
@@ -127,11 +133,11 @@ def op5_hash_tree_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def shard_digest(slim: DataFrame, tree: list[Shard] | None = None) -> DataFrame:
     """The same placement from (doc_id, bytes, crc) alone, so that no text is shuffled."""
-    placed = shard(slim.withColumn("_none", F.lit("")), text="_none", tree=tree)
+    placed = shard(slim, text=None, tree=tree, size="bytes", crc="crc")
     return placed.select(
         "doc_id",
-        (F.col("bytes") + 1).cast("long").alias("size"),
-        F.col("crc").cast("long").alias("text_crc32"),
+        F.col("_size").alias("size"),
+        F.col("_crc").cast("long").alias("text_crc32"),
         F.lit("key").alias("law"),
         F.col("_shard").alias("shard"),
         F.col("_slot").alias("slot"),
