@@ -17,50 +17,52 @@ from leakscope.llm import base, decontaminate, mixing, near, quality, sharding
 ORACLE_SQL = None  # models, similarity and sampling: tested against brute force on a fixture
 
 
-def _named(docs: DataFrame) -> DataFrame:
-    """`docs` with `_id`: the document's id, or a negative hash of its text."""
-    return docs.withColumn("_id", F.coalesce(F.col("doc_id").cast("long"), -F.abs(F.xxhash64("text")) - 1))
+def _named(docs: DataFrame) -> tuple[DataFrame, str]:
+    """`docs` with one column more, and its name: the document's id, or a negative hash of its text."""
+    key = base.free("_id", docs.columns)
+    return docs.withColumn(key, F.coalesce(F.col("doc_id").cast("long"), -F.abs(F.xxhash64("text")) - 1)), key
 
 
 def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that the quality rules keep."""
-    judged = quality.judge(docs)
-    return judged.where(F.col("q_kept" if "kept" in docs.columns else "kept")).select(*docs.columns)
+    return quality.judge(docs).where(F.col(base.free("kept", docs.columns, "q_"))).select(*docs.columns)
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One document of each group of near duplicates: the one with the smallest id."""
-    named = _named(docs)
-    found = near.near_duplicates(named.select("_id", "text"), key="_id")
-    first = found.where(F.col("_id") == F.col("component_id")).select("_id").distinct()
-    kept = named.join(first, "_id", "left_semi").withColumn("_body", F.xxhash64("text"))
-    return kept.dropDuplicates(["_id", "_body"]).select(*docs.columns)
+    named, key = _named(docs)
+    found = near.near_duplicates(named.select(F.col(key).alias("id"), "text"), key="id")
+    first = found.where(F.col("id") == F.col("component_id")).select(F.col("id").alias(key)).distinct()
+    body = base.free("_body", named.columns)
+    kept = named.join(first, key, "left_semi").withColumn(body, F.xxhash64("text"))
+    return kept.dropDuplicates([key, body]).select(*docs.columns)
 
 
 def decontamination(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that hold no benchmark item, copied or paraphrased."""
-    named = _named(docs)
+    named, key = _named(docs)
     bench = base.table(spark, sf_dir, "benchmark").select("item_id", "text")
-    found = base.stash(decontaminate.matches(named.select("_id", "text"), bench, key="_id").select("_id").distinct(), "leaks")
-    return named.join(found, "_id", "left_anti").select(*docs.columns)
+    leaks = decontaminate.matches(named.select(F.col(key).alias("id"), "text"), bench, key="id").select(F.col("id").alias(key))
+    return named.join(base.stash(leaks.distinct(), "leaks"), key, "left_anti").select(*docs.columns)
 
 
 def mixing_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Each document as often as the mix takes its words: the ratio of words taken to its size, rounded
     up or down by a hash of its id so that sources keep their targets."""
-    named = _named(docs)
-    rows, _, _ = mixing.mix_sources(named.select("_id", "source", "text"), key="_id")
-    ratio = rows.groupBy("_id").agg((F.sum("taken") / F.sum("size")).alias("_ratio"))
-    chance = F.pmod(F.xxhash64("_id", F.lit(29)), F.lit(1 << 20)) / float(1 << 20)
-    times = F.floor(F.col("_ratio") + chance).cast("int")
-    taken = named.join(base.stash(ratio, "ratio"), "_id").withColumn("_times", times).where("_times > 0")
-    return taken.withColumn("_copy", F.explode(F.sequence(F.lit(1), "_times"))).select(*docs.columns)
+    named, key = _named(docs)
+    rows, _, _ = mixing.mix_sources(named.select(F.col(key).alias("id"), "source", "text"), key="id")
+    ratio, times, copy = (base.free(c, named.columns) for c in ("_ratio", "_times", "_copy"))
+    share = rows.groupBy(F.col("id").alias(key)).agg(F.try_divide(F.sum("taken"), F.sum("size")).alias(ratio))
+    chance = F.pmod(F.xxhash64(key, F.lit(29)), F.lit(1 << 20)) / float(1 << 20)
+    taken = named.join(base.stash(share, "ratio"), key).withColumn(times, F.floor(F.col(ratio) + chance).cast("int")).where(F.col(times) > 0)
+    return taken.withColumn(copy, F.explode(F.sequence(F.lit(1), times))).select(*docs.columns)
 
 
 def sharding_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """All documents with their shard of eight and their slot in it."""
+    """All documents with `shard` (of eight) and `slot` in it; `_` goes before a name that is taken."""
     placed = sharding.shard(docs)
-    return placed.select(*docs.columns, F.col("_shard").alias("shard"), F.col("_slot").alias("slot"))
+    added = {c: base.free(f"_{c}", docs.columns) for c in ("shard", "slot")}
+    return placed.select(*docs.columns, *[F.col(k).alias(base.free(c, docs.columns)) for c, k in added.items()])
 
 
 Stage = Callable[[SparkSession, DataFrame, str], DataFrame]
