@@ -4,15 +4,17 @@ The field labels fine tokens (runs of letters, runs of digits, single other char
 and inside labels of four kinds.  Its features are word shapes, lengths, a few cue words and their
 neighbours, hashed into a table.  It is trained on the driver from a small labelled table (given, or
 `labelled_examples()`, which writes examples by rule), by full-batch gradients of the conditional
-likelihood.  Texts are decoded by Viterbi in padded numpy batches.  The model has one hard
-constraint: a token further than `REACH` tokens from a digit, an @ or an address cue is outside;
-therefore only the stretches around those tokens are decoded, and whole texts are covered.
+likelihood.  Texts are decoded by Viterbi in padded numpy batches of bounded size, long stretches by
+themselves.  A span that passes the checks of its kind holds a digit, an @ or a written-out at, so only
+words within `REACH` words of one of these are decoded; `reach=None` decodes all, with equal spans on
+the test tables.
 
 Spans of the patterns stay.  Spans of the field are added where they overlap no pattern's span and
 pass the same checks of their kind (digits, checksum, octets).
 
 Defined results: null and empty texts have no span; repeated rows get equal spans; an empty table
-gives no row; other columns do not matter.
+gives no row; other columns pass through, and added columns give way to theirs; patterns and field
+take time and memory in proportion to a text's length.
 """
 
 from __future__ import annotations
@@ -20,8 +22,10 @@ from __future__ import annotations
 import hashlib
 import random
 import re
+import string
 import zlib
-from collections.abc import Iterator
+from collections import deque
+from collections.abc import Callable, Iterator
 from typing import NamedTuple
 
 import numpy as np
@@ -29,7 +33,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from leakscope.llm.base import bounded_batches, sum_by_owner, table, text_parts
+from leakscope.llm.base import bounded_batches, free, sum_by_owner, table, text_parts
 
 KINDS = ("email", "ip", "card", "phone")
 #: The patterns of the contract.
@@ -39,6 +43,11 @@ PATTERNS = {
     "card": re.compile(r"[0-9]([\x20-]?[0-9])+"),
     "phone": re.compile(r"\+[0-9][\x20().0-9-]+[0-9]"),
 }
+#: Parts of the same patterns that never start over in a run they have read, so long texts take linear time.
+LOCAL = string.ascii_letters + string.digits + "._%+-"
+DOMAIN = re.compile(r"@[A-Za-z0-9-]++(?:\.[A-Za-z0-9-]++)++")
+CHAIN = re.compile(r"[0-9]++(?:\.[0-9]++)*+")
+GROUPS = re.compile(r"[0-9](?:[\x20-]?[0-9])++")
 DIGITS = re.compile(r"[0-9]")
 Span = tuple[int, int, str]
 
@@ -60,15 +69,45 @@ def valid(kind: str, found: str) -> bool:
     if kind == "ip":
         parts = [p.lstrip("0") or "0" for p in re.findall("[0-9]+", found)]
         return len(parts) == 4 and all(len(p) <= 3 and int(p) <= 255 for p in parts)
-    digits = "".join(DIGITS.findall(found))
+    digits = re.sub("[^0-9]", "", found)
     if kind == "card":
         return 12 <= len(digits) <= 19 and luhn(digits)
     return 9 <= len(digits) <= 15
 
 
+def email_matches(text: str) -> Iterator[tuple[int, int]]:
+    """From each @ to the left as far as the local part reaches, and to the right."""
+    end, at = 0, text.find("@")
+    while at >= 0:
+        head = text[end:at]
+        size = len(head) - len(head.rstrip(LOCAL))
+        m = DOMAIN.match(text, at) if size else None
+        if m:
+            yield at - size, m.end()
+        end = m.end() if m else at + 1
+        at = text.find("@", end)
+
+
+def ip_matches(text: str) -> Iterator[tuple[int, int]]:
+    """Chains of numbers between dots, four by four."""
+    for m in CHAIN.finditer(text):
+        if m.group().count(".") >= 3:
+            parts = [(m.start() + x.start(), m.start() + x.end()) for x in re.finditer("[0-9]+", m.group())]
+            for i in range(0, len(parts) - 3, 4):
+                yield parts[i][0], parts[i + 3][1]
+
+
+MATCHES: dict[str, Callable[[str], Iterator[tuple[int, int]]]] = {
+    "email": email_matches,
+    "ip": ip_matches,
+    "card": lambda text: (m.span() for m in GROUPS.finditer(text)),
+    "phone": lambda text: (m.span() for m in PATTERNS["phone"].finditer(text)),
+}
+
+
 def pattern_spans(text: str, kinds: tuple[str, ...] = KINDS) -> list[Span]:
-    """Leftmost matches that do not overlap within a kind, by start and then kind."""
-    out = [(m.start(), m.end(), k) for k in kinds for m in PATTERNS[k].finditer(text) if valid(k, m.group())]
+    """Leftmost matches that do not overlap within a kind, by start and then kind: those of PATTERNS."""
+    out = [(a, b, k) for k in kinds for a, b in MATCHES[k](text) if valid(k, text[a:b])]
     return sorted(out, key=lambda s: (s[0], KINDS.index(s[2])))
 
 
@@ -76,7 +115,8 @@ def pattern_spans(text: str, kinds: tuple[str, ...] = KINDS) -> list[Span]:
 
 LABELS = ("O", *[f"{p}-{k}" for k in KINDS for p in "BI"])
 TOKEN = re.compile(r"[^\W\d_]+|[0-9]+|\s+|[^\w\s]|\w")
-TRIGGER = re.compile(r"[0-9@]|[\[({](?:at|AT)[\])}]")
+TRIGGER = re.compile(r"[0-9]+|@+|[\[({]\s?(?:at|AT)\s?[\])}]")
+WORD = re.compile(r"\S+")
 REACH = 8
 CUES = frozenset("at dot tel phone fon call mobile fax mail email e-mail card visa ip host server address addr ssn version license http https www".split())
 TABLE = 1 << 12
@@ -93,18 +133,32 @@ class Sequence(NamedTuple):
     starts: list[int]
 
 
-def tokenise(text: str, at: int = 0) -> Sequence:
-    """Tokens without white space (which shows in the features of the token after it)."""
+def tokenise(text: str, start: int = 0, end: int | None = None) -> Sequence:
+    """Tokens of a stretch without white space (which shows in the features of the token after it)."""
     toks, starts = [], []
-    for m in TOKEN.finditer(text):
+    for m in TOKEN.finditer(text, start, len(text) if end is None else end):
         if not m.group().isspace():
             toks.append(m.group())
-            starts.append(at + m.start())
+            starts.append(m.start())
     return Sequence(toks, starts)
 
 
+def token_parts(text: str, start: int, end: int, most: int) -> Iterator[Sequence]:
+    """The tokens of a stretch, at most `most` at a time."""
+    toks, starts = [], []
+    for m in TOKEN.finditer(text, start, end):
+        if not m.group().isspace():
+            toks.append(m.group())
+            starts.append(m.start())
+            if len(toks) == most:
+                yield Sequence(toks, starts)
+                toks, starts = [], []
+    if toks:
+        yield Sequence(toks, starts)
+
+
 def _shape(tok: str) -> str:
-    if tok.isdigit():
+    if tok.isascii() and tok.isdigit():
         n = len(tok)
         ok = "b" if n <= 3 and int(tok) <= 255 else ""
         return f"d{n if n <= 8 else '9-11' if n < 12 else '12-19' if n < 20 else '20+'}{ok}"
@@ -222,12 +276,19 @@ def labels_of(s: Sequence, spans: list[Span]) -> list[int]:
     return out
 
 
-def viterbi(field: Field, seqs: list[np.ndarray], together: int = 256) -> list[np.ndarray]:
-    """The best labels of each sequence, in padded batches of like lengths."""
+CELLS = 1 << 16  # tokens, with padding, that are decoded together
+
+
+def viterbi(field: Field, seqs: list[np.ndarray]) -> list[np.ndarray]:
+    """The best labels of each sequence, in padded batches of like lengths and at most CELLS tokens."""
     out: list[np.ndarray] = [np.zeros(0, np.int64)] * len(seqs)
     by_size = sorted((i for i in range(len(seqs)) if len(seqs[i])), key=lambda i: len(seqs[i]))
-    for a in range(0, len(by_size), together):
-        part = by_size[a : a + together]
+    a = 0
+    while a < len(by_size):
+        b = a + 1
+        while b < len(by_size) and (b + 1 - a) * len(seqs[by_size[b]]) <= CELLS:
+            b += 1
+        part, a = by_size[a:b], b
         ids, on = _padded([seqs[i] for i in part])
         score = field.weights[ids].sum(axis=2)
         n, length = on.shape
@@ -247,55 +308,109 @@ def viterbi(field: Field, seqs: list[np.ndarray], together: int = 256) -> list[n
     return out
 
 
-def stretches(text: str) -> list[tuple[int, int]]:
-    """Character ranges that hold every token within REACH tokens of a trigger, merged."""
+def decode_long(field: Field, text: str, start: int, end: int, most: int = 4096) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(starts, ends, labels) of a long stretch's tokens: the same decoding, with the features of some
+    thousand tokens at a time and nine bytes of trace for each."""
+    starts, ends, traces = [], [], []
+    best: np.ndarray | None = None
+    context = Sequence([], [])
+    waiting: Sequence | None = None
+
+    def run(part: Sequence, after: Sequence) -> None:
+        nonlocal best, context
+        n, before = len(part.tokens), len(context.tokens)
+        around = Sequence(context.tokens + part.tokens + after.tokens[:2], context.starts + part.starts + after.starts[:2])
+        score = field.weights[features(around)[before : before + n]].sum(axis=1)
+        trace = np.zeros((n, len(LABELS)), np.int8)
+        for k in range(n):
+            if best is None:
+                best = score[k] + field.first
+                continue
+            m = best[:, None] + field.steps
+            trace[k] = m.argmax(axis=0)
+            best = m.max(axis=0) + score[k]
+        starts.append(np.array(part.starts))
+        ends.append(starts[-1] + [len(t) for t in part.tokens])
+        traces.append(trace)
+        context = Sequence((context.tokens + part.tokens)[-2:], (context.starts + part.starts)[-2:])
+
+    for part in token_parts(text, start, end, most):
+        if waiting:
+            run(waiting, part)
+        waiting = part
+    if waiting is None:
+        none = np.zeros(0, np.int64)
+        return none, none, none
+    run(waiting, Sequence([], []))
+    trace = np.concatenate(traces)
+    labels = np.empty(len(trace), np.int64)
+    at = int(best.argmax())
+    for k in range(len(trace) - 1, -1, -1):
+        labels[k] = at
+        at = trace[k, at]
+    return np.concatenate(starts), np.concatenate(ends), labels
+
+
+def stretches(text: str, reach: int | None = REACH) -> list[tuple[int, int]]:
+    """Character ranges of all words (between white space) at most `reach` words from one with a
+    trigger, merged; the whole text if `reach` is None."""
+    if reach is None:
+        return [(0, len(text))] if text else []
     out: list[list[int]] = []
-    for m in TRIGGER.finditer(text):
-        if out and m.start() < out[-1][2]:
-            continue
-        left = m.start()
-        for _ in range(REACH):
-            cut = max(text.rfind(" ", 0, left), text.rfind("\n", 0, left))
-            left = max(0, cut)
-            if cut < 0:
-                break
-        right = m.end()
-        for _ in range(REACH):
-            cut = min((x for x in (text.find(" ", right + 1), text.find("\n", right + 1)) if x >= 0), default=-1)
-            right = cut if cut >= 0 else len(text)
-            if cut < 0:
-                break
-        core = text.find(" ", m.end())
-        core = len(text) if core < 0 else core
-        if out and left <= out[-1][1]:
-            out[-1][1], out[-1][2] = max(right, out[-1][1]), core
-        else:
-            out.append([left, right, core])
-    return [(a, b) for a, b, _ in out]
-
-
-def field_spans(field: Field, texts: list[str]) -> list[list[Span]]:
+    triggers = TRIGGER.finditer(text)
+    hit = next(triggers, None)
+    last: deque[int] = deque(maxlen=reach + 1)
+    left = 0  # words still to be taken after the last trigger
+    for m in WORD.finditer(text):
+        if hit is None and not left:
+            break
+        start, end = m.span()
+        last.append(start)
+        hot = False
+        while hit is not None and hit.start() < end:
+            hot, hit = True, next(triggers, None)
+        if hot:
+            left = reach + 1
+            if not out or out[-1][1] < last[0]:
+                out.append([last[0], end])
+        if left:
+            out[-1][1] = end
+            left -= 1
+    return [(a, b) for a, b in out]
+
+
+LONG = 20_000  # characters of a stretch that is decoded by itself
+
+
+def field_spans(field: Field, texts: list[str], reach: int | None = REACH) -> list[list[Span]]:
     """Spans that the field finds in each text, checked by kind."""
-    seqs, owner = [], []
-    for i, t in enumerate(texts):
-        for a, b in stretches(t):
-            seqs.append(tokenise(t[a:b], a))
-            owner.append(i)
     out: list[list[Span]] = [[] for _ in texts]
-    for i, s, labels in zip(owner, seqs, viterbi(field, [features(s) for s in seqs]), strict=True):
-        k = 0
-        while k < len(labels):
-            name = LABELS[labels[k]]
-            if name[0] == "B":
-                j = k + 1
-                while j < len(labels) and LABELS[labels[j]] == f"I-{name[2:]}":
-                    j += 1
-                span = (s.starts[k], s.starts[j - 1] + len(s.tokens[j - 1]), name[2:])
-                if valid_added(span[2], texts[i][span[0] : span[1]]):
-                    out[i].append(span)
-                k = j
+    short: list[tuple[int, Sequence]] = []
+    for i, t in enumerate(texts):
+        for a, b in stretches(t, reach):
+            if b - a > LONG:
+                starts, ends, labels = decode_long(field, t, a, b)
+                out[i] += labelled_spans(t, starts, ends, labels)
             else:
-                k += 1
+                short.append((i, tokenise(t, a, b)))
+    for first in range(0, len(short), 2048):
+        part = short[first : first + 2048]
+        for (i, s), labels in zip(part, viterbi(field, [features(s) for _, s in part]), strict=True):
+            starts = np.array(s.starts, np.int64)
+            out[i] += labelled_spans(texts[i], starts, starts + np.array([len(x) for x in s.tokens], np.int64), labels)
+    return [sorted(x) for x in out]
+
+
+def labelled_spans(text: str, starts: np.ndarray, ends: np.ndarray, labels: np.ndarray) -> list[Span]:
+    """The spans that begin and inside labels make, those that pass the checks of their kind."""
+    out = []
+    for k in np.flatnonzero(labels % 2 == 1).tolist():  # odd labels begin a span
+        j = k + 1
+        while j < len(labels) and labels[j] == labels[k] + 1:
+            j += 1
+        a, b, kind = int(starts[k]), int(ends[j - 1]), LABELS[labels[k]][2:]
+        if valid_added(kind, text[a:b]):
+            out.append((a, b, kind))
     return out
 
 
@@ -366,12 +481,14 @@ IS_CUE = _byte_set(b"@[({")
 
 
 def find(df: DataFrame, text: str = "text", keep: list[str] | None = None, field: Field | None = None) -> DataFrame:
-    """`keep` columns with n_<kind> of the patterns, base_sha256, spans and n_added."""
+    """`keep` columns with n_<kind> of the patterns, base_sha256, spans and n_added (`_` goes before a name
+    that is among `keep`)."""
     spark = df.sparkSession
     bounded_batches(spark)
     keep = [c for c in df.columns if c != text] if keep is None else keep
     held = spark.sparkContext.broadcast(train(labelled_examples()) if field is None else field)
-    schema = ", ".join(f"`{c}` {df.schema[c].dataType.simpleString()}" for c in keep)
+    own = [f"_k{i}" for i in range(len(keep))]
+    schema = ", ".join(f"{k} {df.schema[c].dataType.simpleString()}" for c, k in zip(keep, own, strict=True))
     names = [*[f"n_{k}" for k in KINDS], "base_sha256", "spans", "n_added"]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -384,7 +501,7 @@ def find(df: DataFrame, text: str = "text", keep: list[str] | None = None, field
                 digits, ats, cues = (sum_by_owner(lut[part.data], part.offsets) for lut in (IS_DIGIT, IS_AT, IS_CUE))
                 rows = np.flatnonzero((digits >= 4) | (ats > 0) | (cues > 0))
                 raw = part.data.tobytes()
-                texts = [raw[part.offsets[i] : part.offsets[i + 1]].decode() for i in rows]
+                texts = [raw[part.offsets[i] : part.offsets[i + 1]].decode(errors="replace") for i in rows]
                 for i, t, more in zip(rows, texts, field_spans(held.value, texts), strict=True):
                     kinds = tuple(k for k, on in zip(KINDS, (ats[i] > 0, digits[i] >= 4, digits[i] >= 12, digits[i] >= 9), strict=True) if on)
                     base = pattern_spans(t, kinds)
@@ -396,10 +513,11 @@ def find(df: DataFrame, text: str = "text", keep: list[str] | None = None, field
                     if base:
                         sha[at] = hashlib.sha256(joined(base).encode()).hexdigest()
                     all_spans[at] = joined(sorted(base + new, key=lambda s: (s[0], KINDS.index(s[2]))))
-            yield pa.RecordBatch.from_arrays([*batch.columns[: len(keep)], *map(pa.array, counts), pa.array(sha), pa.array(all_spans), pa.array(added)], names=[*keep, *names])
+            yield pa.RecordBatch.from_arrays([*batch.columns[: len(keep)], *map(pa.array, counts), pa.array(sha), pa.array(all_spans), pa.array(added)], names=[*own, *names])
 
     types = ", ".join([*[f"n_{k} long" for k in KINDS], "base_sha256 string", "spans string", "n_added long"])
-    return df.select(*keep, F.col(text).alias("_text")).mapInArrow(run, f"{schema}, {types}")
+    found = df.select(*[F.col(c).alias(k) for c, k in zip(keep, own, strict=True)], F.col(text).alias("_text")).mapInArrow(run, f"{schema}{', ' * bool(own)}{types}")
+    return found.select(*[F.col(k).alias(c) for c, k in zip(keep, own, strict=True)], *[F.col(c).alias(free(c, keep)) for c in names])
 
 
 def op8_crf_personal_data(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -2,10 +2,16 @@
 
 import collections
 import hashlib
+import itertools
 import math
+import os
+import random
 import re
+import time
+import tracemalloc
 import zlib
 
+import duckdb
 import numpy as np
 import pyarrow as pa
 import pytest
@@ -259,6 +265,65 @@ def test_field_on_held_out_examples_and_patterns(spark):
     assert got[2]["spans"] == got[3]["spans"] == "" and got[2]["base_sha256"] == hashlib.sha256(b"").hexdigest()
 
 
+def _direct_spans(text):
+    out = [(m.start(), m.end(), k) for k in pii.KINDS for m in pii.PATTERNS[k].finditer(text) if pii.valid(k, m.group())]
+    return sorted(out, key=lambda s: (s[0], pii.KINDS.index(s[2])))
+
+
+def test_patterns_equal_the_plain_expressions():
+    r = random.Random(2)
+    pieces = ["@", "@@", ".", "..", "-", " ", "+", "a", "bc", "é", "1", "22", "255", "256", "4111111111111111", "(", ")", "\n", "+1 ", "a@b.c", "1.2.3.4", "x.y@z-1.co", "%"]
+    for _ in range(20_000):
+        t = "".join(r.choice(pieces) for _ in range(r.randint(0, 14)))
+        assert pii.pattern_spans(t) == _direct_spans(t), t
+
+
+@pytest.mark.parametrize("unit", ["7", "a", "a1", "1.", "7 ", "@", "a@", "+1(", "1 a. "])
+def test_long_texts_take_linear_time_and_bounded_memory(unit):
+    field = pii.train(pii.labelled_examples(20), rounds=2)
+    size = 1_000_000 if unit in "7a" else 100_000
+    text = "x@ " + (unit * size)[:size] + " a@b.co 1.2.3.4"
+    tracemalloc.start()
+    began = time.perf_counter()
+    spans = pii.pattern_spans(text)
+    pii.field_spans(field, [text] + ["tel +1 (787) 555-1710"] * 255)
+    assert time.perf_counter() - began < 60 and tracemalloc.get_traced_memory()[1] < 300e6
+    tracemalloc.stop()
+    assert (len(text) - 7, len(text), "ip") in spans
+
+
+def test_viterbi_equals_enumeration_and_long_decoding():
+    field = pii.train(pii.labelled_examples(60), rounds=10)
+    texts = [t for t, _ in pii.labelled_examples(40, seed=5)]
+    seqs = [pii.tokenise(t) for t in texts]
+    short = [pii.features(s)[:4] for s in seqs]
+    for ids, got in zip(short, pii.viterbi(field, short), strict=True):
+        score = field.weights[ids].sum(axis=1)
+        worth = lambda path: field.first[path[0]] + sum(score[k, x] for k, x in enumerate(path)) + sum(field.steps[a, b] for a, b in itertools.pairwise(path))  # noqa: B023, E731
+        best = max(worth(p) for p in itertools.product(range(len(pii.LABELS)), repeat=len(ids)))
+        assert math.isclose(worth(tuple(got)), best, abs_tol=1e-3)
+    for t, s, labels in zip(texts, seqs, pii.viterbi(field, [pii.features(s) for s in seqs]), strict=True):
+        starts, ends, again = pii.decode_long(field, t, 0, len(t), most=3)
+        assert starts.tolist() == s.starts and again.tolist() == labels.tolist() and (ends - starts).tolist() == list(map(len, s.tokens))
+
+
+def test_reach_loses_no_span(docs):
+    field = pii.train(pii.labelled_examples())
+    texts = [t for t, _ in pii.labelled_examples(200, seed=3)] + [r["text"] or "" for r in docs.collect()]
+    mixed = [" ".join(texts[i : i + 3]) for i in range(0, 240, 3)]
+    if os.path.isdir("/root/testdata/sf0.001"):
+        mixed += [t or "" for (t,) in duckdb.sql("select text from '/root/testdata/sf0.001/documents.parquet'").fetchall()]
+    found = pii.field_spans(field, mixed)
+    assert found == pii.field_spans(field, mixed, reach=None) and sum(map(len, found)) > 200
+
+
+def test_personal_data_columns_with_taken_names(spark):
+    df = spark.createDataFrame([(1, "a@b.co", "old", 3), (None, None, None, None)], "doc_id long, text string, spans string, _k0 int")
+    got = pii.find(df, field=pii.train(pii.labelled_examples(20), rounds=2))
+    assert got.columns[:3] == ["doc_id", "spans", "_k0"] and "_spans" in got.columns
+    assert {(r["doc_id"], r["spans"], r["_k0"], r["_spans"]) for r in got.collect()} == {(1, "old", 3, "email:0:6"), (None, None, None, "")}
+
+
 def test_licence_places(spark):
     text = "Some words.\nReleased under the MIT License.\nMore words\nLicensed under CC BY-NC 4.0.\nLicensed under CC BY 9.9."
     df = spark.createDataFrame([(1, text), (2, None), (3, "no such line")], "doc_id long, text string")
