@@ -1,13 +1,16 @@
 """Operator 2, main text of web pages by the distribution of text over line blocks.
 
-Markup is stripped into lines: one for each block-level piece of a page, in page order, with the
-length of its text and of its link text.  What cannot be main text by its element or by the words in
-its class, id or role (menus, headers and footers of the page, sidebars, notices, adverts, forms,
-comments, scripts, styles, hidden parts) gives no line.  Lengths are summed over sliding windows of
-`WINDOW` lines; a window that reaches `LEAST` is a surge point, the first one after it that falls
-below is a dive point, and the lines between are kept.  Where a page marks its article, lines in it
-weigh `LEAST` at least and the others nothing, so its short lines count and its surroundings don't;
-elsewhere link text weighs nothing.  A page whose windows never surge keeps all lines with weight.
+Markup is stripped into lines: one for each block-level piece of a page, in page order.  A line weighs
+the length of its text, or nothing if most of it is link text.  What cannot be main text by its element
+or by the words in its class, id or role (menus, headers and footers of the page, sidebars, notices,
+adverts, forms, reader comments, scripts, styles, hidden parts) gives no line, but ends the unit that
+the lines before it form.  The lines of a marked article are a unit of their own, whatever lies between
+them.  In each unit lengths are summed over sliding windows of `WINDOW` lines; a window that reaches
+`LEAST` is a surge point, the first one after it that falls below is a dive point, and the lines between
+are main text.  Marks only choose among the surges: if an article surges, surges outside of one are
+left, and the text of the article reaches from its first line to its last, short lines included, but
+for windows that are all links.  Where nothing surges, the lines with weight are kept, those of articles
+if they have any.
 
 Defined results: null and empty pages give the empty text; unclosed elements end with the element
 around them; a tag, comment, script or style that the page's end cuts off is dropped; repeated rows
@@ -59,7 +62,8 @@ BODY_WORDS = frozenset("article post entry content story body main".split())
 class Line(NamedTuple):
     text: str
     weight: int
-    core: bool
+    article: int  # the number of its outermost article, or 0
+    unit: int  # lines outside of articles: how many parts beside the text came before
 
 
 def _beside(tag: str, attrs: str, core: int) -> bool:
@@ -91,7 +95,7 @@ def lines_of(page: str) -> list[Line]:
     """The lines of a page, without what lies beside the main text."""
     out: list[Line] = []
     held: list[str] = []
-    links = core = 0
+    links = core = articles = units = 0
     linked = False
     stack: list[tuple[str, bool]] = []
     skip_at: int | None = None
@@ -103,7 +107,7 @@ def lines_of(page: str) -> list[Line]:
         held.clear()
         if text:
             size = len(text)
-            out.append(Line(text, size if 2 * links < size else 0, core > 0))
+            out.append(Line(text, size if 2 * links < size else 0, articles if core else 0, units))
         links = 0
 
     def add(raw: str) -> None:
@@ -147,15 +151,18 @@ def lines_of(page: str) -> list[Line]:
                 beside = skip_at is None and _beside(tag, attrs, core)
                 is_core = tag in CORE and skip_at is None and not beside
                 stack.append((tag, is_core))
+                articles += is_core and not core
                 core += is_core
                 if beside:
                     skip_at = len(stack)
+                    units += 1
         elif tag in LIGHT:
             light = None
             if skip_at is None:
                 flush()
                 if not end and attrs and _beside(tag, attrs, core):
                     light = tag
+                    units += 1
         elif skip_at is None and light is None and not end and attrs and _beside(tag, attrs, core) and tag not in ("img", "input", "link", "meta", "source", "b", "i", "em", "strong"):
             light = tag
         elif end and light == tag:
@@ -167,35 +174,50 @@ def lines_of(page: str) -> list[Line]:
     return out
 
 
+def between_surges(weights: np.ndarray) -> np.ndarray:
+    """Which lines of a unit lie between a surge point and its dive point."""
+    n = len(weights)
+    sums = np.concatenate([[0], np.cumsum(weights)])
+    block = sums[np.minimum(np.arange(n) + WINDOW, n)] - sums[:-1]
+    high = (block >= LEAST).astype(np.int64)
+    edges = np.diff(np.concatenate([[0], high, [0]]))
+    cover = np.zeros(n + 1, np.int64)
+    for surge, dive in zip(np.flatnonzero(edges > 0), np.flatnonzero(edges < 0), strict=True):
+        cover[surge] += 1
+        cover[min(n, dive + WINDOW - 1)] -= 1
+    return np.cumsum(cover[:-1]) > 0
+
+
+def link_windows(weights: np.ndarray) -> np.ndarray:
+    """Which lines lie in a window of lines that all lack weight, as in a menu."""
+    n = len(weights)
+    bare = np.concatenate([[0], np.cumsum(weights == 0)])
+    first = np.flatnonzero(bare[WINDOW:] - bare[:-WINDOW] == WINDOW) if n >= WINDOW else np.zeros(0, np.int64)
+    cover = np.zeros(n + 1, np.int64)
+    np.add.at(cover, first, 1)
+    np.add.at(cover, first + WINDOW, -1)
+    return np.cumsum(cover[:-1]) > 0
+
+
 def main_text(page: str | None) -> str:
     """The kept lines of a page, joined by an empty line."""
     lines = lines_of(page) if page else []
-    if not lines:
-        return ""
-    weights = np.array([x.weight for x in lines], np.int64)
-    if any(x.core for x in lines):
-        inside = np.array([x.core for x in lines])
-        weights = np.where(inside, np.maximum([len(x.text) for x in lines], LEAST), 0)
-    if not weights.any():
-        return ""
-    n = len(weights)
-    sums = np.concatenate([[0], np.cumsum(weights)])
-    ends = np.minimum(np.arange(n) + WINDOW, n)
-    block = sums[ends] - sums[:-1]
-    kept = np.zeros(n, bool)
-    i = 0
-    while i < n:
-        if block[i] >= LEAST:  # surge
-            j = i
-            while j < n and block[j] >= LEAST:
-                j += 1
-            kept[i : min(n, j + WINDOW - 1)] = True  # up to the dive
-            i = j
-        i += 1
-    kept &= weights > 0
-    if not kept.any():
-        kept = weights > 0
-    return "\n\n".join(x.text for x, k in zip(lines, kept, strict=True) if k)
+    units: dict[tuple[int, int], list[int]] = {}
+    for i, x in enumerate(lines):
+        units.setdefault((x.article, 0 if x.article else x.unit), []).append(i)
+    surging: dict[bool, list[int]] = {True: [], False: []}
+    for (article, _), at in units.items():
+        weights = np.array([lines[i].weight for i in at], np.int64)
+        text = between_surges(weights)
+        if article and text.any():
+            text = ~link_windows(weights)
+        elif not article:
+            text &= weights > 0
+        surging[article > 0] += [i for i, keep in zip(at, text, strict=True) if keep]
+    kept = surging[True] or surging[False]
+    if not kept:
+        kept = [i for i, x in enumerate(lines) if x.article and x.weight] or [i for i, x in enumerate(lines) if x.weight]
+    return "\n\n".join(lines[i].text for i in sorted(kept))
 
 
 def extract(df: DataFrame, page: str = "html", keep: list[str] | None = None) -> DataFrame:

@@ -223,6 +223,31 @@ def test_main_text(spark):
     assert got == {1: len(htmltext.main_text(PAGE)), 2: 0}
 
 
+LONG = "Some sentence of the story that goes on for a while, so that its line has a good length. " * 2
+
+
+def test_windows_find_text_without_marks():
+    page = f"<body><div>Top</div><div>x</div><div>y</div><div>z</div><p>{LONG}</p><p>So it was.</p><p>{LONG}</p><p>End.</p><div>a</div><div>b</div><div>c</div><div>d</div><p><a href=1>{LONG}</a></p></body>"
+    text = " ".join(LONG.split())
+    got = htmltext.main_text(page).split("\n\n")
+    assert got[got.index(text) :][:4] == [text, "So it was.", text, "End."]
+    assert not {"Top", "x", "c", "d"} & set(got) and got.count(text) == 2  # links weigh nothing
+    weights = np.array([3, 3, 3, 100, 3, 3, 3, 3, 3, 50, 40, 3, 3, 3])
+    sums = [weights[i : i + htmltext.WINDOW].sum() for i in range(len(weights))]
+    want = {j for i, s in enumerate(sums) if s >= htmltext.LEAST for j in range(i, min(len(weights), i + htmltext.WINDOW))}
+    assert set(np.flatnonzero(htmltext.between_surges(weights))) == want == {1, 2, 3, 4, 5, 8, 9, 10, 11}
+
+
+def test_marks_choose_among_surges():
+    teaser = "<article><h3>More</h3><p>Short one</p></article>"
+    text = " ".join(LONG.split())
+    assert htmltext.main_text(f"<p>{LONG}</p>{teaser}<article><h1>T</h1><p>a</p><p>b</p><p>c</p><p>{LONG}</p><p>d</p></article>{teaser}") == "\n\n".join(["T", "a", "b", "c", text, "d"])
+    assert htmltext.main_text(f"<main><p>Loading</p></main><p>{LONG}</p>") == text  # the article doesn't surge
+    menu = "".join(f"<li><a href={i}>Entry {i}</a></li>" for i in range(4))
+    assert htmltext.main_text(f"<article><ul>{menu}</ul><p>{LONG}</p><p><a href=1>One link</a></p></article>") == text + "\n\nOne link"
+    assert htmltext.main_text(f"<article><p>Tiny</p></article>{teaser}") == "Tiny\n\nMore\n\nShort one"
+
+
 def test_decontamination_finds_copies_and_paraphrases(spark, docs):
     items = [(1, "alpha beta gamma delta epsilon zeta eta theta iota kappa. lambda mu nu xi omicron."), (2, None)]
     texts = {r["doc_id"]: r["text"] for r in docs.where("doc_id < 40").collect()}
