@@ -6,7 +6,8 @@ done in two steps so that no URL needs one task: records are cut into time slice
 slice) a window finds the latest response, and what is found before the slice comes from a second
 window over one row for each URL and slice.  Then validators are checked (entity tags by weak
 comparison; else the modification time; else the payload digest), and for resolved revisits the
-headers that a not-modified response may update replace those of the full response.
+headers that a not-modified response may update replace those of the full response, whatever the case
+of their names.
 
 Defined results: a revisit without an earlier response, with a null URL or with a null time is
 `missing`; one whose validator differs is `changed`; one without any validator that both sides have
@@ -19,7 +20,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from leakscope.llm.base import table
+from leakscope.llm.base import buckets_for, table
 
 #: Headers that a not-modified response may update.
 PERMITTED = ("cache-control", "content-location", "date", "etag", "expires", "vary")
@@ -43,9 +44,26 @@ def bare_tag(tag: Column) -> Column:
     return F.regexp_replace(tag, "^W/", "")
 
 
-def resolve(records: DataFrame, slice_width: int = 100_000) -> DataFrame:
+def header(headers: Column, name: str) -> Column:
+    """The value of a header whatever the case of its name; null if there is none."""
+    return F.get(F.map_values(F.map_filter(headers, lambda k, v: F.lower(k) == name.lower())), 0)
+
+
+def slice_width_of(records: DataFrame, bytes_each: int = 16 << 20) -> float:
+    """Equal slices of the records' time, in proportion to their size."""
+    times = records.agg(F.min("ts").alias("first"), F.max("ts").alias("last")).first()
+    if times["first"] is None:
+        return 1.0
+    return max(1.0, (float(times["last"]) - float(times["first"])) / buckets_for(records, bytes_each, 16))
+
+
+def resolve(records: DataFrame, slice_width: float | None = None) -> DataFrame:
     """One row for each revisit of `records` (record_id, url, ts, kind, etag, last_modified, digest,
-    headers map): its id, time, URL, the full response's id, the outcome and the merged headers."""
+    headers map): its id, time, URL, the full response's id, the outcome and the merged headers.
+
+    The width of the time slices decides nothing but how the work is cut.
+    """
+    slice_width = slice_width_of(records) if slice_width is None else slice_width
     r = records.select(
         "record_id", canonical_url(F.col("url")).alias("_url"), "ts", "kind", "etag", "last_modified", "digest", "headers",
         F.floor(F.col("ts") / slice_width).cast("long").alias("_slice"),
@@ -69,9 +87,10 @@ def resolve(records: DataFrame, slice_width: int = 100_000) -> DataFrame:
         .when(both("digest"), F.when(F.col("digest") == F.col("_full.digest"), "resolved").otherwise("changed"))
         .otherwise("unchecked")
     )
-    new = F.map_filter(F.coalesce("headers", F.create_map().cast("map<string,string>")), lambda k, v: k.isin(*PERMITTED) & v.isNotNull())
+    new = F.map_filter(F.coalesce("headers", F.create_map().cast("map<string,string>")), lambda k, v: F.lower(k).isin(*PERMITTED) & v.isNotNull())
     old = F.map_from_entries(F.coalesce(F.col("_full.headers"), F.array().cast("array<struct<key:string,value:string>>")))
-    rest = F.map_filter(old, lambda k, v: ~F.array_contains(F.map_keys(new), k))
+    replaced = F.transform(F.map_keys(new), F.lower)
+    rest = F.map_filter(old, lambda k, v: ~F.array_contains(replaced, F.lower(k)))
     return met.withColumn("outcome", outcome).select(
         "record_id", F.col("_url").alias("canonical_url"), "ts", F.col("_full.record_id").alias("full_id"), F.col("_full.ts").alias("full_ts"), "outcome",
         F.when(F.col("outcome") == "resolved", F.map_concat(rest, new)).alias("merged_headers"),
@@ -80,7 +99,7 @@ def resolve(records: DataFrame, slice_width: int = 100_000) -> DataFrame:
 
 def capture_records(pages: DataFrame) -> DataFrame:
     """Archive records by rule from (page_id, url, html): a full response for each page, and a later
-    not-modified answer under another form of the URL, with one of four kinds of validators."""
+    not-modified answer under another form of the URL, with one of five kinds of validators."""
     p = F.col("page_id")
     tag = F.concat(F.lit('"'), F.substring(F.md5(F.coalesce("html", F.lit(""))), 1, 16), F.lit('"'))
     base = pages.select(
@@ -94,23 +113,23 @@ def capture_records(pages: DataFrame) -> DataFrame:
         F.create_map(lit("date"), F.col("t").cast("string"), lit("etag"), F.col("tag"), lit("content-length"), F.col("size"), lit("server"), lit("origin"),
                      lit("cache-control"), F.concat(lit("max-age="), (p % 5 * 60).cast("string"))).alias("headers"),
     )
-    form = p % 4
+    form = p % 5
     etag = F.when(form == 0, F.col("tag")).when(form == 1, F.concat(lit("W/"), F.col("tag"))).when(form == 3, F.concat(lit('"'), F.substring("other", 1, 16), lit('"')))
     revisit = base.select(
         F.concat(lit("v"), p), F.concat(F.regexp_replace("url", "^http:", "https:"), lit("#again")), "again", lit("revisit"), etag,
-        F.when(form == 2, F.col("modified")), lit(None).cast("string"),
-        F.create_map(lit("date"), F.col("again").cast("string"), lit("expires"), (F.col("again") + 60).cast("string"), lit("content-length"), lit("0"), lit("server"), lit("edge")),
+        F.when(form == 2, F.col("modified")), F.when(form == 4, F.md5("tag")),
+        F.create_map(lit("Date"), F.col("again").cast("string"), lit("Expires"), (F.col("again") + 60).cast("string"), lit("content-length"), lit("0"), lit("server"), lit("edge")),
     )
     return response.union(revisit)
 
 
 def op10_not_modified_revisits(spark: SparkSession, sf_dir: str) -> DataFrame:
     got = resolve(capture_records(table(spark, sf_dir, "pages")))
-    header = lambda h: F.element_at("merged_headers", h)
+    merged = lambda name: header(F.col("merged_headers"), name).alias(name.replace("-", "_"))
     return got.select(
         F.substring("record_id", 2, 20).cast("long").alias("page_id"), "canonical_url", F.col("ts").alias("revisit_ts"),
-        F.substring("full_id", 2, 20).cast("long").alias("full_page_id"), "outcome", header("date").alias("date"), header("expires").alias("expires"),
-        header("etag").alias("etag"), header("server").alias("server"), header("content-length").alias("content_length"), header("cache-control").alias("cache_control"),
+        F.substring("full_id", 2, 20).cast("long").alias("full_page_id"), "outcome",
+        *map(merged, ("date", "expires", "etag", "server", "content-length", "cache-control")),
     )
 
 
@@ -129,11 +148,12 @@ WITH p AS (SELECT page_id, url, page_id * 10 AS t, '"' || substr(md5(coalesce(ht
     page_id * 10 + 5 + 10 * ((page_id * 48271) % 50021) AS again FROM pages),
 f AS (SELECT page_id, {_canonical_sql("url")} AS cu, t, tag, modified, size FROM p),
 v AS (SELECT page_id, {_canonical_sql("regexp_replace(url, '^http:', 'https:') || '#again'")} AS cu, again,
-    CASE page_id % 4 WHEN 0 THEN tag WHEN 1 THEN tag WHEN 3 THEN '"' || substr(other, 1, 16) || '"' END AS tag,
-    CASE WHEN page_id % 4 = 2 THEN modified END AS modified FROM p),
+    CASE page_id % 5 WHEN 0 THEN tag WHEN 1 THEN tag WHEN 3 THEN '"' || substr(other, 1, 16) || '"' END AS tag,
+    CASE WHEN page_id % 5 = 2 THEN modified END AS modified, CASE WHEN page_id % 5 = 4 THEN md5(tag) END AS digest FROM p),
 m AS (SELECT v.page_id, v.cu, v.again, f.page_id AS fid, f.t, f.tag AS ftag, f.size, f.page_id % 5 * 60 AS age,
     CASE WHEN f.page_id IS NULL THEN 'missing'
       WHEN v.tag IS NOT NULL THEN CASE WHEN v.tag = f.tag THEN 'resolved' ELSE 'changed' END
+      WHEN v.digest IS NOT NULL THEN CASE WHEN v.digest = md5(f.tag) THEN 'resolved' ELSE 'changed' END
       WHEN v.modified >= f.modified THEN 'resolved' ELSE 'changed' END AS outcome
   FROM v ASOF LEFT JOIN f ON v.cu = f.cu AND v.again > f.t)
 SELECT page_id, cu AS canonical_url, again AS revisit_ts, fid AS full_page_id, outcome,

@@ -400,6 +400,22 @@ def test_revisits_outcomes_and_headers(spark):
     assert got["v1"]["merged_headers"] == {"etag": '"e1"', "server": "s", "date": "15"} and got["v2"]["full_id"] == "f2" and got["v4"]["full_id"] == "f1"
 
 
+def test_revisits_headers_in_any_case_and_ties(spark):
+    full = {"Date": "1", "ETAG": '"x"', "Content-Length": "9", "Vary": "a"}
+    rows = [("f1", "http://a.org/", 10, "response", '"x"', 5, "d1", full), ("f2", "http://a.org", 10, "response", '"x"', 5, "d2", full | {"server": "s"}),
+            ("v1", "https://www.a.org", 11, "revisit", 'W/"x"', None, None, {"dAtE": "2", "Content-length": "0", "VARY": None}),
+            ("v2", "a.org", 11, "revisit", None, None, "d2", {"date": "3"}), ("v3", "a.org", 11, "revisit", None, None, "d1", {}), ("v2", "a.org", 11, "revisit", None, None, "d2", {"date": "3"}),
+            ("v4", "a.org", None, "revisit", '"x"', None, None, {}), ("v5", "a.org", 12, "revisit", None, 4, "d2", {})]
+    df = spark.createDataFrame(rows, "record_id string, url string, ts long, kind string, etag string, last_modified long, digest string, headers map<string,string>").withColumn("_url", F.lit("x"))
+    for width in (None, 1, 10**9):
+        got = revisits.resolve(df, width).collect()
+        assert len(got) == 6 and {r["full_id"] for r in got if r["record_id"] != "v4"} == {"f2"}  # of one time the larger id
+        by = {r["record_id"]: r for r in got}
+        assert {k: r["outcome"] for k, r in by.items()} == {"v1": "resolved", "v2": "resolved", "v3": "changed", "v4": "missing", "v5": "changed"}
+        assert by["v1"]["merged_headers"] == {"dAtE": "2", "ETAG": '"x"', "Content-Length": "9", "Vary": "a", "server": "s"}
+        assert by["v2"]["merged_headers"] == {"date": "3", "ETAG": '"x"', "Content-Length": "9", "Vary": "a", "server": "s"}
+
+
 def test_empty_tables(spark, empty):
     slim = empty.select("doc_id", "text")
     pages = spark.createDataFrame([], "page_id long, url string, html string")
