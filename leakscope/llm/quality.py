@@ -362,8 +362,13 @@ def judge(
     df = df.select(*[F.col(c).alias(k) for c, k in zip(keep, held, strict=True)], by.alias("_by"), F.xxhash64(by).alias("_seed"), F.col(text).alias("_body"))
     slim = df.select("_by", "_seed", "_body", F.octet_length("_body").alias("_bytes"))
     model = fit(stash(count_codes(slim, "_seed", "_body"), "grams"), bits)
-    limits = stash(quartiles(measure(slim, model, "_seed", "_body", rules=False, keep=["_by", "_bytes"]), "_by"), "limits")
-    scored = with_limits(measure(df, model, "_seed", "_body", keep=[*held, "_by"]), "_by", limits)
+    if text in keep:  # measured twice rather than written with its text
+        of_all = measure(slim, model, "_seed", "_body", rules=False, keep=["_by", "_bytes"])
+        scored = measure(df, model, "_seed", "_body", keep=[*held, "_by"])
+    else:
+        df = df.withColumn("_bytes", F.octet_length("_body"))
+        of_all = scored = stash(measure(df, model, "_seed", "_body", keep=[*held, "_by", "_bytes"]), "measured")
+    scored = with_limits(scored, "_by", stash(quartiles(of_all, "_by"), "limits"))
     failed = (F.col("n_words") < 20) | (100 * F.col("n_repeat_words") > 30 * F.col("n_words"))
     inside = F.col("log10_ppl").between(
         F.col("q2") - F.greatest(F.lit(least), times * (F.col("q2") - F.col("q1"))),
