@@ -8,14 +8,16 @@ from __future__ import annotations
 
 import atexit
 import gc
+import math
 import tempfile
 import uuid
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 from typing import NamedTuple
 
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
+import zstandard
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -78,8 +80,10 @@ atexit.register(drop_stashes)
 
 
 def input_bytes(df: DataFrame) -> int:
-    """Size of the scanned input as the optimiser knows it, to derive how many buckets are needed."""
-    return int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
+    """Size of the scanned input as the optimiser knows it, to derive how many buckets are needed; 0 where
+    it knows none (rows that came from the driver)."""
+    known = int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
+    return known if known < 1 << 60 else 0
 
 
 def buckets_for(df: DataFrame, bytes_each: int = 4 << 20, least: int = 16) -> int:
@@ -246,6 +250,35 @@ def windows(w: Words, size: int) -> tuple[np.ndarray, np.ndarray]:
     return mix(total[at]), at
 
 
-def with_columns(batch: pa.RecordBatch, extra: dict[str, pa.Array]) -> pa.RecordBatch:
-    """A batch with columns added at its end."""
-    return pa.RecordBatch.from_arrays([*batch.columns, *extra.values()], names=[*batch.schema.names, *extra])
+def tree_width(df: DataFrame, bytes_each: int = 64 << 20) -> int:
+    """Groups of tasks whose tables meet before they all do: the root of the number of tasks."""
+    return max(1, math.isqrt(max(0, input_bytes(df)) // bytes_each))
+
+
+def merged_by_tree(df: DataFrame, by: str, parts: int, merge: Callable, schema: str) -> DataFrame:
+    """Rows of `df` combined by `merge` (an Arrow iterator that returns its own kind of rows): first among
+    groups of tasks, then over all, so that no task gets something from every task."""
+    width = tree_width(df)
+    if width > 1:
+        via = F.pmod(F.spark_partition_id(), F.lit(width)).alias("_via")
+        df = df.select("*", via).repartition(parts * width, by, "_via").drop("_via").mapInArrow(merge, schema)
+    return df.repartition(parts, by).mapInArrow(merge, schema)
+
+
+def gather_cells(df: DataFrame, slices: int, dtype: type, combine: Callable) -> list[tuple[int, np.ndarray]]:
+    """Combine compressed slices (slice, cells) of a table of fixed size by streaming, and fetch the table."""
+
+    def merge(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: dict[int, np.ndarray] = {}
+        unpack = zstandard.ZstdDecompressor()
+        for batch in batches:
+            for at, raw in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
+                cells = np.frombuffer(unpack.decompress(raw.as_py()), dtype)
+                held[at] = combine(held[at], cells) if at in held else cells
+        pack = zstandard.ZstdCompressor(level=1)
+        for at, x in held.items():
+            yield pa.RecordBatch.from_arrays([pa.array([at], pa.int32()), pa.array([pack.compress(x.tobytes())], pa.binary())], names=["slice", "cells"])
+
+    rows = merged_by_tree(df.select("slice", "cells"), "slice", slices, merge, "slice int, cells binary").collect()
+    unpack = zstandard.ZstdDecompressor()
+    return [(r["slice"], np.frombuffer(unpack.decompress(bytes(r["cells"])), dtype)) for r in rows]

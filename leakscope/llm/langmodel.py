@@ -24,7 +24,6 @@ every token is unseen.  Other columns do not matter.
 
 from __future__ import annotations
 
-import zlib
 from collections.abc import Iterator
 from typing import NamedTuple
 
@@ -34,7 +33,7 @@ import zstandard
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from leakscope.llm.base import U64, Part, bounded_batches, find_words, mix, release, stash, table, text_parts
+from leakscope.llm.base import U64, Part, bounded_batches, find_words, merged_by_tree, mix, release, stash, table, text_parts
 
 CLASSES, MEMBERS = 32, 64  # of which one class is open
 VOCAB = (CLASSES - 1) * MEMBERS
@@ -196,6 +195,19 @@ BLOCK = 512  # rows of weights that travel together
 BATCH = 8192
 
 
+def packed(block: int, used: np.ndarray, weight: np.ndarray, change: np.ndarray) -> pa.RecordBatch:
+    """The changes of a block's used rows and the positions behind each, as one row."""
+    raw = zstandard.ZstdCompressor(level=1).compress(used.astype(np.uint16).tobytes() + weight.astype(np.int64).tobytes() + change.astype(np.float16).tobytes())
+    return pa.RecordBatch.from_arrays([pa.array([block], pa.int32()), pa.array([len(used)], pa.int32()), pa.array([raw], pa.binary())], names=["block", "n", "change"])
+
+
+def unpacked(block: int, n: int, raw: bytes) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    width = CLASSES if block < 10_000 else MEMBERS
+    raw = zstandard.ZstdDecompressor().decompress(raw)
+    weight = np.frombuffer(raw, np.int64, n, 2 * n).astype(np.float64)
+    return np.frombuffer(raw, np.uint16, n).astype(np.int64), weight, np.frombuffer(raw, np.float16, n * width, 10 * n).reshape(n, width).astype(np.float64)
+
+
 def train(df: DataFrame, text: str, counts: Counts, start: Model, rate: float = RATE) -> Model:
     """One pass of local gradient steps over every row of `df`, averaged."""
     spark = df.sparkSession
@@ -217,41 +229,33 @@ def train(df: DataFrame, text: str, counts: Counts, start: Model, rate: float =
                     _step(model.by_word, squares[1], seen[1], p.word_rows[i : i + BATCH], p.member[i : i + BATCH], rate)
         if not any_:
             return
-        pack = zstandard.ZstdCompressor(level=1)
         for which in (0, 1):
             for b in range(0, len(model[which]), BLOCK):
                 n = seen[which][b : b + BLOCK]
                 used = np.flatnonzero(n)
                 if len(used):
-                    change = (model[which][b + used] - begin[which][b + used]).astype(np.float16)
-                    raw = pack.compress(used.astype(np.uint16).tobytes() + n[used].tobytes() + change.tobytes())
-                    yield pa.RecordBatch.from_arrays([pa.array([which * 10_000 + b // BLOCK], pa.int32()), pa.array([len(used)], pa.int32()), pa.array([raw], pa.binary())], names=["block", "n", "change"])
+                    yield packed(which * 10_000 + b // BLOCK, used, n[used], model[which][b + used] - begin[which][b + used])
 
     def merge(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         total: dict[int, tuple[np.ndarray, np.ndarray]] = {}
-        unpack = zstandard.ZstdDecompressor()
         for batch in batches:
             for block, n, raw in zip(*(batch.column(i).to_pylist() for i in range(3)), strict=True):
-                width = CLASSES if block < 10_000 else MEMBERS
-                raw = unpack.decompress(raw)
-                used = np.frombuffer(raw, np.uint16, n)
-                weight = np.frombuffer(raw, np.int64, n, 2 * n).astype(np.float64)
-                change = np.frombuffer(raw, np.float16, n * width, 10 * n).reshape(n, width).astype(np.float64)
+                used, weight, change = unpacked(block, n, raw)
                 if block not in total:
-                    total[block] = np.zeros((BLOCK, width)), np.zeros(BLOCK)
+                    total[block] = np.zeros((BLOCK, change.shape[1])), np.zeros(BLOCK)
                 total[block][0][used] += change * weight[:, None]
                 total[block][1][used] += weight
         for block, (change, weight) in total.items():
-            mean = (change / np.maximum(weight, 1)[:, None]).astype(np.float32)
-            yield pa.RecordBatch.from_arrays([pa.array([block], pa.int32()), pa.array([zlib.compress(mean.tobytes(), 1)], pa.binary())], names=["block", "change"])
+            used = np.flatnonzero(weight)
+            yield packed(block, used, weight[used].astype(np.int64), change[used] / weight[used, None])
 
-    changes = df.select(text).mapInArrow(run, "block int, n int, change binary")
-    got = changes.repartition(32, "block").mapInArrow(merge, "block int, change binary").collect()
+    kind = "block int, n int, change binary"
+    changes = df.select(text).mapInArrow(run, kind)
     out = Model(start.by_class.copy(), start.by_word.copy())
-    for r in got:
+    for r in merged_by_tree(changes, "block", 32, merge, kind).collect():
         which, b = divmod(r["block"], 10_000)
-        mean = np.frombuffer(zlib.decompress(bytes(r["change"])), np.float32)
-        out[which][b * BLOCK : (b + 1) * BLOCK] += mean.reshape(BLOCK, -1)
+        used, _, mean = unpacked(r["block"], r["n"], bytes(r["change"]))
+        out[which][b * BLOCK + used] += mean.astype(np.float32)
     return out
 
 

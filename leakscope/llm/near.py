@@ -38,7 +38,7 @@ row; other columns do not matter.
 from __future__ import annotations
 
 import functools
-from collections.abc import Callable, Iterator
+from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -46,7 +46,7 @@ import zstandard
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from leakscope.llm.base import _STEP, U64, Part, bounded_batches, buckets_for, find_words, mix, release, stash, table, text_parts, windows
+from leakscope.llm.base import _STEP, U64, Part, bounded_batches, buckets_for, find_words, free, gather_cells, mix, release, stash, table, text_parts, windows
 
 SHINGLE = 5
 ABOVE, OF = 75, 100
@@ -98,25 +98,6 @@ def fold(bits: np.ndarray, size: int) -> np.ndarray:
 # --- bounded tables gathered from all tasks -----------------------------------------------------
 
 
-def gather_cells(df: DataFrame, slices: int, dtype: type, combine: Callable) -> list[tuple[int, np.ndarray]]:
-    """Combine compressed slices of a table of fixed size, each slice by streaming, and fetch the table."""
-
-    def merge(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held: dict[int, np.ndarray] = {}
-        unpack = zstandard.ZstdDecompressor()
-        for batch in batches:
-            for at, raw in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
-                cells = np.frombuffer(unpack.decompress(raw.as_py()), dtype)
-                held[at] = combine(held[at], cells) if at in held else cells
-        pack = zstandard.ZstdCompressor(level=1)
-        if held:
-            yield pa.RecordBatch.from_arrays([pa.array(list(held), pa.int32()), pa.array([pack.compress(x.tobytes()) for x in held.values()], pa.binary())], names=["slice", "cells"])
-
-    rows = df.select("slice", "cells").repartition(slices, "slice").mapInArrow(merge, "slice int, cells binary").collect()
-    unpack = zstandard.ZstdDecompressor()
-    return [(r["slice"], np.frombuffer(unpack.decompress(bytes(r["cells"])), dtype)) for r in rows]
-
-
 def _sliced(table_: np.ndarray, slices: int) -> list[tuple[int, bytes]]:
     pack = zstandard.ZstdCompressor(level=1)
     return [(i, pack.compress(x.tobytes())) for i, x in enumerate(table_.reshape(slices, -1)) if x.any()]
@@ -579,7 +560,7 @@ def near_duplicates(df: DataFrame, key: str = "doc_id", text: str = "text") -> D
     linked = named.where("n > 0")
     least = linked.groupBy("_class").agg(F.min("_key").alias("component_id"))
     out = linked.join(least, "_class").unionByName(named.where("n = 0").withColumn("component_id", F.col("_key")))
-    return out.select(F.col("_key").alias(key), F.col("n").alias("n_shingles"), "component_id")
+    return out.select(F.col("_key").alias(key), F.col("n").alias(free("n_shingles", [key])), F.col("component_id").alias(free("component_id", [key])))
 
 
 def op3_partition_pigeonhole_join(spark: SparkSession, sf_dir: str) -> DataFrame:

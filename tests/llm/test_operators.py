@@ -265,6 +265,36 @@ def test_decontamination_finds_an_item_in_a_third_of_all_rows(spark, docs):
     assert {(r["doc_id"], r["verdict"]) for r in got} == {(i, "copy") for i in range(0, 60, 3)} and len(got) == 20
 
 
+@pytest.mark.parametrize("n", [1, 3, 8])
+def test_decontamination_on_small_tables(spark, docs, n):
+    texts = [r["text"] for r in docs.where("doc_id < 40").orderBy("doc_id").collect()][:n]
+    item = "alpha beta gamma delta epsilon zeta eta theta iota kappa lambda mu nu xi omicron pi."
+    bench = spark.createDataFrame([(1, item), (2, item), (None, item + " rho")], "item_id long, text string")
+    df = spark.createDataFrame([(i, t + " " + item if i == n - 1 else t) for i, t in enumerate(texts)], "doc_id long, text string")
+    got = decontaminate.matches(df, bench).collect()
+    assert {(r["doc_id"], r["item_id"], r["verdict"]) for r in got} == {(n - 1, i, "copy") for i in (1, 2, None)}
+
+
+def test_decontamination_equals_the_word_check_on_every_pair(spark, docs):
+    r = random.Random(6)
+    texts = {x["doc_id"]: x["text"].split() for x in docs.where("doc_id < 60").collect()}
+    items = {k: texts[k][5:30] for k in range(0, 40, 4)}
+    rows = {k: list(v) for k, v in texts.items()}
+    for j, k in enumerate(items):  # some words changed, from none to all
+        words = [w if r.random() > j / 9 else "new" + str(r.random()) for w in items[k]]
+        rows[100 + k] = texts[k + 1][:20] + words + texts[k + 2][:20]
+    df = spark.createDataFrame([(k, " ".join(v)) for k, v in rows.items()], "item_id long, cosine string")
+    bench = spark.createDataFrame([(k, " ".join(v)) for k, v in items.items()], "item_id long, text string")
+    whole = {k: base.find_words(base.Part(0, np.frombuffer(b := " ".join(v).encode(), np.uint8), np.array([0, len(b)]))).hashes.tolist() for k, v in rows.items()}
+    made = [decontaminate.make_item(k, " ".join(v)) for k, v in items.items()]
+    want = {(k, m.item_id) for k, h in whole.items() for m in made if decontaminate.verdict(*decontaminate.check(m, h))}
+    for block in (500, 3):
+        got = decontaminate.matches(df, bench, key="item_id", text="cosine", block=block)
+        assert got.columns == ["item_id", "_item_id", "cosine", "overlap", "answer", "verdict"]
+        assert {(x["item_id"], x["_item_id"]) for x in got.collect()} == want
+    assert len(want) > 12
+
+
 def test_common_subsequence_equals_table():
     r = np.random.default_rng(5)
     for _ in range(50):
