@@ -23,13 +23,17 @@ segments, which they allow to leave out, would make.
 Candidates.  Index entries are packed into binary blocks by bucket.  Sets that share an entry form a
 run.  Each set has a bitmap: the parity of how many of its shingles fall into each of 4 to 8 times as
 many cells.  Two bitmaps differ in no more cells than the sets in shingles, so the bound H on bitmaps
-rules out pairs without error, and leaves few that are not linked.  Only components are asked for:
-a run proposes a spanning forest of the pairs that the bound allows, so a large group of copies costs
-about as many exact checks as it has members.  Proposals are checked on whole sets: first each set
+rules out pairs without error, and leaves few that are not linked.  Components come first: a run
+proposes a spanning forest of the pairs that the bound allows, so a large group of copies costs about as
+many exact checks as it has members.  Proposals are checked on whole sets: first each set
 with its smallest neighbour, then those proposals whose ends are still apart.  If no proposal of a run
 has its ends apart in the end, the run can hold no further link between components; otherwise it
 proposes all its pairs across components that the bound allows.  No link is lost.
 
+Links.  Linked sets lie in one component.  The sets of a component meet in groups of bounded size, where
+the exact intersections of all pairs are counted by products of incidence matrices: each class gets the
+number of documents it is linked with without a row for any pair; `linked_pairs` returns the pairs.
+
 Defined results: null or wordless texts have the empty set and no link; repeated rows are in one
 class; null ids are allowed (a class without any id has a null component); an empty table gives no
 row; other columns do not matter.
@@ -39,6 +43,7 @@ from __future__ import annotations
 
 import functools
 from collections.abc import Iterator
+from typing import NamedTuple
 
 import numpy as np
 import pyarrow as pa
@@ -331,19 +336,7 @@ def propose(runs: DataFrame, bits: DataFrame, labels: DataFrame | None = None) -
     tree = labels is None
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held: list[pa.RecordBatch] = []
-        for batch in batches:
-            if not batch.num_rows:
-                continue
-            held.append(batch)
-            if held[0].column(0)[0] != batch.column(0)[-1]:
-                whole = pa.Table.from_batches(held).combine_chunks()
-                ids = whole.column("run").to_numpy()
-                tail = int(np.searchsorted(ids, ids[-1]))
-                yield of_runs(whole.slice(0, tail))
-                held = whole.slice(tail).to_batches()
-        if held:
-            yield of_runs(pa.Table.from_batches(held).combine_chunks())
+        yield from map(of_runs, _whole_groups(batches))
 
     def of_runs(t: pa.Table) -> pa.RecordBatch:
         ids, cid, n, label = (t.column(c).to_numpy() for c in ("run", "cid", "n", "label"))
@@ -361,6 +354,23 @@ def propose(runs: DataFrame, bits: DataFrame, labels: DataFrame | None = None) -
     return rows.mapInArrow(run, "run long, a long, b long")
 
 
+def _whole_groups(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.Table]:
+    """Tables of whole groups from batches that are sorted by their first column."""
+    held: list[pa.RecordBatch] = []
+    for batch in batches:
+        if not batch.num_rows:
+            continue
+        held.append(batch)
+        if held[0].column(0)[0] != batch.column(0)[-1]:
+            whole = pa.Table.from_batches(held).combine_chunks()
+            ids = whole.column(0).to_numpy()
+            tail = int(np.searchsorted(ids, ids[-1]))
+            yield whole.slice(0, tail)
+            held = whole.slice(tail).to_batches()
+    if held:
+        yield pa.Table.from_batches(held).combine_chunks()
+
+
 def allowed_pairs(cid: np.ndarray, n: np.ndarray, maps: list[np.ndarray], label: np.ndarray | None) -> tuple[np.ndarray, np.ndarray]:
     """Pairs of a run's members that the bitmaps allow: a spanning forest, or those that join labels."""
     order = np.argsort(cid)
@@ -450,19 +460,20 @@ def sets_of(df: DataFrame, text: str, wanted: np.ndarray) -> DataFrame:
     return df.select(text).mapInArrow(run, "cid long, shingles binary").groupBy("cid").agg(F.first("shingles").alias("shingles"))
 
 
+def _back(x: pa.Scalar) -> np.ndarray:
+    raw = np.zeros((len(x.as_buffer()) // SIG_BYTES, 8), np.uint8)
+    raw[:, 2:] = np.frombuffer(x.as_buffer(), np.uint8).reshape(-1, SIG_BYTES)
+    return raw.view(">u8").ravel().astype(U64)
+
+
 def verify(pairs: DataFrame, sets: DataFrame) -> DataFrame:
     """The linked ones of the pairs (a, b), by whole sets."""
 
-    def back(x: pa.Scalar) -> np.ndarray:
-        raw = np.zeros((len(x.as_buffer()) // SIG_BYTES, 8), np.uint8)
-        raw[:, 2:] = np.frombuffer(x.as_buffer(), np.uint8).reshape(-1, SIG_BYTES)
-        return raw.view(">u8").ravel().astype(U64)
-
     def exact(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             ok = []
             for p, q in zip(batch.column(2), batch.column(3), strict=True):
-                x, y = back(p), back(q)
+                x, y = _back(p), _back(q)
                 both = len(np.intersect1d(x, y, assume_unique=True))
                 ok.append(OF * both >= ABOVE * (len(x) + len(y) - both))
             yield batch.select(["a", "b"]).filter(pa.array(ok, pa.bool_()))
@@ -471,12 +482,12 @@ def verify(pairs: DataFrame, sets: DataFrame) -> DataFrame:
     return pairs.join(side("b"), "b").join(side("a"), "a").select("a", "b", "shingles_a", "shingles_b").mapInArrow(exact, "a long, b long")
 
 
-def links_of(df: DataFrame, text: str, proposals: DataFrame) -> DataFrame:
-    """The linked pairs among the proposals; sets are recomputed for the classes they name."""
+def links_of(df: DataFrame, text: str, proposals: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """The linked pairs among the proposals, and the sets of the classes they name, recomputed."""
     pairs = stash(proposals.select("a", "b").distinct(), "pairs")
     ids = pairs.select(F.explode(F.array("a", "b")).alias("cid")).distinct()
-    sets = sets_of(df, text, wanted_filter(ids)).join(ids, "cid", "left_semi")
-    return stash(verify(pairs, stash(sets, "whole")), "links")
+    sets = stash(sets_of(df, text, wanted_filter(ids)).join(ids, "cid", "left_semi"), "whole")
+    return stash(verify(pairs, sets), "links"), sets
 
 
 def components(links: DataFrame, labels: DataFrame | None = None) -> DataFrame:
@@ -520,11 +531,106 @@ def renamed(links: DataFrame, labels: DataFrame, side: str) -> DataFrame:
     return links.join(names, side, "left").select("*", F.coalesce("_to", side).alias("to"))
 
 
+# --- all links --------------------------------------------------------------------------------
+
+
+GROUP, GROUP_SHINGLES = 256, 1 << 20  # classes and shingles that are compared in memory, about
+
+
+def compared_groups(members: DataFrame, sets: DataFrame) -> DataFrame:
+    """(group, side, cid, n, copies, shingles): every two classes of a component that can be linked meet
+    in exactly one group, on one side (0) or on two (0 and 1).
+
+    A small component is one group.  The classes of a large one are dealt to blocks by band and hash;
+    two blocks of a band, or of a band and the next, are a group, so no group outgrows a task.
+    """
+    band = F.floor(F.log(F.col("n").cast("double")) / F.lit(float(np.log(4 / 3))) + 1e-9).cast("int")
+    rows = members.withColumn("_band", band)
+    cells = rows.groupBy("label", "_band").agg(F.count("*").alias("c"), F.sum("n").alias("s"))
+    blocks = F.ceil(F.greatest(F.col("c") / GROUP, F.col("s") / GROUP_SHINGLES)).cast("int")
+    plan = cells.groupBy("label").agg(
+        F.map_from_entries(F.collect_list(F.struct("_band", blocks))).alias("_blocks"),
+        ((F.sum("c") <= GROUP) & (F.sum("s") <= GROUP_SHINGLES)).alias("_small"),
+    )
+    rows = rows.join(plan, "label")
+    of = lambda b: F.coalesce(F.try_element_at("_blocks", b), F.lit(0))
+    here, up, down = F.col("_band"), F.col("_band") + 1, F.col("_band") - 1
+    own = F.pmod(F.xxhash64("cid", F.lit(5)), F.greatest(of(here), F.lit(1))).cast("int")
+    upto = lambda k: F.when(k > 0, F.sequence(F.lit(0), k - 1)).otherwise(F.array().cast("array<int>"))
+    name = lambda b1, j1, b2, j2: F.xxhash64("label", b1, j1, b2, j2)
+    at = lambda g, side: F.struct(g.alias("group"), side.cast("int").alias("side"))
+    same = F.transform(upto(of(here)), lambda j: at(name(here, F.least(j, own), here, F.greatest(j, own)), (j < own).cast("int")))
+    above = F.transform(upto(of(up)), lambda j: at(name(here, own, up, j), F.lit(0)))
+    below = F.transform(upto(of(down)), lambda j: at(name(down, j, here, own), F.lit(1)))
+    places = F.when(F.col("_small"), F.array(at(F.col("label"), F.lit(0)))).otherwise(F.concat(same, above, below))
+    return rows.select("cid", "n", "copies", F.explode(places).alias("_at")).select("cid", "n", "copies", "_at.*").join(sets, "cid")
+
+
+def compare(groups: DataFrame, pairs: bool) -> DataFrame:
+    """All links of the groups, by whole sets: (a, b, common) of each, or each class's share (cid, links)
+    of the documents it is linked with, without a row for any pair."""
+
+    def both_sizes(sets: list[np.ndarray], wanted: np.ndarray) -> np.ndarray:
+        m = len(sets)
+        out = np.zeros((m, m), np.int64)
+        if m <= 16:
+            for i, j in zip(*np.nonzero(np.triu(wanted | wanted.T, 1)), strict=True):
+                out[i, j] = out[j, i] = len(np.intersect1d(sets[i], sets[j], assume_unique=True))
+            return out
+        every = np.concatenate(sets)
+        owner = np.repeat(np.arange(m), list(map(len, sets)))
+        shingle = np.unique(every, return_inverse=True)[1]
+        order = np.argsort(shingle, kind="stable")
+        shingle, owner = shingle[order], owner[order]
+        width = 4096
+        for first in range(0, int(shingle[-1]) + 1, width):
+            lo, hi = np.searchsorted(shingle, (first, first + width))
+            x = np.zeros((m, width), np.float32)
+            x[owner[lo:hi], shingle[lo:hi] - first] = 1
+            out += (x @ x.T).astype(np.int64)
+        return out
+
+    def of_group(t: pa.Table) -> list[np.ndarray]:
+        side, cid, n, copies = (t.column(c).to_numpy() for c in ("side", "cid", "n", "copies"))
+        sets = [_back(x) for x in t.column("shingles")]
+        two = side.any()
+        wanted = (side[:, None] == 0) & (side[None, :] == 1) if two else np.triu(np.ones((len(n), len(n)), bool), 1)
+        wanted &= OF * np.minimum(n[:, None], n) >= ABOVE * np.maximum(n[:, None], n)
+        common = both_sizes(sets, wanted)
+        linked = wanted & (OF * common >= ABOVE * (n[:, None] + n - common))
+        if pairs:
+            i, j = np.nonzero(linked)
+            return [np.minimum(cid[i], cid[j]), np.maximum(cid[i], cid[j]), common[i, j]]
+        linked |= linked.T
+        return [cid, linked @ copies]
+
+    names = ["a", "b", "common"] if pairs else ["cid", "links"]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for t in _whole_groups(batches):
+            ids = t.column("group").to_numpy()
+            cuts = np.flatnonzero(np.concatenate([[True], ids[1:] != ids[:-1], [True]]))
+            got = [of_group(t.slice(lo, hi - lo)) for lo, hi in zip(cuts[:-1], cuts[1:], strict=True)]
+            yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(x).astype(np.int64)) for x in zip(*got, strict=True)], names=names)
+
+    rows = groups.select("group", "side", "cid", "n", "copies", "shingles").repartition("group").sortWithinPartitions("group")
+    return rows.mapInArrow(run, ", ".join(f"{c} long" for c in names))
+
+
 # --- the operator -------------------------------------------------------------------------------
 
 
-def near_duplicates(df: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
-    """(key, n_shingles, component_id) of every row."""
+class Classes(NamedTuple):
+    """What the join finds: documents (_key, n, cid); classes (cid, class_id, copies, n); the component
+    of each linked class (cid, label); the sets of linked classes (cid, shingles)."""
+
+    docs: DataFrame
+    classes: DataFrame
+    labels: DataFrame
+    sets: DataFrame
+
+
+def classes_of(df: DataFrame, key: str = "doc_id", text: str = "text") -> Classes:
     spark = df.sparkSession
     df = df.select(F.col(key).alias("_id"), F.col(text).alias("_body"))
     bounded_batches(spark)
@@ -545,22 +651,52 @@ def near_duplicates(df: DataFrame, key: str = "doc_id", text: str = "text") -> D
     first = stash(propose(runs, bits), "proposals")
     release(spark)
     pairs = stash(first.select("a", "b").distinct(), "pairs")
-    labels = components(links_of(df, "_body", pairs.groupBy("b").agg(F.min("a").alias("a"))))
+    links, sets = links_of(df, "_body", pairs.groupBy("b").agg(F.min("a").alias("a")))
+    labels = components(links)
     release(spark)
     rest = stash(apart(pairs, labels), "rest")  # proposals that the first checks left open
     if not rest.isEmpty():
-        labels = components(links_of(df, "_body", rest), labels)
+        links, more_sets = links_of(df, "_body", rest)
+        labels, sets = components(links, labels), sets.unionByName(more_sets)
         release(spark)
     open_ = apart(first, labels).select("run").distinct()
     more = stash(propose(runs.join(open_, "run", "left_semi"), bits, labels).join(pairs, ["a", "b"], "left_anti").select("run", "a", "b"), "proposals")
     if not more.isEmpty():
-        labels = components(links_of(df, "_body", more), labels)
+        links, more_sets = links_of(df, "_body", more)
+        labels, sets = components(links, labels), sets.unionByName(more_sets)
     release(spark)
-    named = docs.join(labels, "cid", "left").select("_key", "n", F.coalesce("label", "cid").alias("_class"))
-    linked = named.where("n > 0")
-    least = linked.groupBy("_class").agg(F.min("_key").alias("component_id"))
-    out = linked.join(least, "_class").unionByName(named.where("n = 0").withColumn("component_id", F.col("_key")))
-    return out.select(F.col("_key").alias(key), F.col("n").alias(free("n_shingles", [key])), F.col("component_id").alias(free("component_id", [key])))
+    classes = docs.where("n > 0").groupBy("cid").agg(F.min("_key").alias("class_id"), F.count("*").alias("copies"), F.first("n").alias("n"))
+    sets = sets.join(labels.select("cid"), "cid", "left_semi").groupBy("cid").agg(F.first("shingles").alias("shingles"))
+    return Classes(docs.select("_key", "n", "cid"), stash(classes, "classes"), labels, sets)
+
+
+def near_duplicates(df: DataFrame, key: str = "doc_id", text: str = "text", count_links: bool = True) -> DataFrame:
+    """(key, n_shingles, component_id, class_id, n_links) of every row: `class_id` is the smallest key
+    with the same set, `n_links` the number of other rows that the row is linked with."""
+    found = classes_of(df, key, text)
+    named = found.classes.join(found.labels, "cid", "left").withColumn("_class", F.coalesce("label", "cid"))
+    least = named.groupBy("_class").agg(F.min("class_id").alias("component_id"))
+    table_ = named.join(least, "_class").select("cid", "class_id", "component_id", "copies")
+    if count_links:
+        members = found.classes.join(found.labels, "cid")
+        links = compare(compared_groups(members, found.sets), pairs=False).groupBy("cid").agg(F.sum("links").alias("links"))
+        table_ = table_.join(stash(links, "counts"), "cid", "left").withColumn("copies", F.col("copies") + F.coalesce("links", F.lit(0)))
+    linked = found.docs.where("n > 0").join(stash(table_.withColumn("n_links", F.col("copies") - 1).select("cid", "class_id", "component_id", "n_links"), "named"), "cid")
+    alone = found.docs.where("n = 0").select("*", F.col("_key").alias("class_id"), F.col("_key").alias("component_id"), F.lit(0).cast("long").alias("n_links"))
+    out = linked.unionByName(alone)
+    added = ("n_shingles", "component_id", "class_id") + ("n_links",) * count_links
+    return out.withColumn("n_shingles", F.col("n")).select(F.col("_key").alias(key), *[F.col(c).alias(free(c, [key])) for c in added])
+
+
+def linked_pairs(df: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
+    """(class_a, class_b, similarity): every link between different sets, each set named by the smallest
+    key that has it; near_duplicates() has the membership."""
+    found = classes_of(df, key, text)
+    members = found.classes.join(found.labels, "cid")
+    pairs = compare(compared_groups(members, found.sets), pairs=True)
+    side = lambda x: found.classes.select(F.col("cid").alias(x), F.col("class_id").alias(f"_{x}"), F.col("n").alias(f"n_{x}"))
+    met = pairs.join(side("a"), "a").join(side("b"), "b")
+    return met.select(F.least("_a", "_b").alias("class_a"), F.greatest("_a", "_b").alias("class_b"), (F.col("common") / (F.col("n_a") + F.col("n_b") - F.col("common"))).alias("similarity"))
 
 
 def op3_partition_pigeonhole_join(spark: SparkSession, sf_dir: str) -> DataFrame:

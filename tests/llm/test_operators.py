@@ -79,6 +79,28 @@ def test_shingle_join_equals_brute_force(docs):
                 up[y] = x
     assert {(r["doc_id"], r["n_shingles"], r["component_id"]) for r in got} == {(i, len(sets[i]), root(i)) for i in ids}
     assert len(got) == docs.where("doc_id is not null").count()
+    every = [i for i, _, _ in rows_of(docs) if i is not None]  # repeated rows count
+    linked = lambda a, b: bool(sets[a]) and 100 * len(sets[a] & sets[b]) >= 75 * len(sets[a] | sets[b])
+    assert {(r["doc_id"], r["n_links"]) for r in got} == {(i, max(0, sum(linked(i, j) for j in every) - 1)) for i in ids}
+    name = {frozenset(sets[i]): i for i in sorted(ids, reverse=True)}
+    pairs = near.linked_pairs(docs.select("doc_id", "text").where("doc_id is not null")).collect()
+    assert {(r["class_a"], r["class_b"]) for r in pairs} == {(a, b) for a in name.values() for b in name.values() if a < b and linked(a, b)} and len(pairs) == len({(r["class_a"], r["class_b"]) for r in pairs})
+
+
+def test_links_in_large_components(spark, monkeypatch):
+    r = random.Random(3)
+    base_words = [f"w{i}" for i in range(90)]
+    rows = []
+    for i in range(70):
+        w = list(base_words)
+        for _ in range(r.randint(0, 3)):
+            w[r.randrange(len(w))] = f"x{r.randrange(5)}"
+        rows.append((i, " ".join(w[: r.randint(70, 90)])))
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    monkeypatch.setattr(near, "GROUP", 6)  # blocks of few classes
+    sets = {i: {tuple(t.split()[k : k + 5]) for k in range(len(t.split()) - 4)} for i, t in rows}
+    want = {i: sum(100 * len(sets[i] & sets[j]) >= 75 * len(sets[i] | sets[j]) for j in sets) - 1 for i in sets}
+    assert {r["doc_id"]: r["n_links"] for r in near.near_duplicates(df).collect()} == want and max(want.values()) > 20
 
 
 @pytest.mark.parametrize("size", [1, 3, 7, 40, 300, 2000])
