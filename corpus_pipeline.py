@@ -31,7 +31,7 @@ def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One document of each group of near duplicates: the one with the smallest id."""
     named, key = _named(docs)
-    found = near.near_duplicates(named.select(F.col(key).alias("id"), "text"), key="id")
+    found = near.near_duplicates(named.select(F.col(key).alias("id"), "text"), key="id", count_links=False)
     first = found.where(F.col("id") == F.col("component_id")).select(F.col("id").alias(key)).distinct()
     body = base.free("_body", named.columns)
     kept = named.join(first, key, "left_semi").withColumn(body, F.xxhash64("text"))
