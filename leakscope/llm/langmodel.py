@@ -11,8 +11,9 @@ over all tokens and one unseen.
 Counts come from Spark: hashes and counts of tokens, summed over the training texts.  Training goes
 once through every training text: each task starts from the same weights, takes AdaGrad steps on
 mini-batches, and returns its weight changes with the number of positions behind each row; Spark
-streams them together by block of rows and averages them by these numbers.  The first pass over a
-small share of rows of each task warms up the common start.  Model size is fixed by parameters.
+streams them together by block of rows and averages them by these numbers, rows with few positions
+drawn towards no change.  The model starts at the smoothed shares of classes and tokens; a first pass
+over a small share of the texts warms up the common start.  Model size is fixed by parameters.
 
 Scoring works in numpy batches on whole texts.  Counts of frequent tokens travel with the model
 (`HOT` tokens); all rarer tokens meet their counts in a join by token hash, where no key is hot.
@@ -41,7 +42,9 @@ HOT = 1 << 16
 CLASS_ROWS, WORD_ROWS = 1 << 14, 1 << 15
 CLASS_FEATURES, WORD_FEATURES = 5, 3
 END = U64(0x5BD1E995A5A5A5A5)
-RATE = 0.35
+RATE = 0.25
+FIRST = 1.0  # what the sums of squares start from: the first steps of a row stay small
+PRIOR = 2.0  # positions without change that stand beside those behind a row
 
 
 class Counts(NamedTuple):
@@ -123,8 +126,16 @@ class Model(NamedTuple):
     by_word: np.ndarray  # WORD_ROWS x MEMBERS
 
 
-def fresh() -> Model:
-    return Model(np.zeros((CLASS_ROWS, CLASSES), np.float32), np.zeros((WORD_ROWS, MEMBERS), np.float32))
+def fresh(counts: Counts) -> Model:
+    """The model without history: biases are the logarithms of smoothed shares, all other rows are 0."""
+    out = Model(np.zeros((CLASS_ROWS, CLASSES), np.float32), np.zeros((WORD_ROWS, MEMBERS), np.float32))
+    word = np.full((CLASSES - 1, MEMBERS), 0.5)
+    inside = counts.ranks < VOCAB
+    word[np.divmod(counts.ranks[inside], MEMBERS)] += counts.counts[inside]
+    by_class = np.append(word.sum(axis=1), counts.open_tokens + 0.5)
+    out.by_class[0] = np.log(by_class / by_class.sum())
+    out.by_word[: CLASSES - 1] = np.log(word / word.sum(axis=1, keepdims=True))
+    return out
 
 
 class Positions(NamedTuple):
@@ -188,7 +199,7 @@ def _step(table_: np.ndarray, squares: np.ndarray, seen: np.ndarray, rows: np.nd
         n = np.diff(np.append(first, len(r)))
         seen[at] += n
         squares[at] += np.einsum("ij,ij->i", total, total) / total.shape[1]
-        table_[at] -= total * (rate / np.sqrt(squares[at] + 1e-3))[:, None]
+        table_[at] -= total * (rate / np.sqrt(squares[at] + FIRST))[:, None]
 
 
 BLOCK = 512  # rows of weights that travel together
@@ -254,8 +265,9 @@ def train(df: DataFrame, text: str, counts: Counts, start: Model, rate: float =
     out = Model(start.by_class.copy(), start.by_word.copy())
     for r in merged_by_tree(changes, "block", 32, merge, kind).collect():
         which, b = divmod(r["block"], 10_000)
-        used, _, mean = unpacked(r["block"], r["n"], bytes(r["change"]))
-        out[which][b * BLOCK + used] += mean.astype(np.float32)
+        used, weight, mean = unpacked(r["block"], r["n"], bytes(r["change"]))
+        shrunk = mean * (weight / (weight + PRIOR))[:, None]
+        out[which][b * BLOCK + used] += shrunk.astype(np.float32)
     return out
 
 
@@ -343,7 +355,7 @@ def language_model(df: DataFrame, key: str = "doc_id", text: str = "text") -> Da
     release(spark)
     top = frequent(counts)
     warm = learn.where(F.pmod(F.xxhash64(F.coalesce(F.col(key).cast("string"), F.lit(""))), F.lit(int(1 / WARM))) == 0)
-    model = train(warm, "_body", top, fresh())
+    model = train(warm, "_body", top, fresh(top))
     model = train(learn, "_body", top, model)
     out = score(slim, key, "_body", counts, top, model)
     return out.select(key, held_out(F.col(key)).alias("held_out"), "n_tokens", "n_known", F.lit(top.tokens).cast("long").alias("train_tokens"), "base_score", "score")
