@@ -231,6 +231,37 @@ def test_language_model_counts_and_base(docs):
         assert math.isclose(r["base_score"], want[r["doc_id"]][2], rel_tol=1e-9) and r["score"] < 0
 
 
+def test_language_model_is_a_distribution_and_scores_by_it(spark):
+    r = random.Random(9)
+    words = [f"w{i}" for i in range(4000)]
+    texts = [" ".join(words[min(3999, int(r.expovariate(1 / 700)))] for _ in range(60)) for _ in range(200)] + [" ".join(words)]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    learn = df.where("doc_id < 150 or doc_id = 200")
+    counts = langmodel.count_tokens(learn.select("text"), "text")
+    top = langmodel.frequent(counts)
+    model = langmodel.train(learn, "text", top, langmodel.fresh(top))
+    n = {x["h"]: x["n"] for x in counts.collect()}
+    assert top.open_types > 1000 and top.tokens == sum(n.values())
+
+    def log(h, first):
+        p = langmodel.positions(h, first, top)
+        c = np.array([n.get(x, 0) for x in h.view(np.int64).tolist()])
+        rest = np.log10((c + 0.5) / (top.open_tokens + 0.5 * (top.open_types + 1)))
+        return langmodel.model_logs(p, model) + np.where(p.cls == langmodel.CLASSES - 1, rest, 0.0)
+
+    every = np.append(np.array(list(n), np.int64).view(np.uint64), np.uint64(12345))  # and one unseen
+    for history in (["w1", "w2"], ["w3999", "new"]):
+        known = [base.hash_word(x) for x in history]
+        h = np.array([[*known, x] for x in every.tolist()], np.uint64).ravel()
+        logs = log(h, np.arange(0, len(h) + 1, 3))[2::3]
+        assert math.isclose((10**logs).sum(), 1, rel_tol=1e-3)
+    got = {x["doc_id"]: x["score"] for x in langmodel.score(df, "doc_id", "text", counts, top, model).collect()}
+    for part in base.text_parts(pa.array(texts)):
+        h, first = langmodel.tokens_of(part)
+        logs = log(h, first)
+        assert all(math.isclose(got[i], logs[a:b].sum(), rel_tol=1e-4) for i, (a, b) in enumerate(itertools.pairwise(first)))
+
+
 PAGE = """<html><head><title>t</title><script>var a="<p>x</p>"</script></head><body><header><h1>Site</h1></header><nav><a href=1>Home</a></nav>
 <div class="cookie-notice">We use cookies</div><main><article><h2>Head &amp; more</h2><p>First   line<br>goes on</p><div class="ad">Buy</div><p>Short.</p></article></main>
 <aside>Side</aside><section id="comments"><article class="comment"><p>me too</p></article></section><footer>&copy; end</footer></body></html>"""
