@@ -185,18 +185,30 @@ def _softmax(table_: np.ndarray, rows: np.ndarray) -> np.ndarray:
     return z
 
 
+def _row_sums(column: np.ndarray, g: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(rows, how often each, sums of g for each); most rows of a batch come once and need no sum."""
+    order = np.argsort(column, kind="stable")  # by radix
+    r = column[order]
+    first = np.flatnonzero(np.concatenate([[True], r[1:] != r[:-1]]))
+    n = np.diff(np.append(first, len(r)))
+    if len(first) == 1:
+        return r[first], n, g.sum(axis=0, keepdims=True)
+    total = g.take(order[first], axis=0)
+    many = np.flatnonzero(n > 1)
+    if len(many):
+        size = n[many] - 1
+        ends = np.cumsum(size)
+        rest = order[np.repeat(first[many] + 1 - (ends - size), size) + np.arange(ends[-1])]
+        total[many] += np.add.reduceat(g.take(rest, axis=0), ends - size, axis=0)
+    return r[first], n, total
+
+
 def _step(table_: np.ndarray, squares: np.ndarray, seen: np.ndarray, rows: np.ndarray, answer: np.ndarray, rate: float) -> None:
     """One AdaGrad step (one squared-gradient sum a row) on a mini-batch."""
     g = _softmax(table_, rows)
     g[np.arange(len(answer)), answer] -= 1
     for j in range(rows.shape[1]):
-        column = rows[:, j].astype(np.uint16)  # sorted by radix
-        order = np.argsort(column, kind="stable")
-        r = column[order]
-        first = np.flatnonzero(np.concatenate([[True], r[1:] != r[:-1]]))
-        total = np.add.reduceat(g[order], first, axis=0) if len(first) > 1 else g.sum(axis=0, keepdims=True)
-        at = r[first]
-        n = np.diff(np.append(first, len(r)))
+        at, n, total = _row_sums(rows[:, j].astype(np.uint16), g)
         seen[at] += n
         squares[at] += np.einsum("ij,ij->i", total, total) / total.shape[1]
         table_[at] -= total * (rate / np.sqrt(squares[at] + FIRST))[:, None]
