@@ -2,11 +2,11 @@
 
 A text is a sequence of words and one end token.  The `VOCAB` most frequent tokens of the training
 texts are dealt, in order of frequency, to classes of equal numbers; one class more stands for all
-other tokens.  P(token | history) = P(class | history) * P(token | class, history), both factors a
-softmax over sums of weight rows; the rows are found by hashing the features of the history: none
-(bias), the last word, the last two, and skips over one and over two words.  Tokens of the open
-class share its probability in proportion to their smoothed counts, so the whole is a distribution
-over all tokens and one unseen.
+other tokens, which are dealt to as many leaves by their hash.  P(token | history) = P(class | history)
+* P(token or leaf | class, history), both factors a softmax over sums of weight rows; the rows are found
+by hashing the features of the history: none (bias), the last word, the last two, and skips over one and
+over two words.  Tokens of a leaf share its probability in proportion to their smoothed counts, so the
+whole is a distribution over all tokens and one unseen in each leaf.
 
 Counts come from Spark: hashes and counts of tokens, summed over the training texts.  Training goes
 once through every training text: each task starts from the same weights, takes AdaGrad steps on
@@ -36,7 +36,8 @@ from pyspark.sql import functions as F
 
 from leakscope.llm.base import U64, Part, bounded_batches, find_words, merged_by_tree, mix, release, stash, table, text_parts
 
-CLASSES, MEMBERS = 32, 64  # of which one class is open
+CLASSES, LEAF_BITS = 32, 6  # of which one class is open
+MEMBERS = 1 << LEAF_BITS
 VOCAB = (CLASSES - 1) * MEMBERS
 HOT = 1 << 16
 CLASS_ROWS, WORD_ROWS = 1 << 14, 1 << 15
@@ -44,7 +45,7 @@ CLASS_FEATURES, WORD_FEATURES = 5, 3
 END = U64(0x5BD1E995A5A5A5A5)
 RATE = 0.25
 FIRST = 1.0  # what the sums of squares start from: the first steps of a row stay small
-PRIOR = 2.0  # positions without change that stand beside those behind a row
+PRIOR = 5.0  # positions without change that stand beside those behind a row
 
 
 class Counts(NamedTuple):
@@ -55,6 +56,8 @@ class Counts(NamedTuple):
     ranks: np.ndarray
     tokens: int
     types: int
+    leaf_tokens: np.ndarray  # of all training tokens, by leaf
+    leaf_types: np.ndarray
 
     def find(self, h: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """(whether it is among these, its place)."""
@@ -63,13 +66,16 @@ class Counts(NamedTuple):
         at = np.minimum(np.searchsorted(self.hashes, h), len(self.hashes) - 1)
         return self.hashes[at] == h, at
 
-    @property
-    def open_tokens(self) -> int:
-        return self.tokens - int(self.counts[self.ranks < VOCAB].sum())
+    def open_leaves(self) -> tuple[np.ndarray, np.ndarray]:
+        """(tokens, types) of the open class by leaf."""
+        inside = self.ranks < VOCAB
+        leaf = leaf_of(self.hashes[inside])
+        return self.leaf_tokens - np.bincount(leaf, self.counts[inside], MEMBERS), self.leaf_types - np.bincount(leaf, minlength=MEMBERS)
 
-    @property
-    def open_types(self) -> int:
-        return self.types - int((self.ranks < VOCAB).sum())
+
+def leaf_of(h: np.ndarray) -> np.ndarray:
+    """The leaf of the open class that a token belongs to: the first bits of its hash."""
+    return (h >> U64(64 - LEAF_BITS)).astype(np.int64)
 
 
 def held_out(key: Column) -> Column:
@@ -112,13 +118,15 @@ def count_tokens(df: DataFrame, text: str) -> DataFrame:
 
 def frequent(counts: DataFrame, most: int = HOT) -> Counts:
     """At most `most` rows come to the driver."""
-    all_ = counts.agg(F.sum("n").alias("n"), F.count("*").alias("v")).first()
+    tokens, types = np.zeros(MEMBERS, np.int64), np.zeros(MEMBERS, np.int64)
+    for r in counts.groupBy(F.shiftrightunsigned("h", 64 - LEAF_BITS).alias("leaf")).agg(F.sum("n").alias("n"), F.count("*").alias("v")).collect():
+        tokens[r["leaf"]], types[r["leaf"]] = r["n"], r["v"]
     top = counts.orderBy(F.desc("n"), "h").limit(most).toArrow()
     h = top.column("h").to_numpy().view(U64)
     n = top.column("n").to_numpy()
     rank = np.lexsort((h, -n)).argsort()
     order = np.argsort(h)
-    return Counts(h[order], n[order], rank[order].astype(np.int64), int(all_["n"] or 0), int(all_["v"]))
+    return Counts(h[order], n[order], rank[order].astype(np.int64), int(tokens.sum()), int(types.sum()), tokens, types)
 
 
 class Model(NamedTuple):
@@ -129,12 +137,13 @@ class Model(NamedTuple):
 def fresh(counts: Counts) -> Model:
     """The model without history: biases are the logarithms of smoothed shares, all other rows are 0."""
     out = Model(np.zeros((CLASS_ROWS, CLASSES), np.float32), np.zeros((WORD_ROWS, MEMBERS), np.float32))
-    word = np.full((CLASSES - 1, MEMBERS), 0.5)
+    word = np.full((CLASSES, MEMBERS), 0.5)
     inside = counts.ranks < VOCAB
     word[np.divmod(counts.ranks[inside], MEMBERS)] += counts.counts[inside]
-    by_class = np.append(word.sum(axis=1), counts.open_tokens + 0.5)
+    word[-1] += counts.open_leaves()[0]
+    by_class = word.sum(axis=1)
     out.by_class[0] = np.log(by_class / by_class.sum())
-    out.by_word[: CLASSES - 1] = np.log(word / word.sum(axis=1, keepdims=True))
+    out.by_word[:CLASSES] = np.log(word / by_class[:, None])
     return out
 
 
@@ -142,10 +151,9 @@ class Positions(NamedTuple):
     """What the model needs of each token: rows of its history's features, its class and its place there."""
 
     class_rows: np.ndarray  # n x CLASS_FEATURES
-    word_rows: np.ndarray  # k x WORD_FEATURES, of the tokens that are in the vocabulary
+    word_rows: np.ndarray  # n x WORD_FEATURES
     cls: np.ndarray
-    known: np.ndarray  # their places among all tokens
-    member: np.ndarray
+    member: np.ndarray  # in the open class its leaf
 
 
 def positions(h: np.ndarray, first: np.ndarray, counts: Counts) -> Positions:
@@ -166,13 +174,12 @@ def positions(h: np.ndarray, first: np.ndarray, counts: Counts) -> Positions:
     class_rows[:, 0] = 0
     for j, x in enumerate(names):
         class_rows[:, j + 1] = (mix(x) >> U64(64 - 14)).astype(np.int32)
-    known = np.flatnonzero(rank < VOCAB)
-    salt = (cls[known].astype(U64) + U64(1)) * U64(0x9E3779B97F4A7C15)
-    word_rows = np.empty((len(known), WORD_FEATURES), np.int32)
-    word_rows[:, 0] = cls[known]
+    salt = (cls.astype(U64) + U64(1)) * U64(0x9E3779B97F4A7C15)
+    word_rows = np.empty((n, WORD_FEATURES), np.int32)
+    word_rows[:, 0] = cls
     for j, x in enumerate((names[0], names[2])):
-        word_rows[:, j + 1] = (mix(x[known] ^ salt) >> U64(64 - 15)).astype(np.int32)
-    return Positions(class_rows, word_rows, cls, known, (rank[known] % MEMBERS).astype(np.int64))
+        word_rows[:, j + 1] = (mix(x ^ salt) >> U64(64 - 15)).astype(np.int32)
+    return Positions(class_rows, word_rows, cls, np.where(rank < VOCAB, rank % MEMBERS, leaf_of(h)).astype(np.int64))
 
 
 def _softmax(table_: np.ndarray, rows: np.ndarray) -> np.ndarray:
@@ -248,7 +255,7 @@ def train(df: DataFrame, text: str, counts: Counts, start: Model, rate: float =
                 p = positions(*tokens_of(part), known)
                 for i in range(0, len(p.cls), BATCH):
                     _step(model.by_class, squares[0], seen[0], p.class_rows[i : i + BATCH], p.cls[i : i + BATCH], rate)
-                for i in range(0, len(p.known), BATCH):
+                for i in range(0, len(p.cls), BATCH):
                     _step(model.by_word, squares[1], seen[1], p.word_rows[i : i + BATCH], p.member[i : i + BATCH], rate)
         if not any_:
             return
@@ -284,14 +291,13 @@ def train(df: DataFrame, text: str, counts: Counts, start: Model, rate: float =
 
 
 def model_logs(p: Positions, model: Model) -> np.ndarray:
-    """log10 of class probability, times that of the token in its class where it is in the vocabulary."""
+    """log10 of class probability, times that of the token in its class, in the open class that of its leaf."""
     out = np.empty(len(p.cls))
     for i in range(0, len(p.cls), BATCH):
         z = _softmax(model.by_class, p.class_rows[i : i + BATCH])
         out[i : i + BATCH] = np.log10(np.maximum(z[np.arange(len(z)), p.cls[i : i + BATCH]], 1e-30))
-    for i in range(0, len(p.known), BATCH):
         z = _softmax(model.by_word, p.word_rows[i : i + BATCH])
-        out[p.known[i : i + BATCH]] += np.log10(np.maximum(z[np.arange(len(z)), p.member[i : i + BATCH]], 1e-30))
+        out[i : i + BATCH] += np.log10(np.maximum(z[np.arange(len(z)), p.member[i : i + BATCH]], 1e-30))
     return out
 
 
@@ -301,10 +307,12 @@ def score(df: DataFrame, key: str, text: str, counts: DataFrame, top: Counts, mo
     held = spark.sparkContext.broadcast((top, model))
     kind = df.schema[key].dataType.simpleString()
     names = ["h", "_key", "_row", "k", "own"]
-    own_type = pa.struct([("n", pa.int64()), ("known", pa.int64()), ("base", pa.float64()), ("score", pa.float64()), ("open", pa.int64())])
+    own_type = pa.struct([("n", pa.int64()), ("known", pa.int64()), ("base", pa.float64()), ("score", pa.float64())])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         known, weights = held.value
+        open_tokens, open_types = known.open_leaves()
+        open_base = np.log10(open_tokens + 0.5 * (open_types + 1))
         for batch in batches:
             keys, rows = batch.column(0), batch.column(1).to_numpy()
             for part in text_parts(batch.column(2)):
@@ -318,7 +326,7 @@ def score(df: DataFrame, key: str, text: str, counts: DataFrame, top: Counts, mo
                 base = np.where(there, np.log10(c + 0.5), 0.0)
                 opened = p.cls == CLASSES - 1
                 total = lambda x: np.bincount(owner, x, n)
-                own = [np.diff(first), total(there.astype(float)).astype(np.int64), total(base), total(logs + np.where(opened, base, 0.0)), total(opened.astype(float)).astype(np.int64)]
+                own = [np.diff(first), total(there.astype(float)).astype(np.int64), total(base), total(logs + np.where(opened, base - open_base[p.member], 0.0))]
                 rare = np.flatnonzero(~there)
                 mixed = h[rare] ^ mix(owner[rare].astype(U64))
                 _, once, times = np.unique(mixed, return_index=True, return_counts=True)
@@ -334,22 +342,21 @@ def score(df: DataFrame, key: str, text: str, counts: DataFrame, top: Counts, mo
                 )
 
     slim = df.select(F.col(key).alias("_key"), F.xxhash64(F.coalesce(F.col(key).cast("string"), F.lit("\0")), F.col(text)).alias("_row"), F.col(text).alias("_text"))
-    postings = slim.mapInArrow(run, f"h long, _key {kind}, _row long, k int, own struct<n: long, known: long, base: double, score: double, open: long>")
+    postings = slim.mapInArrow(run, f"h long, _key {kind}, _row long, k int, own struct<n: long, known: long, base: double, score: double>")
     met = postings.join(counts.select("h", "n"), "h", "left")
     rare = F.when(F.col("own").isNull(), F.col("k") * F.log10(F.coalesce("n", F.lit(0)) + 0.5))
     sums = met.groupBy("_row", "_key").agg(
         F.count("own").alias("copies"),
-        *[F.sum(f"own.{c}").alias(f"s_{c}") for c in ("n", "known", "base", "score", "open")],
+        *[F.sum(f"own.{c}").alias(f"s_{c}") for c in ("n", "known", "base", "score")],
         F.sum(rare).alias("s_rare"),
         F.sum(F.when(F.col("own").isNull() & F.col("n").isNotNull(), F.col("k"))).alias("s_more"),
     )
     each = lambda c: F.coalesce(F.col(c), F.lit(0)) / F.col("copies")
     base_all = F.lit(float(np.log10(top.tokens + 0.5 * (top.types + 1))))
-    base_open = F.lit(float(np.log10(top.open_tokens + 0.5 * (top.open_types + 1))))
     return sums.select(
         F.col("_key").alias(key), each("s_n").cast("long").alias("n_tokens"), (each("s_known") + each("s_more")).cast("long").alias("n_known"),
         (each("s_base") + each("s_rare") - base_all * each("s_n")).alias("base_score"),
-        (each("s_score") + each("s_rare") - base_open * each("s_open")).alias("score"),
+        (each("s_score") + each("s_rare")).alias("score"),
         F.explode(F.sequence(F.lit(1), F.col("copies").cast("int"))).alias("_copy"),
     ).drop("_copy")
 

@@ -241,15 +241,17 @@ def test_language_model_is_a_distribution_and_scores_by_it(spark):
     top = langmodel.frequent(counts)
     model = langmodel.train(learn, "text", top, langmodel.fresh(top))
     n = {x["h"]: x["n"] for x in counts.collect()}
-    assert top.open_types > 1000 and top.tokens == sum(n.values())
+    open_tokens, open_types = top.open_leaves()
+    assert open_types.sum() > 1000 and top.tokens == sum(n.values())
 
     def log(h, first):
         p = langmodel.positions(h, first, top)
         c = np.array([n.get(x, 0) for x in h.view(np.int64).tolist()])
-        rest = np.log10((c + 0.5) / (top.open_tokens + 0.5 * (top.open_types + 1)))
+        rest = np.log10((c + 0.5) / (open_tokens + 0.5 * (open_types + 1))[p.member])
         return langmodel.model_logs(p, model) + np.where(p.cls == langmodel.CLASSES - 1, rest, 0.0)
 
-    every = np.append(np.array(list(n), np.int64).view(np.uint64), np.uint64(12345))  # and one unseen
+    unseen = (np.arange(64, dtype=np.uint64) << np.uint64(58)) + np.uint64(12345)  # one in each leaf
+    every = np.append(np.array(list(n), np.int64).view(np.uint64), unseen)
     for history in (["w1", "w2"], ["w3999", "new"]):
         known = [base.hash_word(x) for x in history]
         h = np.array([[*known, x] for x in every.tolist()], np.uint64).ravel()
