@@ -23,16 +23,14 @@ segments, which they allow to leave out, would make.
 Candidates.  Index entries are packed into binary blocks by bucket.  Sets that share an entry form a
 run.  Each set has a bitmap: the parity of how many of its shingles fall into each of 4 to 8 times as
 many cells.  Two bitmaps differ in no more cells than the sets in shingles, so the bound H on bitmaps
-rules out pairs without error, and leaves few that are not linked.  Components come first: a run
-proposes a spanning forest of the pairs that the bound allows, so a large group of copies costs about as
-many exact checks as it has members.  Proposals are checked on whole sets: first each set
-with its smallest neighbour, then those proposals whose ends are still apart.  If no proposal of a run
-has its ends apart in the end, the run can hold no further link between components; otherwise it
-proposes all its pairs across components that the bound allows.  No link is lost.
+rules out pairs without error, and leaves few that are not linked.  Each run proposes a spanning forest
+of the pairs that the bound allows.  Two linked sets share a run and the bound allows them, so they lie
+in one component of the proposals; and a large group of copies makes about as many rows as it has members.
 
-Links.  Linked sets lie in one component.  The sets of a component meet in groups of bounded size, where
-the exact intersections of all pairs are counted by products of incidence matrices: each class gets the
-number of documents it is linked with without a row for any pair; `linked_pairs` returns the pairs.
+Links.  The sets of a component of the proposals meet in groups of bounded size, where the exact
+intersections of all pairs are counted (by products of incidence matrices where there are many).  Each
+class gets the number of documents it is linked with, and a spanning forest of the links gives the
+components, without a row for any pair; `linked_pairs` returns the pairs.  No link is lost.
 
 Defined results: null or wordless texts have the empty set and no link; repeated rows are in one
 class; null ids are allowed (a class without any id has a null component); an empty table gives no
@@ -42,7 +40,7 @@ row; other columns do not matter.
 from __future__ import annotations
 
 import functools
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 from typing import NamedTuple
 
 import numpy as np
@@ -324,34 +322,24 @@ def find_runs(blocks: DataFrame) -> DataFrame:
 # --- exact checks -------------------------------------------------------------------------------
 
 
-def propose(runs: DataFrame, bits: DataFrame, labels: DataFrame | None = None) -> DataFrame:
-    """(run, a, b): pairs of a run that the bitmaps allow; a spanning forest of them, or with labels
-    all that join different labels."""
+def propose(runs: DataFrame, bits: DataFrame) -> DataFrame:
+    """(a, b): a spanning forest of the pairs of each run that the bitmaps allow."""
     members = runs.select("run", F.explode("members").alias("cid"))
-    if labels is not None:
-        members = members.join(labels, "cid", "left").withColumn("label", F.coalesce("label", "cid"))
-    else:
-        members = members.withColumn("label", F.col("cid"))
-    rows = members.join(bits, "cid").select("run", "cid", "n", "label", "bits").repartition("run").sortWithinPartitions("run")
-    tree = labels is None
+    rows = members.join(bits, "cid").select("run", "cid", "n", "bits").repartition("run").sortWithinPartitions("run")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield from map(of_runs, _whole_groups(batches))
 
     def of_runs(t: pa.Table) -> pa.RecordBatch:
-        ids, cid, n, label = (t.column(c).to_numpy() for c in ("run", "cid", "n", "label"))
+        ids, cid, n = (t.column(c).to_numpy() for c in ("run", "cid", "n"))
         raw = t.column("bits")
         maps = [np.frombuffer(x.as_buffer(), np.uint8) for x in raw]
         cuts = np.flatnonzero(np.concatenate([[True], ids[1:] != ids[:-1], [True]])) if len(ids) else np.zeros(1, np.int64)
-        found: list[tuple[np.ndarray, np.ndarray, np.ndarray]] = []
-        for lo, hi in zip(cuts[:-1], cuts[1:], strict=True):
-            a, b = allowed_pairs(cid[lo:hi], n[lo:hi], maps[lo:hi], None if tree else label[lo:hi])
-            if len(a):
-                found.append((np.full(len(a), ids[lo]), a, b))
-        cols = [np.concatenate(x) for x in zip(*found, strict=True)] if found else [np.zeros(0, np.int64)] * 3
-        return pa.RecordBatch.from_arrays([pa.array(x) for x in cols], names=["run", "a", "b"])
+        found = [allowed_forest(cid[lo:hi], n[lo:hi], maps[lo:hi]) for lo, hi in zip(cuts[:-1], cuts[1:], strict=True)]
+        cols = [np.concatenate(x) for x in zip(*found, strict=True)] if found else [np.zeros(0, np.int64)] * 2
+        return pa.RecordBatch.from_arrays([pa.array(x) for x in cols], names=["a", "b"])
 
-    return rows.mapInArrow(run, "run long, a long, b long")
+    return rows.mapInArrow(run, "a long, b long")
 
 
 def _whole_groups(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.Table]:
@@ -371,14 +359,12 @@ def _whole_groups(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.Table]:
         yield pa.Table.from_batches(held).combine_chunks()
 
 
-def allowed_pairs(cid: np.ndarray, n: np.ndarray, maps: list[np.ndarray], label: np.ndarray | None) -> tuple[np.ndarray, np.ndarray]:
-    """Pairs of a run's members that the bitmaps allow: a spanning forest, or those that join labels."""
+def allowed_forest(cid: np.ndarray, n: np.ndarray, maps: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
+    """A spanning forest of the pairs of a run's members that the bitmaps allow."""
     order = np.argsort(cid)
     cid, n = cid[order], n[order]
     least = min(map(len, maps))
     table_ = np.ascontiguousarray([fold(maps[i], least) for i in order]).view(U64)
-    found_a: list[np.ndarray] = []
-    found_b: list[np.ndarray] = []
 
     def near(i: int, others: np.ndarray) -> np.ndarray:
         others = others[OF * np.minimum(n[others], n[i]) >= ABOVE * np.maximum(n[others], n[i])]
@@ -386,30 +372,27 @@ def allowed_pairs(cid: np.ndarray, n: np.ndarray, maps: list[np.ndarray], label:
             return others
         return others[7 * np.bitwise_count(table_[others] ^ table_[i]).sum(axis=1, dtype=np.int64) <= n[others] + n[i]]
 
-    if label is None:
-        left = np.arange(len(cid))
-        queue: list[int] = []
-        while len(left):
-            if not queue:
-                queue, left = [int(left[0])], left[1:]
-            i = queue.pop(0)
-            got = near(i, left)
-            if len(got):
-                found_a.append(np.full(len(got), i))
-                found_b.append(got)
-                queue += got.tolist()
-                left = left[~np.isin(left, got)]
-    else:
-        label = label[order]
-        for i in range(len(cid) - 1):
-            others = np.arange(i + 1, len(cid))
-            got = near(i, others[label[others] != label[i]])
+    a, b = spanning_forest(len(cid), near)
+    a, b = cid[a], cid[b]
+    return np.minimum(a, b), np.maximum(a, b)
+
+
+def spanning_forest(n: int, near: Callable[[int, np.ndarray], np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
+    """Edges of a spanning forest over 0..n-1; `near(i, others)` says which of the others i is joined with."""
+    found_a, found_b = [np.zeros(0, np.int64)], [np.zeros(0, np.int64)]
+    left = np.arange(n)
+    queue: list[int] = []
+    while len(left):
+        if not queue:
+            queue, left = [int(left[0])], left[1:]
+        i = queue.pop(0)
+        got = near(i, left)
+        if len(got):
             found_a.append(np.full(len(got), i))
             found_b.append(got)
-    if not found_a:
-        return np.zeros(0, np.int64), np.zeros(0, np.int64)
-    a, b = cid[np.concatenate(found_a)], cid[np.concatenate(found_b)]
-    return np.minimum(a, b), np.maximum(a, b)
+            queue += got.tolist()
+            left = left[~np.isin(left, got, assume_unique=True)]
+    return np.concatenate(found_a), np.concatenate(found_b)
 
 
 def wanted_filter(ids: DataFrame, most_bits: int = 27) -> np.ndarray:
@@ -466,39 +449,12 @@ def _back(x: pa.Scalar) -> np.ndarray:
     return raw.view(">u8").ravel().astype(U64)
 
 
-def verify(pairs: DataFrame, sets: DataFrame) -> DataFrame:
-    """The linked ones of the pairs (a, b), by whole sets."""
-
-    def exact(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            ok = []
-            for p, q in zip(batch.column(2), batch.column(3), strict=True):
-                x, y = _back(p), _back(q)
-                both = len(np.intersect1d(x, y, assume_unique=True))
-                ok.append(OF * both >= ABOVE * (len(x) + len(y) - both))
-            yield batch.select(["a", "b"]).filter(pa.array(ok, pa.bool_()))
-
-    side = lambda x: sets.select(F.col("cid").alias(x), F.col("shingles").alias(f"shingles_{x}"))
-    return pairs.join(side("b"), "b").join(side("a"), "a").select("a", "b", "shingles_a", "shingles_b").mapInArrow(exact, "a long, b long")
-
-
-def links_of(df: DataFrame, text: str, proposals: DataFrame) -> tuple[DataFrame, DataFrame]:
-    """The linked pairs among the proposals, and the sets of the classes they name, recomputed."""
-    pairs = stash(proposals.select("a", "b").distinct(), "pairs")
-    ids = pairs.select(F.explode(F.array("a", "b")).alias("cid")).distinct()
-    sets = stash(sets_of(df, text, wanted_filter(ids)).join(ids, "cid", "left_semi"), "whole")
-    return stash(verify(pairs, sets), "links"), sets
-
-
-def components(links: DataFrame, labels: DataFrame | None = None) -> DataFrame:
+def components(links: DataFrame) -> DataFrame:
     """(cid, label) of all linked classes; equal labels for one component.
 
     Every node takes the smallest name among itself and its neighbours, links are redrawn between
     these names, and so on until none is left; then the names are followed through the rounds.
     """
-    if labels is not None:
-        links = renamed(links, labels, "a").select(F.col("to").alias("a"), "b")
-        links = renamed(links, labels, "b").select("a", F.col("to").alias("b")).where("a <> b")
     rounds = []
     left = stash(links.select("a", "b").where("a <> b").distinct(), "links")
     while not left.isEmpty():
@@ -507,7 +463,7 @@ def components(links: DataFrame, labels: DataFrame | None = None) -> DataFrame:
         rounds.append(step)
         moved = renamed(renamed(left, step, "a").select(F.col("to").alias("a"), "b"), step, "b").select("a", F.col("to").alias("b"))
         left = stash(moved.where("a <> b").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct(), "links")
-    total = labels
+    total: DataFrame | None = None
     for step in rounds:
         if total is None:
             total = step
@@ -516,14 +472,7 @@ def components(links: DataFrame, labels: DataFrame | None = None) -> DataFrame:
         total = moved.unionByName(step.join(total.select("cid"), "cid", "left_anti"))
     if total is None:
         return links.sparkSession.createDataFrame([], "cid long, label long")
-    return stash(total, "labels") if rounds else total
-
-
-def apart(pairs: DataFrame, labels: DataFrame) -> DataFrame:
-    """The pairs (a, b) whose ends have different labels."""
-    side = lambda x: labels.select(F.col("cid").alias(x), F.col("label").alias(f"_{x}"))
-    met = pairs.join(side("a"), "a", "left").join(side("b"), "b", "left")
-    return met.where(F.coalesce("_a", "a") != F.coalesce("_b", "b")).select(*pairs.columns)
+    return stash(total, "labels")
 
 
 def renamed(links: DataFrame, labels: DataFrame, side: str) -> DataFrame:
@@ -566,9 +515,13 @@ def compared_groups(members: DataFrame, sets: DataFrame) -> DataFrame:
     return rows.select("cid", "n", "copies", F.explode(places).alias("_at")).select("cid", "n", "copies", "_at.*").join(sets, "cid")
 
 
-def compare(groups: DataFrame, pairs: bool) -> DataFrame:
-    """All links of the groups, by whole sets: (a, b, common) of each, or each class's share (cid, links)
-    of the documents it is linked with, without a row for any pair."""
+COUNT, TREE, PAIR = 0, 1, 2  # kinds of rows of compare()
+
+
+def compare(groups: DataFrame, kinds: tuple[int, ...]) -> DataFrame:
+    """(kind, a, b, v) from all links of the groups, found by whole sets.  COUNT: with how many documents
+    of the group class `a` is linked; TREE: a spanning forest of the links; PAIR: every link and its
+    number of common shingles.  Without PAIR there are about as many rows as classes."""
 
     def both_sizes(sets: list[np.ndarray], wanted: np.ndarray) -> np.ndarray:
         m = len(sets)
@@ -592,19 +545,28 @@ def compare(groups: DataFrame, pairs: bool) -> DataFrame:
 
     def of_group(t: pa.Table) -> list[np.ndarray]:
         side, cid, n, copies = (t.column(c).to_numpy() for c in ("side", "cid", "n", "copies"))
+        if len(cid) < 2:
+            return [np.zeros(0, np.int64)] * 4
         sets = [_back(x) for x in t.column("shingles")]
         two = side.any()
         wanted = (side[:, None] == 0) & (side[None, :] == 1) if two else np.triu(np.ones((len(n), len(n)), bool), 1)
         wanted &= OF * np.minimum(n[:, None], n) >= ABOVE * np.maximum(n[:, None], n)
         common = both_sizes(sets, wanted)
         linked = wanted & (OF * common >= ABOVE * (n[:, None] + n - common))
-        if pairs:
+        out: list[tuple[int, np.ndarray, np.ndarray, np.ndarray]] = []
+        if PAIR in kinds:
             i, j = np.nonzero(linked)
-            return [np.minimum(cid[i], cid[j]), np.maximum(cid[i], cid[j]), common[i, j]]
+            out.append((PAIR, np.minimum(cid[i], cid[j]), np.maximum(cid[i], cid[j]), common[i, j]))
         linked |= linked.T
-        return [cid, linked @ copies]
+        if COUNT in kinds:
+            links = linked @ copies
+            out.append((COUNT, cid[links > 0], cid[links > 0], links[links > 0]))
+        if TREE in kinds:
+            i, j = spanning_forest(len(cid), lambda i, others: others[linked[i, others]])
+            out.append((TREE, cid[i], cid[j], np.zeros(len(i), np.int64)))
+        return [np.concatenate([np.full(len(x[1]), x[0]) for x in out]), *[np.concatenate([x[k] for x in out]) for k in (1, 2, 3)]]
 
-    names = ["a", "b", "common"] if pairs else ["cid", "links"]
+    names = ["kind", "a", "b", "v"]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for t in _whole_groups(batches):
@@ -622,15 +584,15 @@ def compare(groups: DataFrame, pairs: bool) -> DataFrame:
 
 class Classes(NamedTuple):
     """What the join finds: documents (_key, n, cid); classes (cid, class_id, copies, n); the component
-    of each linked class (cid, label); the sets of linked classes (cid, shingles)."""
+    of each linked class (cid, label); what compare() says of their links."""
 
     docs: DataFrame
     classes: DataFrame
     labels: DataFrame
-    sets: DataFrame
+    links: DataFrame
 
 
-def classes_of(df: DataFrame, key: str = "doc_id", text: str = "text") -> Classes:
+def classes_of(df: DataFrame, key: str, text: str, kinds: tuple[int, ...]) -> Classes:
     spark = df.sparkSession
     df = df.select(F.col(key).alias("_id"), F.col(text).alias("_body"))
     bounded_batches(spark)
@@ -648,55 +610,43 @@ def classes_of(df: DataFrame, key: str = "doc_id", text: str = "text") -> Classe
     release(spark)
     runs = found.groupBy("run").agg(F.first("members").alias("members"))
     bits = docs.where("n > 0").groupBy("cid").agg(F.first("n").alias("n"), F.first("bits").alias("bits"))
-    first = stash(propose(runs, bits), "proposals")
+    near = components(stash(propose(runs, bits).distinct(), "proposals"))
     release(spark)
-    pairs = stash(first.select("a", "b").distinct(), "pairs")
-    links, sets = links_of(df, "_body", pairs.groupBy("b").agg(F.min("a").alias("a")))
-    labels = components(links)
+    classes = stash(docs.where("n > 0").groupBy("cid").agg(F.min("_key").alias("class_id"), F.count("*").alias("copies"), F.first("n").alias("n")), "classes")
+    members = classes.join(near, "cid")
+    sets = sets_of(df, "_body", wanted_filter(near.select("cid")))
+    links = stash(compare(compared_groups(members, sets), (*kinds, TREE)), "links")
     release(spark)
-    rest = stash(apart(pairs, labels), "rest")  # proposals that the first checks left open
-    if not rest.isEmpty():
-        links, more_sets = links_of(df, "_body", rest)
-        labels, sets = components(links, labels), sets.unionByName(more_sets)
-        release(spark)
-    open_ = apart(first, labels).select("run").distinct()
-    more = stash(propose(runs.join(open_, "run", "left_semi"), bits, labels).join(pairs, ["a", "b"], "left_anti").select("run", "a", "b"), "proposals")
-    if not more.isEmpty():
-        links, more_sets = links_of(df, "_body", more)
-        labels, sets = components(links, labels), sets.unionByName(more_sets)
+    labels = components(links.where(F.col("kind") == TREE).select("a", "b"))
     release(spark)
-    classes = docs.where("n > 0").groupBy("cid").agg(F.min("_key").alias("class_id"), F.count("*").alias("copies"), F.first("n").alias("n"))
-    sets = sets.join(labels.select("cid"), "cid", "left_semi").groupBy("cid").agg(F.first("shingles").alias("shingles"))
-    return Classes(docs.select("_key", "n", "cid"), stash(classes, "classes"), labels, sets)
+    return Classes(docs.select("_key", "n", "cid"), classes, labels, links)
 
 
 def near_duplicates(df: DataFrame, key: str = "doc_id", text: str = "text", count_links: bool = True) -> DataFrame:
     """(key, n_shingles, component_id, class_id, n_links) of every row: `class_id` is the smallest key
     with the same set, `n_links` the number of other rows that the row is linked with."""
-    found = classes_of(df, key, text)
+    found = classes_of(df, key, text, (COUNT,) * count_links)
     named = found.classes.join(found.labels, "cid", "left").withColumn("_class", F.coalesce("label", "cid"))
     least = named.groupBy("_class").agg(F.min("class_id").alias("component_id"))
     table_ = named.join(least, "_class").select("cid", "class_id", "component_id", "copies")
     if count_links:
-        members = found.classes.join(found.labels, "cid")
-        links = compare(compared_groups(members, found.sets), pairs=False).groupBy("cid").agg(F.sum("links").alias("links"))
-        table_ = table_.join(stash(links, "counts"), "cid", "left").withColumn("copies", F.col("copies") + F.coalesce("links", F.lit(0)))
-    linked = found.docs.where("n > 0").join(stash(table_.withColumn("n_links", F.col("copies") - 1).select("cid", "class_id", "component_id", "n_links"), "named"), "cid")
+        links = found.links.where(F.col("kind") == COUNT).groupBy(F.col("a").alias("cid")).agg(F.sum("v").alias("links"))
+        table_ = table_.join(links, "cid", "left").withColumn("copies", F.col("copies") + F.coalesce("links", F.lit(0)))
+    table_ = stash(table_.withColumn("n_links", F.col("copies") - 1).select("cid", "class_id", "component_id", "n_links"), "named")
+    linked = found.docs.where("n > 0").join(table_, "cid")
     alone = found.docs.where("n = 0").select("*", F.col("_key").alias("class_id"), F.col("_key").alias("component_id"), F.lit(0).cast("long").alias("n_links"))
-    out = linked.unionByName(alone)
+    out = linked.unionByName(alone).withColumn("n_shingles", F.col("n"))
     added = ("n_shingles", "component_id", "class_id") + ("n_links",) * count_links
-    return out.withColumn("n_shingles", F.col("n")).select(F.col("_key").alias(key), *[F.col(c).alias(free(c, [key])) for c in added])
+    return out.select(F.col("_key").alias(key), *[F.col(c).alias(free(c, [key])) for c in added])
 
 
 def linked_pairs(df: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
     """(class_a, class_b, similarity): every link between different sets, each set named by the smallest
     key that has it; near_duplicates() has the membership."""
-    found = classes_of(df, key, text)
-    members = found.classes.join(found.labels, "cid")
-    pairs = compare(compared_groups(members, found.sets), pairs=True)
+    found = classes_of(df, key, text, (PAIR,))
     side = lambda x: found.classes.select(F.col("cid").alias(x), F.col("class_id").alias(f"_{x}"), F.col("n").alias(f"n_{x}"))
-    met = pairs.join(side("a"), "a").join(side("b"), "b")
-    return met.select(F.least("_a", "_b").alias("class_a"), F.greatest("_a", "_b").alias("class_b"), (F.col("common") / (F.col("n_a") + F.col("n_b") - F.col("common"))).alias("similarity"))
+    met = found.links.where(F.col("kind") == PAIR).join(side("a"), "a").join(side("b"), "b")
+    return met.select(F.least("_a", "_b").alias("class_a"), F.greatest("_a", "_b").alias("class_b"), (F.col("v") / (F.col("n_a") + F.col("n_b") - F.col("v"))).alias("similarity"))
 
 
 def op3_partition_pigeonhole_join(spark: SparkSession, sf_dir: str) -> DataFrame:
