@@ -41,7 +41,11 @@ def auc(scores: DataFrame, by: str | None = None) -> DataFrame:
     """Area under the ROC curve of (score, label) by middle ranks; one row, or one for each group
     that has both labels."""
     keys = [by] if by else []
-    at = scores.groupBy(*keys, "score").agg(F.count("*").alias("n"), F.sum("label").alias("pos"))
+    return auc_of_counts(scores.groupBy(*keys, "score").agg(F.count("*").alias("n"), F.sum("label").alias("pos")), keys)
+
+
+def auc_of_counts(at: DataFrame, keys: list[str]) -> DataFrame:
+    """The same from (keys, score, n, pos): how many rows have a score, and how many of them are positive."""
     w = Window.partitionBy(*keys).orderBy("score").rowsBetween(Window.unboundedPreceding, -1)
     mid = at.withColumn("rank", F.coalesce(F.sum("n").over(w), F.lit(0)) + (F.col("n") + 1) / 2)
     got = mid.groupBy(*keys).agg(F.sum(F.col("rank") * F.col("pos")).alias("r"), F.sum("pos").alias("p"), F.sum("n").alias("t"))
@@ -61,6 +65,37 @@ def mean_auc(rows: DataFrame) -> DataFrame:
     return auc(rows, "target").agg(F.avg("auc").alias("mean_auc"), F.count("*").alias("n_targets"))
 
 
+def cooccurrence_scores(kept: DataFrame, masked: DataFrame, sensitive: str, sets: DataFrame) -> DataFrame:
+    """(policy, target, value_id, score, label): sensitive values that users hold with whom a masked user
+    shares values in the graphs of each policy; `sets` is (policy, graph_id).  Values without any such
+    user have no row; the score counts the shared values."""
+    other = kept.where(F.col("graph_id") != sensitive)
+    mine = other.join(masked.select("user_id").distinct(), "user_id", "left_semi").select(F.col("user_id").alias("target"), "graph_id", "value_id")
+    shared = mine.join(other, ["graph_id", "value_id"]).where("user_id <> target").groupBy("target", "user_id", "graph_id").agg(F.count("*").alias("k"))
+    by = shared.join(sets.distinct(), "graph_id").groupBy("policy", "target", "user_id").agg(F.sum("k").alias("k"))
+    s = kept.where(F.col("graph_id") == sensitive).select("user_id", "value_id")
+    scored = by.join(s, "user_id").groupBy("policy", "target", "value_id").agg(F.sum("k").alias("score"))
+    truth = masked.select(F.col("user_id").alias("target"), "value_id", F.lit(1).alias("label"))
+    return scored.join(truth, ["target", "value_id"], "left").select("policy", "target", "value_id", "score", F.coalesce("label", F.lit(0)).alias("label"))
+
+
+def policy_auc(kept: DataFrame, masked: DataFrame, sensitive: str, sets: DataFrame) -> DataFrame:
+    """(policy, n_graphs, n_targets, n_links, auc): the mean AUC over masked users when values are scored
+    by co-occurrence in each policy's graphs.  Values without a score count as ties at 0, without rows."""
+    scored = cooccurrence_scores(kept, masked, sensitive, sets)
+    values = kept.where(F.col("graph_id") == sensitive).agg(F.countDistinct("value_id").alias("n_values"))
+    truth = masked.groupBy(F.col("user_id").alias("target")).agg(F.count("*").alias("n_true"))
+    policies = sets.groupBy("policy").agg(F.countDistinct("graph_id").alias("n_graphs"))
+    at = scored.groupBy("policy", "target", "score").agg(F.count("*").alias("n"), F.sum("label").alias("pos"))
+    seen = at.groupBy("policy", "target").agg(F.sum("n").alias("n"), F.sum("pos").alias("pos"))
+    every = truth.join(policies.select("policy"))  # the masked users, a stated query set, for each policy
+    rest = every.join(seen, ["policy", "target"], "left").join(F.broadcast(values))  # one row
+    rest = rest.select("policy", "target", F.lit(0).cast("long").alias("score"), (F.col("n_values") - F.coalesce("n", F.lit(0))).alias("n"), (F.col("n_true") - F.coalesce("pos", F.lit(0))).alias("pos"))
+    by_target = auc_of_counts(at.unionByName(rest.where("n > 0")), ["policy", "target"])
+    mean = by_target.groupBy("policy").agg(F.avg("auc").alias("auc"))
+    return policies.join(mean, "policy", "left").join(F.broadcast(mask_stats(masked))).select("policy", "n_graphs", "n_targets", "n_links", "auc")  # one row
+
+
 def hit_at_k(ranked: DataFrame, truth: DataFrame, k: int = 5) -> DataFrame:
     """Share of targets with a true value among the first k, mean reciprocal rank of the best, precision at k."""
     hits = ranked.join(truth, ["target", "value_id"], "left_semi")

@@ -9,6 +9,9 @@ from leakscope.functions.portable import portable_hash
 from leakscope.operators.hamming import hamming
 
 
+SPREAD = 65537
+
+
 def prefilter(rates: DataFrame, theta_lr: float | None, theta_cr: float | None) -> DataFrame:
     """The graphs that pass the cheap tests; only these are worth comparing pair by pair."""
     ok: Column = F.lit(True)
@@ -47,9 +50,9 @@ def select_topk(quota: DataFrame, k: int) -> DataFrame:
 
 
 def select_random(graphs: DataFrame, n: int, seed: int = 0) -> DataFrame:
-    """n graphs in the order of a hash of their rank."""
+    """n graphs in the order of a hash of their rank; the seed scales the rank, so seeds give other orders."""
     ranked = graphs.select("graph_id").distinct().withColumn("i", F.row_number().over(Window.orderBy("graph_id")))
-    return ranked.orderBy(portable_hash(F.col("i"), seed), "i").limit(n).select("graph_id")
+    return ranked.orderBy(portable_hash(F.col("i") * (seed * SPREAD + 1), seed), "i").limit(n).select("graph_id")
 
 
 def select_manual(graphs: DataFrame, ids: list[str]) -> DataFrame:

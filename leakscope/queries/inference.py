@@ -39,32 +39,33 @@ _RANK = "v AS (SELECT vec_id, embedding AS e, sqrt(list_dot_product(CAST(embeddi
 
 
 def _sides(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame]:
+    """Every vector whose id is divisible by 50 against all vectors."""
     e = read_table(spark, sf_dir, "embeddings", "vec_id", "embedding")
-    return e.where("vec_id < 10").toDF("target", "vec"), e.where("vec_id >= 10").toDF("value_id", "vec")
+    return e.where("vec_id % 50 = 0").toDF("target", "vec"), e.toDF("value_id", "vec")
 
 
 @query(
     f"""WITH {_RANK} SELECT a.vec_id AS target, b.vec_id AS value_id, round(list_dot_product(CAST(a.e AS DOUBLE[]), CAST(b.e AS DOUBLE[])) / (a.n * b.n), 6) AS cos,
-CAST(rank() OVER (PARTITION BY a.vec_id ORDER BY list_dot_product(CAST(a.e AS DOUBLE[]), CAST(b.e AS DOUBLE[])) / (a.n * b.n) DESC) AS INTEGER) AS rank FROM v a JOIN v b ON a.vec_id < 10 AND b.vec_id >= 10"""
+CAST(rank() OVER (PARTITION BY a.vec_id ORDER BY list_dot_product(CAST(a.e AS DOUBLE[]), CAST(b.e AS DOUBLE[])) / (a.n * b.n) DESC) AS INTEGER) AS rank FROM v a JOIN v b ON a.vec_id % 50 = 0 AND b.vec_id <> a.vec_id"""
 )
 def q_cosine_rank(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return rank.rank_values(*_sides(spark, sf_dir)).withColumn("cos", R6("cos"))
+    return rank.rank_values(*_sides(spark, sf_dir), but_itself=True).withColumn("cos", R6("cos"))
 
 
 @query(
     """SELECT a.vec_id AS target, b.vec_id AS value_id, round(-list_distance(CAST(a.embedding AS DOUBLE[]), CAST(b.embedding AS DOUBLE[])), 6) AS cos,
-CAST(rank() OVER (PARTITION BY a.vec_id ORDER BY list_distance(CAST(a.embedding AS DOUBLE[]), CAST(b.embedding AS DOUBLE[]))) AS INTEGER) AS rank FROM embeddings a JOIN embeddings b ON a.vec_id < 10 AND b.vec_id >= 10"""
+CAST(rank() OVER (PARTITION BY a.vec_id ORDER BY list_distance(CAST(a.embedding AS DOUBLE[]), CAST(b.embedding AS DOUBLE[]))) AS INTEGER) AS rank FROM embeddings a JOIN embeddings b ON a.vec_id % 50 = 0 AND b.vec_id <> a.vec_id"""
 )
 def q_euclid_rank(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return rank.rank_values(*_sides(spark, sf_dir), metric="euclidean").withColumn("cos", R6("cos"))
+    return rank.rank_values(*_sides(spark, sf_dir), metric="euclidean", but_itself=True).withColumn("cos", R6("cos"))
 
 
 @query(
     f"""WITH {_RANK}, r AS (SELECT a.vec_id AS target, b.vec_id AS value_id, rank() OVER (PARTITION BY a.vec_id ORDER BY list_dot_product(CAST(a.e AS DOUBLE[]), CAST(b.e AS DOUBLE[])) / (a.n * b.n) DESC) AS k
-FROM v a JOIN v b ON a.vec_id < 10 AND b.vec_id >= 10) SELECT target, value_id FROM r WHERE k = 1"""
+FROM v a JOIN v b ON a.vec_id % 50 = 0 AND b.vec_id <> a.vec_id) SELECT target, value_id FROM r WHERE k = 1"""
 )
 def q_infer_top(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return rank.infer(rank.rank_values(*_sides(spark, sf_dir)))
+    return rank.infer(rank.rank_values(*_sides(spark, sf_dir), but_itself=True))
 
 
 _POP = f"""pop AS (SELECT value_id, count(*) AS n FROM edge WHERE graph_id = '{SENSITIVE}' AND (user_id, value_id) NOT IN (SELECT (user_id, value_id) FROM mask) GROUP BY 1),
@@ -132,31 +133,31 @@ def q_neighbor_vote(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 @query(
     f"""WITH {EDGE_SQL}, o AS (SELECT * FROM edge WHERE graph_id <> '{SENSITIVE}'),
-k AS (SELECT a.user_id AS target, b.user_id, count(*) AS k FROM o a JOIN o b USING (graph_id, value_id) WHERE a.user_id < 20 AND a.user_id <> b.user_id GROUP BY ALL)
+k AS (SELECT a.user_id AS target, b.user_id, count(*) AS k FROM o a JOIN o b USING (graph_id, value_id) WHERE a.user_id % 50 = 0 AND a.user_id <> b.user_id GROUP BY ALL)
 SELECT target, value_id, CAST(sum(k) AS BIGINT) AS score FROM k JOIN edge s ON s.user_id = k.user_id AND s.graph_id = '{SENSITIVE}' GROUP BY ALL"""
 )
 def q_cooccurrence(spark: SparkSession, sf_dir: str) -> DataFrame:
     edge = fx.purchases(spark, sf_dir)
-    return baselines.cooccurrence(edge, SENSITIVE, spark.range(20).toDF("target"))
+    return baselines.cooccurrence(edge, SENSITIVE, fx.users(spark, sf_dir).where("user_id % 50 = 0").toDF("target"))
 
 
 @query(
     f"""WITH {SINGLE_SQL}, {EDGE_SQL}, c AS (SELECT user_id, value_id AS cls FROM single WHERE graph_id = 'segment'),
 o AS (SELECT user_id, graph_id || '=' || value_id AS f FROM edge), seen AS (SELECT f, cls, count(*) AS k FROM o JOIN c USING (user_id) GROUP BY ALL),
 t AS (SELECT cls, sum(k) AS t FROM seen GROUP BY 1), v AS (SELECT count(DISTINCT f) AS v FROM seen), p AS (SELECT cls, ln(count(*) / (SELECT count(*) FROM c)) AS lp FROM c GROUP BY 1),
-q AS (SELECT c_custkey AS target FROM customer WHERE c_custkey < 100), m AS (SELECT target, f FROM q JOIN o ON o.user_id = target WHERE f IN (SELECT f FROM seen))
-SELECT q.target, p.cls, round(lp + coalesce((SELECT sum(ln((coalesce(k, 0) + 1) / (t + v))) FROM m LEFT JOIN seen ON seen.f = m.f AND seen.cls = p.cls WHERE m.target = q.target), 0), 5) AS score
-FROM q, p JOIN t USING (cls), v"""
+q AS (SELECT c_custkey AS target FROM customer), m AS (SELECT user_id AS target, f FROM o WHERE f IN (SELECT f FROM seen)),
+x AS (SELECT m.target, p.cls, sum(ln((coalesce(k, 0) + 1) / (t + v))) AS x FROM m CROSS JOIN p JOIN t USING (cls) CROSS JOIN v LEFT JOIN seen ON seen.f = m.f AND seen.cls = p.cls GROUP BY ALL)
+SELECT q.target, p.cls, round(lp + coalesce(x, 0), 5) AS score FROM q CROSS JOIN p LEFT JOIN x ON x.target = q.target AND x.cls = p.cls"""
 )
 def q_naive_bayes(spark: SparkSession, sf_dir: str) -> DataFrame:
     both = fx.purchases(spark, sf_dir).unionByName(fx.single_valued(spark, sf_dir).where("graph_id = 'segment'"))
-    return baselines.naive_bayes(both, "segment", spark.range(100).toDF("target")).withColumn("score", F.round("score", 5))
+    return baselines.naive_bayes(both, "segment", fx.users(spark, sf_dir).toDF("target")).withColumn("score", F.round("score", 5))
 
 
 @query()
 def q_decision_tree(spark: SparkSession, sf_dir: str) -> DataFrame:
     both = fx.purchases(spark, sf_dir).unionByName(fx.single_valued(spark, sf_dir).where("graph_id = 'segment'"))
-    return baselines.decision_tree(both, "segment", spark.range(100).toDF("target"))
+    return baselines.decision_tree(both, "segment", fx.users(spark, sf_dir).toDF("target"))
 
 
 @query(
@@ -184,7 +185,7 @@ _H = lambda x, s: portable_hash_sql(x, s)
 _WALK = f"""{SINGLE_SQL}, links AS (SELECT 'u:' || user_id AS node, graph_id, 'v:' || graph_id || ':' || value_id AS nxt FROM single
   UNION ALL SELECT 'v:' || graph_id || ':' || value_id, graph_id, 'u:' || user_id FROM single),
 g AS (SELECT node, graph_id, list(nxt ORDER BY nxt) AS nexts, row_number() OVER (PARTITION BY node ORDER BY graph_id) AS k, count(*) OVER (PARTITION BY node) AS m FROM links GROUP BY node, graph_id),
-walk(walk_id, step, node) AS (SELECT c_custkey, 0, 'u:' || c_custkey FROM customer WHERE c_custkey < 200
+walk(walk_id, step, node) AS (SELECT c_custkey, 0, 'u:' || c_custkey FROM customer
   UNION ALL SELECT walk_id, step + 1, g.nexts[1 + {_H(_H('walk_id', 42) + ' + (step + 1) * 2 + 1', 43)} % len(g.nexts)]
   FROM walk JOIN g ON g.node = walk.node AND g.k = 1 + least(g.m - 1, CAST(floor(({_H(_H('walk_id', 42) + ' + (step + 1) * 2', 43)}) / {MODULUS}.0 * g.m) AS BIGINT)) WHERE step < 6)"""
 
@@ -193,7 +194,7 @@ def _walks(spark: SparkSession, sf_dir: str, engine: str) -> DataFrame:
     edge = fx.single_valued(spark, sf_dir)
     q = spark.createDataFrame([("segment", 1.0), ("nation", 1.0)], "graph_id string, q double")
     trans = materialise(transitions.kernel(edge, q), "kernel")
-    starts = read_table(spark, sf_dir, "customer", "c_custkey").where("c_custkey < 200").select(F.col("c_custkey").alias("walk_id"), F.concat(F.lit("u:"), "c_custkey").alias("node"))
+    starts = read_table(spark, sf_dir, "customer", "c_custkey").select(F.col("c_custkey").alias("walk_id"), F.concat(F.lit("u:"), "c_custkey").alias("node"))
     return walks.walks(trans, starts, 6, 42, engine)
 
 
@@ -278,11 +279,11 @@ def q_crawl_sinks(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 @query(
-    """WITH c AS (SELECT CASE WHEN c_custkey % 4 = 0 THEN 'p:' ELSE 'u:' END || c_custkey AS node, CAST(c_custkey % 3 AS INTEGER) AS dist FROM customer WHERE c_custkey < 300),
+    """WITH c AS (SELECT CASE WHEN c_custkey % 4 = 0 THEN 'p:' ELSE 'u:' END || c_custkey AS node, CAST(c_custkey % 3 AS INTEGER) AS dist FROM customer),
 w AS (SELECT *, CASE WHEN node LIKE 'u:%' THEN 1.0 ELSE 0.5 END * pow(0.5, dist) AS w FROM c) SELECT node, dist, round(w / (SELECT sum(w) FROM w), 8) AS p FROM w"""
 )
 def q_crawl_weights(spark: SparkSession, sf_dir: str) -> DataFrame:
-    c = read_table(spark, sf_dir, "customer", "c_custkey").where("c_custkey < 300")
+    c = read_table(spark, sf_dir, "customer", "c_custkey")
     rows = c.select(F.concat(F.when(F.col("c_custkey") % 4 == 0, "p:").otherwise("u:"), "c_custkey").alias("node"), (F.col("c_custkey") % 3).cast("int").alias("dist"))
     return crawl.weights(rows, crawl.CrawlPolicy()).withColumn("p", F.round("p", 8))
 

@@ -37,7 +37,7 @@ judged AS (SELECT r.graph_id, lr, cr, h / m AS hr, CASE WHEN lr <= {THETA_LR} TH
   FROM rates r LEFT JOIN distance d ON r.graph_id = d.graph_id WHERE r.graph_id <> '{SENSITIVE}'),
 chosen AS (SELECT * FROM judged WHERE reason = 'ok')"""
 QUOTA_SQL = f"""{SELECTED_SQL},
-vec AS (SELECT graph_id, lr AS x, cr AS y, 1 - hr AS z FROM judged WHERE hr IS NOT NULL),
+vec AS (SELECT graph_id, lr AS x, cr AS y, 1 - hr AS z FROM chosen),
 cov AS (SELECT covar_samp(x, x) AS a, covar_samp(y, y) AS b, covar_samp(z, z) AS c, covar_samp(x, y) AS d, covar_samp(x, z) AS f, covar_samp(y, z) AS g FROM vec),
 inv AS (SELECT *, a * (b * c - g * g) - d * (d * c - f * g) + f * (d * g - b * f) AS det FROM cov),
 quota AS (SELECT graph_id, sqrt((x * x * (b * c - g * g) + y * y * (a * c - f * f) + z * z * (a * b - d * d)
@@ -55,9 +55,9 @@ def judged(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame]:
 
 
 def quotas(spark: SparkSession, sf_dir: str, kind: str = "mahalanobis") -> tuple[DataFrame, DataFrame]:
-    """Quotas over all graphs whose distance is defined (the strict selection keeps too few for a covariance)."""
+    """Quotas of the selected graphs."""
     edge, got = judged(spark, sf_dir)
-    return edge, quota.quota(got.where("hr is not null"), kind=kind)
+    return edge, quota.quota(got.where("reason = 'ok'"), kind=kind)
 
 
 @query(f"WITH {EDGE_SQL} SELECT * FROM edge")
@@ -183,7 +183,7 @@ def q_quota(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quotas(spark, sf_dir)[1].select("graph_id", F.round("q", 4).alias("q"), R6("share").alias("share"))
 
 
-@query(f"WITH {SELECTED_SQL} SELECT graph_id, 1.0::DOUBLE AS q, round(1 / count(*) OVER (), 6) AS share FROM judged WHERE hr IS NOT NULL")
+@query(f"WITH {SELECTED_SQL} SELECT graph_id, 1.0::DOUBLE AS q, round(1 / count(*) OVER (), 6) AS share FROM chosen")
 def q_quota_uniform(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quotas(spark, sf_dir, "uniform")[1].withColumn("share", R6("share"))
 
@@ -215,7 +215,7 @@ def q_transitions(spark: SparkSession, sf_dir: str) -> DataFrame:
 _RANDOM = f"""g AS (SELECT DISTINCT graph_id FROM edge WHERE graph_id <> '{SENSITIVE}'), i AS (SELECT graph_id, row_number() OVER (ORDER BY graph_id) AS i FROM g)"""
 
 
-@query(f"WITH {EDGE_SQL}, {_RANDOM} SELECT graph_id FROM i ORDER BY {portable_hash_sql('i', 4)}, i LIMIT 5")
+@query(f"WITH {EDGE_SQL}, {_RANDOM} SELECT graph_id FROM i ORDER BY {portable_hash_sql(f'i * {4 * select.SPREAD + 1}', 4)}, i LIMIT 5")
 def q_select_random(spark: SparkSession, sf_dir: str) -> DataFrame:
     return select.select_random(fx.purchases(spark, sf_dir).where(F.col("graph_id") != SENSITIVE), 5, 4)
 

@@ -68,11 +68,12 @@ def q_json_lines(spark: SparkSession, sf_dir: str) -> DataFrame:
     return read_json(spark, path, e.schema).where("event_type = 'click'")
 
 
-@query("SELECT event_id, count(o_orderkey) AS n FROM events LEFT JOIN orders ON o_custkey = user_id AND o_orderdate BETWEEN TIMESTAMP '1996-01-01' AND TIMESTAMP '1996-12-31' WHERE event_id < 500 GROUP BY 1")
+@query("SELECT event_id, count(o_orderkey) AS n FROM events LEFT JOIN orders ON o_custkey = user_id AND o_orderdate BETWEEN TIMESTAMP '1996-01-01' AND TIMESTAMP '1996-12-31' GROUP BY 1")
 def q_left_join_count(spark: SparkSession, sf_dir: str) -> DataFrame:
-    e = read_table(spark, sf_dir, "events", "event_id", "user_id").where("event_id < 500")
+    e = read_table(spark, sf_dir, "events", "event_id", "user_id")
     o = read_table(spark, sf_dir, "orders", "o_orderkey", "o_custkey", "o_orderdate").where("o_orderdate between timestamp_ntz'1996-01-01' and timestamp_ntz'1996-12-31'")
-    return e.join(o, F.col("o_custkey") == F.col("user_id"), "left").groupBy("event_id").agg(F.count("o_orderkey").alias("n"))
+    per = o.groupBy(F.col("o_custkey").alias("user_id")).agg(F.count("*").alias("n"))  # counted before the join: no row for any pair
+    return e.join(per, "user_id", "left").select("event_id", F.coalesce("n", F.lit(0)).alias("n"))
 
 
 _IV = "a.user_id = b.user_id AND b.ts >= a.ts AND b.ts <= a.ts + INTERVAL 1 HOUR"
@@ -287,13 +288,13 @@ def q_math_functions(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 @query(
-    f"""WITH {EDGE_SQL}, s AS (SELECT user_id, list(value_id) AS x FROM edge WHERE graph_id = '{SENSITIVE}' AND user_id < 200 GROUP BY 1)
-SELECT a.user_id AS u, b.user_id AS v, round(len(list_intersect(a.x, b.x)) / len(list_distinct(list_concat(a.x, b.x))), 6) AS j FROM s a JOIN s b ON a.user_id < b.user_id"""
+    f"""WITH {EDGE_SQL}, {FRIEND_SQL}, s AS (SELECT user_id, list(value_id) AS x FROM edge WHERE graph_id = '{SENSITIVE}' GROUP BY 1)
+SELECT u, v, round(len(list_intersect(a.x, b.x)) / len(list_distinct(list_concat(a.x, b.x))), 6) AS j FROM friend JOIN s a ON a.user_id = u JOIN s b ON b.user_id = v"""
 )
 def q_array_jaccard(spark: SparkSession, sf_dir: str) -> DataFrame:
-    s = fx.purchases(spark, sf_dir).where((F.col("graph_id") == SENSITIVE) & (F.col("user_id") < 200)).groupBy("user_id").agg(F.collect_set("value_id").alias("x"))
-    a, b = s.toDF("u", "xu"), s.toDF("v", "xv")
-    return a.join(b, F.col("u") < F.col("v")).select("u", "v", R6(F.size(F.array_intersect("xu", "xv")) / F.size(F.array_union("xu", "xv"))).alias("j"))
+    """Friends' sets compared, for every pair of friends that both publish."""
+    s = fx.purchases(spark, sf_dir).where(F.col("graph_id") == SENSITIVE).groupBy("user_id").agg(F.collect_set("value_id").alias("x"))
+    return fx.friends(spark, sf_dir).join(s.toDF("u", "xu"), "u").join(s.toDF("v", "xv"), "v").select("u", "v", R6(F.size(F.array_intersect("xu", "xv")) / F.size(F.array_union("xu", "xv"))).alias("j"))
 
 
 @query(f"WITH {EDGE_SQL}, s AS (SELECT user_id, list_sort(list(value_id)) AS x FROM edge WHERE graph_id = '{SENSITIVE}' GROUP BY 1) SELECT user_id, len(x) AS n, x[1] AS least, CAST(list_sum(list_filter(x, lambda v: v % 2 = 0)) AS BIGINT) AS even FROM s")
@@ -343,12 +344,12 @@ def q_reachability(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.sql("WITH RECURSIVE reach(node, depth) AS (SELECT min(u), 0 FROM _friend UNION ALL SELECT DISTINCT v, depth + 1 FROM _friend JOIN reach ON u = node WHERE depth < 60) SELECT DISTINCT node FROM reach")
 
 
-@query(f"WITH {EDGE_SQL}, s AS (SELECT user_id, list(value_id) AS x FROM edge WHERE graph_id = '{SENSITIVE}' AND user_id < 100 GROUP BY 1) SELECT a.user_id AS u, b.user_id AS v, round(len(list_intersect(a.x, b.x)) / len(list_distinct(list_concat(a.x, b.x))), 6) AS j FROM s a JOIN s b ON a.user_id < b.user_id")
+@query(f"WITH {EDGE_SQL}, {FRIEND_SQL}, s AS (SELECT user_id, list(value_id) AS x FROM edge WHERE graph_id = '{SENSITIVE}' GROUP BY 1) SELECT u, v, round(len(list_intersect(a.x, b.x)) / len(list_distinct(list_concat(a.x, b.x))), 6) AS j FROM friend JOIN s a ON a.user_id = u JOIN s b ON b.user_id = v")
 def q_sql_jaccard(spark: SparkSession, sf_dir: str) -> DataFrame:
     register(spark, fx.purchases(spark, sf_dir), fx.friends(spark, sf_dir))
     return spark.sql(
-        f"""WITH s AS (SELECT user_id, collect_set(value_id) AS x FROM edge WHERE graph_id = '{SENSITIVE}' AND user_id < 100 GROUP BY user_id)
-SELECT a.user_id AS u, b.user_id AS v, round(jaccard(a.x, b.x), 6) AS j FROM s a JOIN s b ON a.user_id < b.user_id"""
+        f"""WITH s AS (SELECT user_id, collect_set(value_id) AS x FROM edge WHERE graph_id = '{SENSITIVE}' GROUP BY user_id)
+SELECT u, v, round(jaccard(a.x, b.x), 6) AS j FROM friend JOIN s a ON a.user_id = u JOIN s b ON b.user_id = v"""
     )
 
 
