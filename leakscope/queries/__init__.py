@@ -24,4 +24,4 @@ def query(sql: str | None = None) -> Callable[[Query], Query]:
 
 
 def load() -> None:
-    from leakscope.queries import inference, methods, relational, sensitivity  # noqa: F401
+    from leakscope.queries import inference, methods, relational, sensitivity, surface  # noqa: F401

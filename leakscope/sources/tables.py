@@ -23,6 +23,10 @@ def scratch(spark: SparkSession, name: str) -> str:
     if not root:
         import tempfile
 
+        master = spark.sparkContext.master
+        if master != "local" and not master.startswith("local["):
+            raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
+
         root = tempfile.mkdtemp(prefix="leakscope-")
         spark.conf.set("spark.checkpoint.dir", root)
     return f"{root.rstrip('/')}/scratch-{uuid.uuid4().hex}/{name}"
@@ -78,8 +82,8 @@ def read_profiles_xml(spark: SparkSession, path: str, row_tag: str = "profile",
 
 
 def save_bucketed(edge: DataFrame, name: str, buckets: int = 64, key: str = "user_id") -> DataFrame:
-    """A managed table, bucketed so that later joins on the key need no exchange."""
-    edge.write.mode("overwrite").bucketBy(buckets, key).sortBy(key).saveAsTable(name)
+    """A table in the shared folder, bucketed so that later joins on the key need no exchange."""
+    edge.write.mode("overwrite").option("path", scratch(edge.sparkSession, name)).bucketBy(buckets, key).sortBy(key).saveAsTable(name)
     return edge.sparkSession.table(name)
 
 

@@ -6,7 +6,7 @@ The functions of windows work on batch and streaming frames alike, so each strea
 from __future__ import annotations
 
 import uuid
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 from typing import Any
 
 import pandas as pd
@@ -22,7 +22,7 @@ EVENTS = "event_id long, ts timestamp_ntz, user_id long, event_type string, valu
 def read_events(spark: SparkSession, path: str, per_trigger: int = 1000) -> DataFrame:
     """Event files as a stream, with event time."""
     folder, _, name = path.rpartition("/")
-    raw = spark.readStream.schema(EVENTS).option("maxFilesPerTrigger", per_trigger).option("pathGlobFilter", name).parquet(folder) if name.endswith(".parquet") else spark.readStream.schema(EVENTS).parquet(path)
+    raw = spark.readStream.schema(EVENTS).option("maxFilesPerTrigger", per_trigger).option("pathGlobFilter", name).parquet(folder) if name.endswith(".parquet") else spark.readStream.schema(EVENTS).option("maxFilesPerTrigger", per_trigger).parquet(path)
     return raw.withColumn("ts", F.col("ts").cast("timestamp"))
 
 
@@ -93,6 +93,12 @@ def run_complete(stream: DataFrame, name: str | None = None) -> DataFrame:
     return stream.sparkSession.table(name)
 
 
+def run_each_batch(stream: DataFrame, write: Callable[[DataFrame, int], None], checkpoint: str | None = None) -> None:
+    """Hand every micro-batch of the input there is now to `write`, with its number."""
+    q = stream.writeStream.foreachBatch(write).option("checkpointLocation", checkpoint or scratch(stream.sparkSession, "each-state")).trigger(availableNow=True).start()
+    q.awaitTermination()
+
+
 def enrich(events: DataFrame, users: DataFrame) -> DataFrame:
     """A stream joined with a fixed table."""
     return events.join(users, "user_id")
