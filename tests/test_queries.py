@@ -11,7 +11,7 @@ from leakscope.plans import fixtures as fx
 
 SF = "/root/testdata/sf0.001"
 own.load()
-SOME = ["q_rates", "q_hamming_rate", "q_walks_join", "q_rollup_edges", "q_interval_join", "q_stream_links", "q_asof_last_value"]
+SOME = ["q_rates", "q_hamming_rate", "q_walks_join", "q_rollup_edges", "q_interval_join", "q_stream_links", "q_asof_last_value", "q_walks_weighted", "q_transitions_friend", "q_stream_late", "q_selection_auc"]
 
 
 @pytest.mark.skipif(not os.path.isdir(SF), reason="needs the given tables")
