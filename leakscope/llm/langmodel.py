@@ -34,7 +34,7 @@ import zstandard
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from leakscope.llm.base import U64, Part, bounded_batches, find_words, merged_by_tree, mix, release, stash, table, text_parts
+from leakscope.llm.base import U64, Part, bounded_batches, find_words, free, merged_by_tree, mix, release, stash, table, text_parts
 
 CLASSES, LEAF_BITS = 32, 6  # of which one class is open
 MEMBERS = 1 << LEAF_BITS
@@ -368,16 +368,18 @@ def language_model(df: DataFrame, key: str = "doc_id", text: str = "text") -> Da
     """`key`, held_out, n_tokens, n_known, train_tokens, base_score and score of every row."""
     spark = df.sparkSession
     bounded_batches(spark)
-    slim = df.select(key, F.coalesce(text, F.lit("")).alias("_body"))
-    learn = slim.where(~held_out(F.col(key)))
+    slim = df.select(F.col(key).alias("_id"), F.coalesce(text, F.lit("")).alias("_body"))
+    learn = slim.where(~held_out(F.col("_id")))
     counts = stash(count_tokens(learn, "_body"), "counts")
     release(spark)
     top = frequent(counts)
-    warm = learn.where(F.pmod(F.xxhash64(F.coalesce(F.col(key).cast("string"), F.lit(""))), F.lit(int(1 / WARM))) == 0)
+    warm = learn.where(F.pmod(F.xxhash64(F.coalesce(F.col("_id").cast("string"), F.lit(""))), F.lit(int(1 / WARM))) == 0)
     model = train(warm, "_body", top, fresh(top))
     model = train(learn, "_body", top, model)
-    out = score(slim, key, "_body", counts, top, model)
-    return out.select(key, held_out(F.col(key)).alias("held_out"), "n_tokens", "n_known", F.lit(top.tokens).cast("long").alias("train_tokens"), "base_score", "score")
+    out = score(slim, "_id", "_body", counts, top, model)
+    out = out.withColumns({"held_out": held_out(F.col("_id")), "train_tokens": F.lit(top.tokens).cast("long")})
+    added = ("held_out", "n_tokens", "n_known", "train_tokens", "base_score", "score")
+    return out.select(F.col("_id").alias(key), *[F.col(c).alias(free(c, [key])) for c in added])
 
 
 def op1_hashed_maxent_lm(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -25,7 +25,7 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from leakscope.llm.base import U64, buckets_for, mix, stash, table, text_or_empty
+from leakscope.llm.base import U64, buckets_for, free, mix, stash, table, text_or_empty
 
 WEIGHTS = (1, 2, 3)
 
@@ -160,7 +160,8 @@ def mix_sources(
     times = slots.groupBy("_sid", "block").agg(F.count("*").alias("n"))
     got = pieces.join(times, ["_sid", "block"]).groupBy("_sid", "_bucket", "_nth").agg(F.sum(F.col("_in") * F.col("n")).alias("_taken"))
     rows = placed.join(got, ["_sid", "_bucket", "_nth"], "left").select(
-        F.col("_key").alias(key), "source", "_body", "size", "source_size", "target", F.coalesce("_taken", F.lit(0)).cast("long").alias("taken"),
+        F.col("_key").alias(key), *[F.col(c).alias(free(c, [key])) for c in ("source", "_body", "size", "source_size", "target")],
+        F.coalesce("_taken", F.lit(0)).cast("long").alias(free("taken", [key])),
     )
     return rows, slots, plan
 

@@ -501,6 +501,35 @@ def test_revisits_headers_in_any_case_and_ties(spark):
         assert by["v2"]["merged_headers"] == {"date": "3", "ETAG": '"x"', "Content-Length": "9", "Vary": "a", "server": "s"}
 
 
+TAKEN = """size shard slot kept spans start end license saved cid n bits label links group side kind a b v _id _key _k0 _body _bucket _rank _crc _size _shard _slot _from _to _upto _nth _sid _by _seed
+_text _row _at _class _order h k n_email n_words score held_out component_id n_shingles n_links copies block taken target source_size cosine overlap verdict i t text_crc32 q1 q2 seed code""".split()
+
+
+def test_columns_with_clashing_names(spark, docs):
+    slim = docs.where("doc_id is not null")
+    wide = slim.withColumns({c: F.lit(f"own {c}") for c in TAKEN})
+    field = pii.train(pii.labelled_examples(20), rounds=2)
+    bench = spark.createDataFrame([(1, " ".join(slim.where("doc_id = 3").first()["text"].split()[:30]))], "item_id long, text string")
+    same = lambda df: sorted(map(str, df.collect()))
+    for f in (near.near_duplicates, langmodel.language_model, licenses.scan, lambda d: decontaminate.matches(d, bench.withColumns({c: F.lit(1) for c in TAKEN})), lambda d: mixing.mix_sources(d)[0]):
+        assert same(f(wide)) == same(f(slim))  # columns that the operator doesn't return
+    passing = {"sharding": sharding.shard, "quality": quality.judge, "pii": lambda d: pii.find(d, keep=[c for c in d.columns if c != "text"], field=field)}
+    for name, f in passing.items():  # columns that pass through
+        plain, got = f(slim), f(wide)
+        assert len({c.lower() for c in got.columns}) == len(got.columns), name
+        rows = got.collect()
+        assert all(r[c] == f"own {c}" for r in rows for c in TAKEN), name
+        added = plain.columns[len(slim.columns) - (name == "pii") :]
+        prefix = "q_" if name == "quality" else "_"
+        names = [base.free(c, [*slim.columns, *TAKEN], prefix) for c in added]
+        assert sorted(str([r["doc_id"], *[r[c] for c in names]]) for r in rows) == sorted(str([r["doc_id"], *[r[c] for c in added]]) for r in plain.collect()), name
+    for key in ("start", "size"):  # a key of the same name
+        named = slim.select(F.col("doc_id").alias(key), "text", "source")
+        for f in (near.near_duplicates, langmodel.language_model, licenses.scan, lambda d, key: decontaminate.matches(d, bench, key=key), lambda d, key: mixing.mix_sources(d, key=key)[0]):
+            got = f(named, key=key)
+            assert got.columns[0] == key and len(set(got.columns)) == len(got.columns)
+
+
 def test_empty_tables(spark, empty):
     slim = empty.select("doc_id", "text")
     pages = spark.createDataFrame([], "page_id long, url string, html string")

@@ -3,6 +3,8 @@
 import collections
 
 import corpus_pipeline
+from pyspark.sql import functions as F
+
 from leakscope.llm import near
 
 
@@ -19,3 +21,17 @@ def test_pipeline(spark, docs, tmp_path):
     for s in range(8):
         slots = sorted(r["slot"] for r in got if r["shard"] == s)
         assert slots == list(range(len(slots)))
+
+
+def test_pipeline_with_clashing_names_and_without_rows(spark, docs, tmp_path):
+    own = ["shard", "slot", "_id", "_body", "_ratio", "_times", "_copy", "kept", "q_kept", "_shard", "size", "label"]
+    wide = docs.where("doc_id is null or doc_id < 30").withColumns({c: F.concat(F.lit(f"{c} "), F.coalesce(F.col("doc_id").cast("string"), F.lit("none"))) for c in own})
+    wide.coalesce(1).write.parquet(str(tmp_path / "documents.parquet"))
+    spark.createDataFrame([(1, None), (2, "")], "item_id long, text string").write.parquet(str(tmp_path / "benchmark.parquet"))
+    got = corpus_pipeline.run(spark, str(tmp_path))
+    assert got.columns[: len(wide.columns)] == wide.columns and len({c.lower() for c in got.columns}) == len(wide.columns) + 2
+    rows = got.collect()
+    assert len(rows) > 10 and all(r[c] == f"{c} {'none' if r['doc_id'] is None else r['doc_id']}" for r in rows for c in own)
+    docs.where("false").coalesce(1).write.parquet(str(tmp_path / "none" / "documents.parquet"))
+    spark.createDataFrame([], "item_id long, text string").write.parquet(str(tmp_path / "none" / "benchmark.parquet"))
+    assert corpus_pipeline.run(spark, str(tmp_path / "none")).count() == 0
