@@ -137,6 +137,28 @@ def test_mixing_targets_and_bounds(docs):
     assert sorted(map(str, got)) == sorted(map(str, again))
 
 
+def test_mixing_targets_equal_resharing_step_by_step(spark):
+    r = random.Random(7)
+    for case in range(6):
+        sizes = [r.choice((0, 1, 5, 40, 900, 10**6)) for _ in range(r.randint(1, 9))]
+        names = [*[f"s{i:02d}" for i in range(len(sizes) - 1)], None]
+        got = {x["source"]: x["target"] for x in mixing.targets(spark.createDataFrame(list(zip(names, sizes, strict=True)), "source string, source_size long")).collect()}
+        weight = [mixing.WEIGHTS[i % 3] for i in range(len(sizes))]
+        want, free_, rest = [0.0] * len(sizes), set(range(len(sizes))), float(sum(sizes))
+        while free_:
+            share = {i: rest * weight[i] / sum(weight[j] for j in free_) for i in free_}
+            over = {i for i in free_ if share[i] > 3 * sizes[i]}
+            if not over:
+                for i in free_:
+                    want[i] = share[i]
+                break
+            for i in over:
+                want[i] = 3.0 * sizes[i]
+                rest -= want[i]
+            free_ -= over
+        assert all(math.isclose(got[n], w, rel_tol=1e-9, abs_tol=1e-6) for n, w in zip(names, want, strict=True)), (case, sizes)
+
+
 def test_permutation_is_one():
     for n in (1, 2, 5, 64, 1000):
         assert sorted(mixing.permuted(np.arange(n), np.full(n, n), np.full(n, 7, np.uint64)).tolist()) == list(range(n))
