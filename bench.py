@@ -11,7 +11,7 @@ from pyspark.sql import SparkSession
 from leakscope import queries as own
 from leakscope.plans import experiments
 
-QUERIES = ("q_attribute_edges", "q_graph_stats", "q_rates", "q_jaccard_pairs", "q_hamming_rate", "q_select_relevant", "q_quota", "q_transitions", "q_discrimination", "q_walks_short", "q_cosine_rank", "q_auc", "q_naive_bayes")
+QUERIES = ("q_attribute_edges", "q_graph_stats", "q_rates", "q_jaccard_pairs", "q_hamming_rate", "q_select_relevant", "q_quota", "q_transitions", "q_discrimination", "q_walks_short", "q_walks_weighted", "q_cosine_rank", "q_auc", "q_naive_bayes")
 
 
 def main() -> None:
@@ -34,6 +34,9 @@ def main() -> None:
         for phase, s in report.seconds.items():
             seconds[f"{name}:{phase}"] = round(s, 3)
         measures[name] = {k: (round(v, 4) if isinstance(v, float) else v) for k, v in report.measures.items()}
+        # words of the corpus times passes over them, and words walked, a second
+        measures[name]["trained_words_a_second"] = round(report.measures["words"] * experiments.SMALL["epochs"] / report.seconds["embedding"])
+        measures[name]["walked_words_a_second"] = round(report.measures["words"] / report.seconds["random walk"])
     print(json.dumps({"metric": "total seconds of headline queries and audit phases", "value": round(sum(seconds.values()), 3), "unit": "sec", "queries": seconds, "measures": measures, "sf": os.path.basename(sf_dir)}))
 
 

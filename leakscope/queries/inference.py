@@ -290,6 +290,7 @@ def q_crawl_weights(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 @query()
 def q_crawl(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Fifty customers within three steps of the one with the most friends."""
     net = materialise(crawl.network(fx.friends(spark, sf_dir), None), "net")
-    first = net.agg(F.min("a")).first()[0]
-    return crawl.crawl(net, first or "u:0", d=2, n_c=12, batch=4)
+    first = net.groupBy("a").count().orderBy(F.desc("count"), "a").first()
+    return crawl.crawl(net, first["a"] if first else "u:0", d=3, n_c=50, batch=32)

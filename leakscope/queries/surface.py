@@ -10,13 +10,13 @@ from pyspark.sql import functions as F
 
 from leakscope.functions.portable import MODULUS
 from leakscope.functions.udfs import auc_udaf, cosine_udf
-from leakscope.operators import crawl, transitions, walks
+from leakscope.operators import crawl, rank, transitions, walks
 from leakscope.operators.graphs import friend_as_edges
 from leakscope.plans import fixtures as fx
 from leakscope.plans.fixtures import EDGE_SQL, FRIEND_SQL, SENSITIVE, SINGLE_SQL
 from leakscope.queries import query
 from leakscope.queries.inference import _H, _MASK, _PAIRS, _POP, popularity_rows
-from leakscope.queries.methods import QUOTA_SQL, R6, quotas
+from leakscope.queries.methods import _DISC, _disc, QUOTA_SQL, R6, quotas
 from leakscope.queries.relational import _IV
 from leakscope.sources import tables as io
 from leakscope.sources.tables import materialise, read_table, scratch
@@ -215,3 +215,43 @@ def q_stream_each_batch(spark: SparkSession, sf_dir: str) -> DataFrame:
     out = scratch(spark, "batches")
     streams.run_each_batch(streams.read_events(spark, path, 1), lambda df, i: df.groupBy("event_type").agg(F.count("*").alias("n")).write.mode("overwrite").parquet(f"{out}/batch={i}"))
     return spark.read.parquet(out).groupBy("event_type").agg(F.sum("n").alias("n"))
+
+
+# --- variants ------------------------------------------------------------------------------------------
+
+_CENTERED = QUOTA_SQL.replace("SELECT graph_id, lr AS x, cr AS y, 1 - hr AS z FROM chosen", "SELECT graph_id, lr - avg(lr) OVER () AS x, cr - avg(cr) OVER () AS y, avg(hr) OVER () - hr AS z FROM chosen")
+
+
+@query(f"WITH {_CENTERED} SELECT graph_id, round(q, 4) AS q FROM quota")
+def q_quota_centered(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Quotas as distances from the mean of the selected graphs."""
+    return quotas(spark, sf_dir, "centered")[1].select("graph_id", F.round("q", 4).alias("q"))
+
+
+@query(
+    f"""WITH {QUOTA_SQL}, {_DISC.replace(EDGE_SQL + ",", "")}, d AS (SELECT DISTINCT user_id, graph_id FROM edge)
+SELECT user_id, graph_id, direction, round(rate, 6) AS rate, CAST(row_number() OVER (PARTITION BY user_id ORDER BY round(q, 4) DESC, graph_id) AS INTEGER) AS place FROM d JOIN quota USING (graph_id) LEFT JOIN disc USING (graph_id)"""
+)
+def q_explain_classes(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Each user's published attributes in order of importance, with the class each one speaks for."""
+    edge, q = quotas(spark, sf_dir)
+    q = q.withColumn("q", F.round("q", 4))
+    got = rank.explain(edge, q, transitions.graph_choice(edge, q), _disc(spark, sf_dir))
+    return got.select("user_id", "graph_id", "direction", R6("rate").alias("rate"), "place")
+
+
+_CENTRES = """flat AS (SELECT label, unnest(embedding) AS x, generate_subscripts(embedding, 1) AS i FROM embeddings),
+centre AS (SELECT label, list(m ORDER BY i) AS e FROM (SELECT label, i, avg(CAST(x AS DOUBLE)) AS m FROM flat GROUP BY ALL) GROUP BY label),
+near AS (SELECT vec_id AS target, label, row_number() OVER (PARTITION BY vec_id ORDER BY list_dot_product(CAST(embedding AS DOUBLE[]), e) / sqrt(list_dot_product(e, e)) DESC) AS k
+  FROM (SELECT vec_id, embedding FROM embeddings WHERE vec_id % 50 = 0) v CROSS JOIN (SELECT label, e FROM centre) c)"""
+
+
+@query(f"WITH {_CENTRES} SELECT target, vec_id AS value_id FROM near JOIN embeddings USING (label) WHERE k = 1")
+def q_infer_clusters(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Clusters ranked by their mean vectors; the members of the first one are inferred."""
+    e = read_table(spark, sf_dir, "embeddings", "vec_id", "embedding", "label")
+    mean = e.select("label", F.posexplode("embedding").alias("i", "x")).groupBy("label", "i").agg(F.avg(F.col("x").cast("double")).alias("m"))
+    centre = mean.groupBy("label").agg(F.array_sort(F.collect_list(F.struct("i", "m"))).alias("a")).select(F.col("label").alias("value_id"), F.transform("a", lambda s: s["m"]).alias("vec"))
+    targets = e.where("vec_id % 50 = 0").select(F.col("vec_id").alias("target"), F.col("embedding").cast("array<double>").alias("vec"))
+    members = e.select(F.col("label").alias("cluster_id"), F.col("vec_id").alias("value_id"))
+    return rank.infer(rank.rank_values(targets, centre), members)
