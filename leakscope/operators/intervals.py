@@ -26,7 +26,11 @@ def last_before(df: DataFrame, key: str, ts: str, row: str, source: Column, want
 
 
 def salted_join(big: DataFrame, small: DataFrame, key: str, salts: int = 16) -> DataFrame:
-    """An inner join whose large side is spread over `salts` parts of each key."""
+    """An inner join whose large side is spread over `salts` parts of each key.
+
+    The copies of the small side are never broadcast: they are `salts` times what the plan takes them for,
+    and a broadcast has no skew to spread.
+    """
     spread = big.withColumn("_salt", F.pmod(F.xxhash64(*big.columns), F.lit(salts)).cast("int"))
     copies = small.withColumn("_salt", F.explode(F.sequence(F.lit(0), F.lit(salts - 1))))
-    return spread.join(copies, [key, "_salt"]).drop("_salt")
+    return spread.join(copies.hint("merge"), [key, "_salt"]).drop("_salt")
