@@ -53,6 +53,15 @@ def sinks(done: DataFrame, known: DataFrame, radius: int) -> DataFrame:
     return done.select("node").join(near, "node", "left_anti")
 
 
+def sinks_of_groups(done: DataFrame, members: DataFrame, radius: int) -> DataFrame:
+    """The same where all nodes of a cell of (node, cell) are linked, by way of the cells instead of pairs."""
+    near = members.select("node").distinct().join(done, "node", "left_anti")
+    for _ in range(radius):
+        cells = members.join(near, "node", "left_semi").select("cell").distinct()
+        near = near.union(members.join(cells, "cell", "left_semi").select("node")).distinct()
+    return done.select("node").join(near, "node", "left_anti")
+
+
 def weights(candidates: DataFrame, policy: CrawlPolicy, by: str | None = None) -> DataFrame:
     """Adds p: the chance of each candidate (node, dist), normalised over all or over each `by`."""
     kind = F.substring("node", 1, 1)
