@@ -2,9 +2,10 @@
 
 from __future__ import annotations
 
+from collections.abc import Callable
 from dataclasses import dataclass, field
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from leakscope.functions.portable import portable_hash, unit
@@ -73,21 +74,49 @@ def weights(candidates: DataFrame, policy: CrawlPolicy, by: str | None = None) -
     return rows.withColumn("p", F.col("w") / F.sum("w").over(over)).drop("w")
 
 
-def crawl(links: DataFrame, target: str, d: int, n_c: int, policy: CrawlPolicy | None = None, seed: int = 1, batch: int = 1) -> DataFrame:
+def links_of_groups(members: DataFrame) -> Callable[[DataFrame], DataFrame]:
+    """The links (a, b) of given nodes (a) where all nodes of a cell of (node, cell) are linked; for `crawl`."""
+
+    def of(nodes: DataFrame) -> DataFrame:
+        mine = members.join(nodes.select(F.col("a").alias("node")), "node", "left_semi").select(F.col("node").alias("a"), "cell")
+        return mine.join(members.select(F.col("node").alias("b"), "cell"), "cell").where("a <> b").select("a", "b").distinct()
+
+    return of
+
+
+def most_linked(members: DataFrame) -> str | None:
+    """The node with the most links, of equal ones the first by name, or None.
+
+    The sizes of a node's cells bound its links from above; links are counted only for nodes whose bound
+    reaches the count of the node with the highest bound.
+    """
+    of = links_of_groups(members)
+    size = members.groupBy("cell").agg((F.count("*") - 1).alias("_n"))
+    bound = materialise(members.join(size, "cell").groupBy(F.col("node").alias("a")).agg(F.sum("_n").alias("most")), "bound")
+    top = bound.orderBy(F.desc("most"), "a").limit(1)
+    least = of(top.select("a")).count()
+    first = of(bound.where(F.col("most") >= least).select("a")).groupBy("a").count().orderBy(F.desc("count"), "a").first()
+    return first["a"] if first else None
+
+
+def crawl(links: DataFrame | Callable[[DataFrame], DataFrame], target: str, d: int, n_c: int, policy: CrawlPolicy | None = None, seed: int = 1, batch: int = 1) -> DataFrame:
     """(node, dist, crawl_order) of at most n_c nodes within d steps of the target.
 
+    `links` is (a, b), or gives the links (a, b) of the nodes (a) that it is asked for.
+
     Each round walks `batch` tokens from one state, d draws each, and crawls where they end; crawling a
     node reveals its links.  Before draw i the crawled nodes whose ball of radius d - i is finished are
     excluded for the rest of the walk, so a walk never ends on a crawled node.  It stops early when no
     token finds a way on.
     """
     policy = policy or CrawlPolicy()
-    spark = links.sparkSession
+    spark = SparkSession.active()
+    of = links if callable(links) else lambda nodes: links.join(nodes, "a", "left_semi")
     done = spark.createDataFrame([(target, 0)], "node string, crawl_order int")
     n = 1
     round_ = 0
     while n < n_c:
-        known = materialise(links.join(done.select(F.col("node").alias("a")), "a", "left_semi"), "known")
+        known = materialise(of(done.select(F.col("node").alias("a"))), "known")
         both = materialise(known.union(known.select(F.col("b").alias("a"), F.col("a").alias("b"))).distinct(), "both")
         dist = materialise(distances(both, target, d), "dist")
         token = spark.range(batch).select(F.col("id").alias("t"), F.lit(target).alias("at"))
@@ -110,6 +139,6 @@ def crawl(links: DataFrame, target: str, d: int, n_c: int, policy: CrawlPolicy |
         round_ += 1
         if round_ % 5 == 0:
             done = materialise(done, "done")
-    known = links.join(done.select(F.col("node").alias("a")), "a", "left_semi")
+    known = materialise(of(done.select(F.col("node").alias("a"))), "known")
     both = materialise(known.union(known.select(F.col("b").alias("a"), F.col("a").alias("b"))).distinct(), "both")
     return done.join(distances(both, target, d), "node").select("node", "dist", "crawl_order")

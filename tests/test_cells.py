@@ -19,3 +19,16 @@ def test_sinks_by_cells_equal_sinks_by_links(spark):
     done = known.selectExpr("a as node").distinct().where("node % 7 <> 0")
     for radius in (0, 1, 2):
         assert sorted(crawl.sinks_of_groups(done, members, radius).collect()) == sorted(crawl.sinks(done, known, radius).collect())
+
+
+def test_crawl_by_cells_equals_crawl_by_links(spark):
+    cells = sorted({(f"u:{i}", i * k % 13) for i in range(40) for k in (3, 5) if i % 4} | {("u:1", 40), ("u:2", 40), ("u:1", 41), ("u:2", 41), ("u:1", 42), ("u:2", 42)})
+    members = spark.createDataFrame(cells, "node string, cell long")
+    links = sorted({(a, b) for a, c in cells for b, d in cells if c == d and a != b})
+    net = spark.createDataFrame(links, "a string, b string")
+    want = net.groupBy("a").count().orderBy("count", ascending=False).first()["count"]
+    names = sorted(a for a in {a for a, _ in links} if sum(x == a for x, _ in links) == want)
+    target = crawl.most_linked(members)
+    assert target == names[0]
+    got = [sorted(crawl.crawl(x, target, d=2, n_c=8, batch=8).collect()) for x in (net, crawl.links_of_groups(members))]
+    assert got[0] == got[1] and len(got[0]) > 1
