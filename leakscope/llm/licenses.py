@@ -5,18 +5,22 @@ of the template's words, across lines (case, and punctuation and comment marks a
 alone, aside): all marked key words must be there, in order and unchanged, and at most a tenth of the
 other words may differ.  Each place found is compressed alone and once more with its template as a
 raw-content zstandard dictionary; the share of the compressed size that is saved is its score.  Where
-places of one text overlap, the one with more confirmed words stays, then the one with fewer words
-added, then the one that saves more.
+places of one template overlap, the alignment decides: the one with more confirmed words stays, then the
+one with fewer words added.  Where places of several templates overlap, compression decides: the one whose
+template saves most bytes stays.  These bytes are of the words as they are compared (case, punctuation
+and comment marks aside).
 
 Defined results: null, empty and cue-less texts give no row; a text with several licences gives one
-row for each place; equal savings are ranked by the template's name; repeated rows give repeated
+row for each place; equal savings are ranked by confirmed words, then by the template's name; repeated rows give repeated
 results; an empty table gives no row; other columns do not matter.
 """
 
 from __future__ import annotations
 
+import collections
+import itertools
 import re
-from collections.abc import Iterator
+from collections.abc import Iterable, Iterator
 from typing import NamedTuple
 
 import numpy as np
@@ -61,6 +65,7 @@ class Template(NamedTuple):
     words: tuple[str, ...]
     keys: frozenset[int]
     compressor: zstandard.ZstdCompressor
+    bare: zstandard.ZstdCompressor  # for words as they are compared
     number: dict[str, int]  # of every word of any template; -1 is any other word
     numbers: np.ndarray  # of the words
     known: np.ndarray  # which numbers are words of this template
@@ -77,9 +82,9 @@ def build(templates: dict[str, str] | None = None) -> list[Template]:
     for name, text in sorted((templates or TEMPLATES).items()):
         words = text.split()
         raw = text.replace("{", "").replace("}", "").encode()
-        held = zstandard.ZstdCompressionDict(raw, dict_type=zstandard.DICT_TYPE_RAWCONTENT)
+        held, plain = (zstandard.ZstdCompressionDict(x, dict_type=zstandard.DICT_TYPE_RAWCONTENT) for x in (raw, " ".join(map(bare, words)).encode()))
         numbers = np.array([number.setdefault(bare(w), len(number)) for w in words])
-        out.append(Template(name, tuple(map(bare, words)), frozenset(i for i, w in enumerate(words) if w[0] == "{"), zstandard.ZstdCompressor(level=9, dict_data=held), number, numbers, numbers))
+        out.append(Template(name, tuple(map(bare, words)), frozenset(i for i, w in enumerate(words) if w[0] == "{"), zstandard.ZstdCompressor(level=9, dict_data=held), zstandard.ZstdCompressor(level=9, dict_data=plain), number, numbers, numbers))
     return [t._replace(known=np.append(np.isin(np.arange(len(number)), t.numbers), False)) for t in out]
 
 
@@ -91,6 +96,7 @@ class Found(NamedTuple):
     missing: int
     extra: int
     confirmed: int
+    spared: int  # bytes that the template saves
 
 
 def allowed(t: Template) -> int:
@@ -154,12 +160,27 @@ def scan_text(text: str, templates: list[Template], plain: zstandard.ZstdCompres
                 start, end = spots[lo + first][0], spots[lo + last][1]
                 raw = text[start:end].encode()
                 saved = 1 - len(t.compressor.compress(raw)) / len(plain.compress(raw))
-                found.add(Found(start, end, t.name, saved, len(t.words) - hits, last - first + 1 - hits, hits))
+                same = " ".join(w for _, _, w in spots[lo + first : lo + last + 1]).encode()
+                spared = len(plain.compress(same)) - len(t.bare.compress(same))
+                found.add(Found(start, end, t.name, saved, len(t.words) - hits, last - first + 1 - hits, hits, spared))
+    return resolve(found)
+
+
+def resolve(found: Iterable[Found]) -> list[Found]:
+    """Places that don't overlap: each template offers its best aligned place that is still free, and the one
+    of these whose template saves most bytes is taken."""
     kept: list[Found] = []
-    for f in sorted(found, key=lambda x: (-x.confirmed, x.extra, -x.saved, x.license, x.start)):
-        if all(f.end <= k.start or k.end <= f.start for k in kept):
-            kept.append(f)
-    return sorted(kept)
+    free_ = lambda f: all(f.end <= k.start or k.end <= f.start for k in kept)
+    aligned = sorted(found, key=lambda x: (x.license, -x.confirmed, x.extra, -x.spared, x.start))
+    queues = [collections.deque(own) for _, own in itertools.groupby(aligned, key=lambda x: x.license)]
+    while True:
+        for q in queues:
+            while q and not free_(q[0]):
+                q.popleft()
+        queues = [q for q in queues if q]
+        if not queues:
+            return sorted(kept)
+        kept.append(min(queues, key=lambda q: (-q[0].spared, -q[0].confirmed, q[0].license, q[0].start)).popleft())
 
 
 SCHEMA = "start long, end long, license string, saved double, n_missing long, n_extra long"

@@ -463,6 +463,17 @@ def test_licence_places(spark):
     assert [(r["license"], text[r["start"] : r["end"]]) for r in sorted(got, key=lambda r: r["start"])] == [("mit", "Released under the MIT License."), ("cc-by-nc-4.0", "Licensed under CC BY-NC 4.0.")]
 
 
+def test_compression_decides_between_licences():
+    wording = {"short": "it is to be so as we do {license}", "long": "{license} characteristically incomprehensibilities notwithstanding representation"}
+    known, plain = licenses.build(wording), licenses.zstandard.ZstdCompressor(level=9)
+    long = "characteristically incomprehensibilities notwithstanding representation"
+    for text in (f"It is to be so as we do License {long}", f"it is to be so as we do\n# LICENSE {long.upper()}"):  # fewer words, more bytes
+        assert [f.license for f in licenses.scan_text(text, known, plain)] == ["long"]
+    at = lambda a, b, name, confirmed, spared: licenses.Found(a, b, name, 0.5, 0, 0, confirmed, spared)
+    a, shorter, b = at(0, 10, "a", 10, 30), at(0, 8, "a", 8, 24), at(9, 20, "b", 5, 40)
+    assert licenses.resolve([a, shorter, b]) == [shorter, b] and licenses.resolve([a, shorter]) == [a]
+
+
 def test_licences_within_long_lines():
     r = np.random.default_rng(4)
     prose = lambda n: " ".join("".join(r.choice(list("abcdefghilmnorst"), 6)) for _ in range(n))
