@@ -3,14 +3,13 @@
 Texts are cut into chunks of `CHUNK` words; a passage is `SPAN` chunks that follow each other.  Words
 are hashed to 2^14 terms; the number of passages each term occurs in is counted over all documents,
 and a passage is the sum of its words' inverse passage frequencies.  A randomised singular value
-decomposition of these rows gives `RANK` latent dimensions: in one distributed pass a random test
-matrix is multiplied by the row matrix and its transpose, an orthonormal basis of the result is
-rotated in a second pass by the eigenvectors of the projected Gram matrix.  The decomposition is
-fitted on about `SAMPLE` passages (rows chosen by a hash of their id, so the bound holds at every
-size) together with the benchmark items, weighted so that the items' own directions are kept.
-
-Items are taken in blocks of `ITEM_BLOCK`, each with a decomposition of its own, so that neither the
-driver nor a broadcast holds more of them and the latent dimensions suffice for them.  Passages and items
+decomposition of these rows gives `RANK` latent dimensions: in one distributed pass over all passages
+a random test matrix is multiplied by the row matrix and its transpose, and the driver rotates the
+result by the eigenvectors of the Gram matrix that it implies.  The benchmark items are added with a
+weight, so that their own directions are kept.
+
+Items are taken in blocks of `ITEM_BLOCK`, each added to the same product of the passages and with a
+decomposition of its own, so that neither the driver nor a broadcast holds more of them and the latent dimensions suffice for them.  Passages and items
 are compared by cosine; no number of candidates is fixed.  Passages that can't match are not projected:
 the check on words asks for half of an item's words, so a match holds some of its rarest words, and these
 are counted first.  Of the others, word-for-word copies match whatever their cosine, and each candidate
@@ -35,14 +34,14 @@ import zstandard
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from leakscope.llm.base import U64, Part, bounded_batches, find_words, free, gather_cells, stash, table, text_parts
+from leakscope.llm.base import U64, Part, bounded_batches, find_words, free, gather_cells, input_bytes, stash, table, text_parts
 
 TERM_BITS = 14
 TERMS = 1 << TERM_BITS
 CHUNK, SPAN = 32, 2
 RANK, OVER = 256, 16
-SAMPLE = 20_000
-SAMPLE_TASKS = 16
+TEST_SEED = 3
+SKETCH_TASKS, SKETCH_BYTES = 16, 64 << 20
 ITEM_BLOCK = 500
 LEAST_COSINE = 0.3
 COPY, PARAPHRASE, ANSWER = 0.8, 0.5, 0.6
@@ -120,97 +119,112 @@ def unit_rows(row: np.ndarray, term: np.ndarray, idf: np.ndarray, n: int) -> Row
 
 
 def times(rows: Rows, matrix: np.ndarray) -> np.ndarray:
-    """rows x matrix."""
+    """rows x matrix, a row at a time so that what is gathered stays in a core's cache."""
     out = np.zeros((rows.n, matrix.shape[1]), np.float32)
-    if len(rows.row):
-        first = np.flatnonzero(np.concatenate([[True], rows.row[1:] != rows.row[:-1]]))
-        for a in range(0, len(first), 256):
-            lo, hi = first[a], first[a + 256] if a + 256 < len(first) else len(rows.row)
-            part = matrix[rows.term[lo:hi]] * rows.weight[lo:hi, None]
-            out[rows.row[first[a : a + 256]]] = np.add.reduceat(part, first[a : a + 256] - lo, axis=0)
+    cuts = np.searchsorted(rows.row, np.arange(rows.n + 1)).tolist()
+    for i, (a, b) in enumerate(zip(cuts[:-1], cuts[1:], strict=True)):
+        if b > a:
+            out[i] = rows.weight[a:b] @ matrix.take(rows.term[a:b], axis=0)
     return out
 
 
 def transposed_times(rows: Rows, y: np.ndarray, out: np.ndarray) -> None:
-    """out += transposed rows x y."""
-    order = np.argsort(rows.term, kind="stable")
-    term = rows.term[order]
-    for a in range(0, len(order), 1 << 14):
-        o, t = order[a : a + (1 << 14)], term[a : a + (1 << 14)]
-        first = np.flatnonzero(np.concatenate([[True], t[1:] != t[:-1]]))
-        out[t[first]] += np.add.reduceat(y[rows.row[o]] * rows.weight[o, None], first, axis=0)
+    """out += transposed rows x y; no term comes twice in a row."""
+    cuts = np.searchsorted(rows.row, np.arange(rows.n + 1)).tolist()
+    for i, (a, b) in enumerate(zip(cuts[:-1], cuts[1:], strict=True)):
+        if b > a:
+            sums = out.take(rows.term[a:b], axis=0)
+            sums += rows.weight[a:b, None] * y[i]
+            out[rows.term[a:b]] = sums
 
 
-def part_rows(part: Part, idf: np.ndarray) -> Rows:
-    """The passages of a part as unit rows."""
-    c, _, _ = chunks_of(part)
-    spans = passages_of(c.of_row)
-    row, term = [], []
-    cuts = np.searchsorted(c.of_word, np.arange(c.of_row[-1] + 1))
-    for i, (a, b) in enumerate(spans):
-        t = c.terms[cuts[a] : cuts[b]]
-        term.append(t)
-        row.append(np.full(len(t), i))
-    if not term:
-        return Rows(np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0, np.float32), 0)
-    return unit_rows(np.concatenate(row), np.concatenate(term), idf, len(spans))
+TEST_BLOCK = 1024  # terms that travel together
+WIDTH = RANK + OVER
 
 
-TEST_BLOCK = 1024  # terms that travel together
+def test_matrix() -> np.ndarray:
+    """TERMS x WIDTH normal numbers, made from the seed where they are needed."""
+    return np.random.Generator(np.random.PCG64(TEST_SEED)).standard_normal((TERMS, WIDTH), np.float32)
 
 
-def fit(sample: DataFrame, text: str, items: Rows, idf: np.ndarray, seed: int = 3) -> np.ndarray:
-    """TERMS x RANK right singular vectors of the sample's passages and the items."""
-    spark = sample.sparkSession
-    width = RANK + OVER
-    sample = sample.repartition(SAMPLE_TASKS)  # its size has a bound, and each task returns a whole table
-
-    def test() -> np.ndarray:  # made where it is needed, from the seed
-        return np.random.Generator(np.random.PCG64(seed)).standard_normal((TERMS, width), np.float32)
-
-    def multiply(basis: np.ndarray | None, gram: bool) -> tuple[np.ndarray, int]:
-        held = spark.sparkContext.broadcast((basis, idf))
-
-        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            matrix, weights = held.value
-            matrix = test() if matrix is None else matrix
-            total = np.zeros((width if gram else TERMS, width), np.float32)
-            n = 0
-            for batch in batches:
-                for part in text_parts(batch.column(0)):
-                    rows = part_rows(part, weights)
-                    n += rows.n
-                    y = times(rows, matrix)
-                    if gram:
-                        total += y.T @ y
-                    else:
-                        transposed_times(rows, y, total)
-            if n:
-                pack = zstandard.ZstdCompressor(level=1)
-                step = len(total) if gram else TEST_BLOCK
-                blocks = [(b // step, x) for b in range(0, len(total), step) if (x := total[b : b + step]).any()]
-                extra = [(-1, np.array([n], np.float32))]
-                for at, x in blocks + extra:
-                    yield pa.RecordBatch.from_arrays([pa.array([at], pa.int32()), pa.array([pack.compress(x.tobytes())], pa.binary())], names=["slice", "cells"])
-
-        out, n = np.zeros((width if gram else TERMS, width), np.float32), 0
-        step = len(out) if gram else TEST_BLOCK
-        for at, x in gather_cells(sample.select(text).mapInArrow(run, "slice int, cells binary"), 16, np.float32, np.add):
-            if at < 0:
-                n = int(x[0])
-            else:
-                out[at * step : (at + 1) * step] = x.reshape(-1, width)
-        return out, n
-
-    z, n = multiply(None, False)
-    weight = np.float32(2 * max(1, n) / max(1, items.n))
-    transposed_times(items, weight * times(items, test()), z)
-    basis = np.linalg.qr(z)[0]
-    del z
-    gram, _ = multiply(basis, True)
-    y = times(items, basis)
-    _, vectors = np.linalg.eigh(gram + weight * (y.T @ y))
-    return basis @ np.ascontiguousarray(vectors[:, ::-1][:, :RANK], np.float32)
+def add_passages(part: Part, idf: np.ndarray, test: np.ndarray, out: np.ndarray) -> int:
+    """out += transposed rows x (rows x test) for the unit rows of a part's passages; the number of passages.
+
+    A passage is the sum of its chunks, so both products are taken on chunks and each word counts once.
+    """
+    c, _, _ = chunks_of(part)
+    spans = passages_of(c.of_row)
+    if not len(spans):
+        return 0
+    key, tf = np.unique(c.of_word * TERMS + c.terms, return_counts=True)
+    n = int(c.of_row[-1])
+    rows = Rows(key // TERMS, key % TERMS, (tf * idf[key % TERMS]).astype(np.float32), n)
+    square = np.zeros(len(spans))
+    inside = [np.where(spans[:, 0] + k < spans[:, 1], spans[:, 0] + k, -1) for k in range(SPAN)]
+    for lag in range(SPAN):  # products of the chunks that lie so far apart
+        at = np.minimum(np.searchsorted(key, key + lag * TERMS), len(key) - 1)
+        same = key[at] == key + lag * TERMS
+        dots = np.append(np.bincount(rows.row[same], rows.weight[same].astype(np.float64) * rows.weight[at[same]], n), 0.0)
+        for k in range(SPAN - lag):
+            square += (1 + (lag > 0)) * np.where(inside[k + lag] >= 0, dots[inside[k]], 0.0)
+    scale = (1 / np.sqrt(np.maximum(square, 1e-24))).astype(np.float32)[:, None]
+    chunk_y = np.concatenate([times(rows, test), np.zeros((1, test.shape[1]), np.float32)])  # the last row is no chunk's
+    y = sum(chunk_y[i] for i in inside) * scale**2
+    back = np.zeros_like(chunk_y)
+    for i in inside:  # no chunk comes twice in one of these
+        back[i] += y
+    transposed_times(rows, back[:-1], out)
+    return len(spans)
+
+
+def sketch(df: DataFrame, text: str, idf: np.ndarray) -> tuple[np.ndarray, int]:
+    """Transposed rows x (rows x test matrix) over the passages of all documents, and their number.
+
+    One pass; each task returns a whole table, so the tasks are fewer than the splits of the input."""
+    held = df.sparkSession.sparkContext.broadcast(idf)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        weights, test, total, n = held.value, test_matrix(), np.zeros((TERMS, WIDTH), np.float32), 0
+        for batch in batches:
+            for part in text_parts(batch.column(0)):
+                n += add_passages(part, weights, test, total)
+        if n:
+            pack = zstandard.ZstdCompressor(level=1)
+            blocks = [(b // TEST_BLOCK, x) for b in range(0, TERMS, TEST_BLOCK) if (x := total[b : b + TEST_BLOCK]).any()]
+            for at, x in [*blocks, (-1, np.array([n], np.int64))]:
+                yield pa.RecordBatch.from_arrays([pa.array([at], pa.int32()), pa.array([pack.compress(x.tobytes())], pa.binary())], names=["slice", "cells"])
+
+    def add(x: np.ndarray, y: np.ndarray) -> np.ndarray:  # the number is as long as two cells of four bytes
+        return (x.view(np.int64) + y.view(np.int64)).view(np.float32) if len(x) == 2 else x + y
+
+    few = df.select(text).coalesce(max(SKETCH_TASKS, input_bytes(df) // SKETCH_BYTES))
+    out, n = np.zeros((TERMS, WIDTH), np.float32), 0
+    for at, x in gather_cells(few.mapInArrow(run, "slice int, cells binary"), 16, np.float32, add):
+        if at < 0:
+            n = int(x.view(np.int64)[0])
+        else:
+            out[at * TEST_BLOCK : (at + 1) * TEST_BLOCK] = x.reshape(-1, WIDTH)
+    return out, n
+
+
+def fit(sketched: np.ndarray, n: int, items: Rows) -> np.ndarray:
+    """TERMS x RANK right singular vectors of all passages and the items, from the sketch of the passages.
+
+    The Gram matrix is taken as the sketch times the inverse of its product with the test matrix times the
+    transposed sketch, moved a little from zero, so no second pass is needed."""
+    test = test_matrix()
+    z = sketched.copy()
+    transposed_times(items, np.float32(2 * max(1, n) / max(1, items.n)) * times(items, test), z)
+    z += np.float32(1e-6 * max(float(np.linalg.norm(z)), 1e-12) / TERMS**0.5) * test
+    cuts = [slice(b, b + TEST_BLOCK) for b in range(0, TERMS, TEST_BLOCK)]  # so that little is held twice on the driver
+    core = sum(test[b].T.astype(np.float64) @ z[b] for b in cuts)
+    values, vectors = np.linalg.eigh((core + core.T) / 2)
+    keep = values > 1e-9 * values[-1]
+    turn = vectors[:, keep] / np.sqrt(values[keep])
+    z = np.concatenate([z[b] @ turn for b in cuts])
+    values, vectors = np.linalg.eigh(z.T @ z)
+    some = np.flatnonzero(values > 1e-12 * values[-1])[::-1][:RANK]
+    return np.ascontiguousarray(z @ (vectors[:, some] / np.sqrt(values[some])), np.float32)
 
 
 # --- checks on words ------------------------------------------------------------------------------
@@ -298,10 +312,7 @@ def matches(df: DataFrame, bench: DataFrame, key: str = "doc_id", text: str = "t
         items = items.withColumn("_block", F.lit(0))
     counts, n = passage_frequencies(df, "t") if n_items else (np.zeros(TERMS, np.int64), 0)
     idf = inverse_frequencies(counts, n)
-    parts = max(1, -(-n // SAMPLE))
-    sample = df.where(F.pmod(F.xxhash64(F.coalesce(F.col("k").cast("string"), F.lit(""))), F.lit(parts)) == 0).select("t")
-    if n_items > block:
-        sample = stash(sample, "sample")
+    sketched, n_passages = sketch(df, "t", idf) if n_items else (np.zeros((TERMS, WIDTH), np.float32), 0)
     found = spark.createDataFrame([], schema)
     for at in range(-(-n_items // block)):
         rows = items.where(F.col("_block") == at).orderBy("i", "t").collect()
@@ -311,7 +322,7 @@ def matches(df: DataFrame, bench: DataFrame, key: str = "doc_id", text: str = "t
         lengths = [len(x.words) for x in held]
         terms = (np.concatenate([x.words for x in held]) >> U64(64 - TERM_BITS)).astype(np.int64)
         item_rows = unit_rows(np.repeat(np.arange(len(held)), lengths), terms, idf, len(held))
-        vectors = fit(sample, "t", item_rows, idf)
+        vectors = fit(sketched, n_passages, item_rows)
         latent = times(item_rows, vectors)
         latent /= np.maximum(np.linalg.norm(latent, axis=1, keepdims=True), 1e-12)
         one = _search(df, "k", "t", held, latent, vectors, idf, least, schema)

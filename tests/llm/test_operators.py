@@ -572,3 +572,23 @@ def test_empty_tables(spark, empty):
         langmodel.language_model(slim), licenses.scan(slim), htmltext.extract(pages), decontaminate.matches(slim, bench), decontaminate.matches(slim, bench.where("false")), revisits.resolve(revisits.capture_records(pages)),
     ):
         assert df.count() == 0
+
+
+def test_decontamination_is_fitted_on_every_passage(spark):
+    r = random.Random(3)
+    texts = [" ".join(f"w{int(r.paretovariate(0.7)) % 4000}" for _ in range(r.choice((0, 1, 31, 33, 64, 65, 200)))) for _ in range(300)]
+    parts = list(base.text_parts(pa.array(texts)))
+    idf = decontaminate.inverse_frequencies(np.arange(decontaminate.TERMS) % 50, 1000)
+    c, _, _ = decontaminate.chunks_of(parts[0])
+    dense = np.zeros((int(c.of_row[-1]), decontaminate.TERMS))
+    np.add.at(dense, (c.of_word, c.terms), idf[c.terms])
+    rows = np.array([dense[a:b].sum(axis=0) for a, b in decontaminate.passages_of(c.of_row)])
+    rows /= np.linalg.norm(rows, axis=1, keepdims=True)
+    got, n = decontaminate.sketch(spark.createDataFrame([(t,) for t in texts], "t string").repartition(7), "t", idf)
+    want = rows.T @ (rows @ decontaminate.test_matrix())
+    assert len(parts) == 1 and n == len(rows) and np.abs(got - want).max() < 1e-4 * np.abs(want).max()
+    item = decontaminate.unit_rows(np.zeros(20, np.int64), np.arange(20), idf, 1)
+    latent = decontaminate.fit(got, n, item)
+    assert np.abs(latent.T @ latent - np.eye(latent.shape[1])).max() < 1e-3
+    kept, best = np.linalg.norm(rows @ latent) ** 2, (np.linalg.svd(rows, compute_uv=False)[: decontaminate.RANK] ** 2).sum()
+    assert latent.shape[1] == decontaminate.RANK and kept > 0.85 * best and np.linalg.norm(decontaminate.times(item, latent)) > 0.99
