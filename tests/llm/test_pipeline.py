@@ -5,7 +5,7 @@ import collections
 import corpus_pipeline
 from pyspark.sql import functions as F
 
-from leakscope.llm import near
+from leakscope.llm import decontaminate, near
 
 
 def test_pipeline(spark, docs, tmp_path):
@@ -35,3 +35,11 @@ def test_pipeline_with_clashing_names_and_without_rows(spark, docs, tmp_path):
     docs.where("false").coalesce(1).write.parquet(str(tmp_path / "none" / "documents.parquet"))
     spark.createDataFrame([], "item_id long, text string").write.parquet(str(tmp_path / "none" / "benchmark.parquet"))
     assert corpus_pipeline.run(spark, str(tmp_path / "none")).count() == 0
+
+
+def test_decontamination_stage_is_fitted_on_every_document(spark, docs, tmp_path, monkeypatch):
+    many = spark.range(21_000).select(F.col("id").alias("doc_id"), F.concat_ws(" ", F.lit("some words"), F.col("id").cast("string")).alias("text"))  # one passage each
+    spark.createDataFrame([(1, "alpha beta gamma delta epsilon")], "item_id long, text string").write.parquet(str(tmp_path / "benchmark.parquet"))
+    seen, real = [], decontaminate.sketch
+    monkeypatch.setattr(decontaminate, "sketch", lambda *a: seen.append(real(*a)) or seen[-1])
+    assert corpus_pipeline.decontamination(spark, many, str(tmp_path)).count() == 21_000 == seen[0][1]
