@@ -12,7 +12,7 @@ Items are taken in blocks of `ITEM_BLOCK`, each added to the same product of the
 decomposition of its own, so that neither the driver nor a broadcast holds more of them and the latent dimensions suffice for them.  Passages and items
 are compared by cosine; no number of candidates is fixed.  Passages that can't match are not projected:
 the check on words asks for half of an item's words, so a match holds some of its rarest words, and these
-are counted first.  Of the others, word-for-word copies match whatever their cosine, and each candidate
+are counted first, then all its words in the passage and around it.  Of the others, word-for-word copies match whatever their cosine, and each candidate
 at or above `LEAST_COSINE` is checked on words: within windows of one and a half times the item's length, the longest common
 subsequence with the item over the item's length is its overlap, and the same measure of the item's
 answer (its last sentence, else its last third) is the answer's.  From `COPY` on it is a copy; from
@@ -139,6 +139,7 @@ def transposed_times(rows: Rows, y: np.ndarray, out: np.ndarray) -> None:
 
 
 TEST_BLOCK = 1024  # terms that travel together
+HOT = 256  # terms of the most passages, whose products are dense
 WIDTH = RANK + OVER
 
 
@@ -168,12 +169,21 @@ def add_passages(part: Part, idf: np.ndarray, test: np.ndarray, out: np.ndarray)
         for k in range(SPAN - lag):
             square += (1 + (lag > 0)) * np.where(inside[k + lag] >= 0, dots[inside[k]], 0.0)
     scale = (1 / np.sqrt(np.maximum(square, 1e-24))).astype(np.float32)[:, None]
+    hot = np.sort(np.argpartition(idf, HOT)[:HOT])
+    slot = np.full(TERMS, -1)
+    slot[hot] = np.arange(HOT)
+    column = slot[rows.term]
+    dense = np.zeros((n, HOT), np.float32)
+    dense[rows.row[column >= 0], column[column >= 0]] = rows.weight[column >= 0]
+    rows = Rows(rows.row[column < 0], rows.term[column < 0], rows.weight[column < 0], n)
     chunk_y = np.concatenate([times(rows, test), np.zeros((1, test.shape[1]), np.float32)])  # the last row is no chunk's
+    chunk_y[:-1] += dense @ test[hot]
     y = sum(chunk_y[i] for i in inside) * scale**2
     back = np.zeros_like(chunk_y)
     for i in inside:  # no chunk comes twice in one of these
         back[i] += y
     transposed_times(rows, back[:-1], out)
+    out[hot] += dense.T @ back[:-1]
     return len(spans)
 
 
@@ -266,6 +276,11 @@ def common_subsequence(masks: dict[int, int], n: int, other: list[int]) -> int:
     return n - v.bit_count()
 
 
+def may_match(item: Item, region: list[int]) -> bool:
+    """Whether a region holds enough of the item's words; the longest common subsequence can't be longer."""
+    return sum(map(item.masks.__contains__, region)) >= PARAPHRASE * len(item.words)
+
+
 def check(item: Item, region: list[int]) -> tuple[float, float]:
     """(overlap, answer's overlap) of the best window of a region."""
     n = len(item.words)
@@ -412,13 +427,9 @@ def sharing(hashes: np.ndarray, of_word: np.ndarray, of_row: np.ndarray, spans:
 
 def latent_of(chunks: np.ndarray, c: Chunks, cuts: np.ndarray, matrix: np.ndarray) -> np.ndarray:
     """Sums of the words' latent rows for each of these chunks."""
-    out = np.zeros((len(chunks), matrix.shape[1]), np.float32)
-    for a in range(0, len(chunks), 256):
-        some = chunks[a : a + 256]
-        size = cuts[some + 1] - cuts[some]
-        words = np.repeat(cuts[some], size) + np.arange(size.sum()) - np.repeat(np.cumsum(size) - size, size)
-        out[a : a + 256] = np.add.reduceat(matrix.take(c.terms[words], axis=0), np.cumsum(size) - size, axis=0)
-    return out
+    size = cuts[chunks + 1] - cuts[chunks]
+    words = np.repeat(cuts[chunks], size) + np.arange(size.sum()) - np.repeat(np.cumsum(size) - size, size)
+    return times(Rows(np.repeat(np.arange(len(chunks)), size), c.terms[words], np.ones(len(words), np.float32), len(chunks)), matrix)
 
 
 def holds(region: np.ndarray, words: np.ndarray) -> bool:
@@ -436,10 +447,17 @@ def candidates(part: Part, items: list[Item], directions: np.ndarray, matrix: np
     spans = passages_of(c.of_row)
     row_of_passage = np.searchsorted(c.of_row, spans[:, 0], side="right") - 1
     cuts = np.searchsorted(c.of_word, np.arange(c.of_row[-1] + 1))
+    reach = np.array([reach_of(x) for x in items])
     best: dict[tuple[int, int], tuple[float, float, float]] = {}
     for passages, owners in sharing(hashes, c.of_word, c.of_row, spans, row_of_passage, items, telling):
-        if not len(passages):
+        rows, extra = row_of_passage[passages], reach[owners]
+        begin, end = first[rows], first[rows + 1]
+        lo = np.maximum(begin, begin + (spans[passages, 0] - c.of_row[rows]) * CHUNK - extra)
+        hi = np.minimum(end, begin + (spans[passages, 1] - c.of_row[rows]) * CHUNK + extra)
+        hopeful = [k for k, (i, a, b) in enumerate(zip(owners.tolist(), lo.tolist(), hi.tolist(), strict=True)) if may_match(items[i], hashes[a:b].tolist())]
+        if not hopeful:
             continue
+        passages, owners, rows, lo, hi = (x[hopeful] for x in (passages, owners, rows, lo, hi))
         some, of = np.unique(passages, return_inverse=True)
         needed = np.unique(np.concatenate([np.minimum(spans[some, 0] + k, spans[some, 1] - 1) for k in range(SPAN)]))
         sums = latent_of(needed, c, cuts, matrix)
@@ -448,22 +466,17 @@ def candidates(part: Part, items: list[Item], directions: np.ndarray, matrix: np
             more = spans[some, 0] + k < spans[some, 1]
             whole[more] += sums[np.searchsorted(needed, spans[some[more], 0] + k)]
         whole /= np.maximum(np.linalg.norm(whole, axis=1, keepdims=True), 1e-12)
-        for a in range(0, len(of), 1 << 14):
-            cos = np.einsum("ij,ij->i", whole[of[a : a + (1 << 14)]], directions[owners[a : a + (1 << 14)]])
-            for p, i, x in zip(passages[a : a + (1 << 14)].tolist(), owners[a : a + (1 << 14)].tolist(), cos.tolist(), strict=True):
-                row = int(row_of_passage[p])
-                lo = first[row] + (spans[p, 0] - c.of_row[row]) * CHUNK
-                hi = min(first[row + 1], first[row] + (spans[p, 1] - c.of_row[row]) * CHUNK)
-                extra = reach_of(items[i])
-                region = hashes[max(first[row], lo - extra) : min(first[row + 1], hi + extra)]
-                if holds(region, items[i].words):
-                    got = (1.0, 1.0)
-                elif x >= least:
-                    got = check(items[i], region.tolist())
-                else:
-                    continue
-                if got[0]:
-                    best[row, i] = max((*got, x), best.get((row, i), (0.0, 0.0, -1.0)))
+        cos = np.concatenate([np.einsum("ij,ij->i", whole[of[a : a + (1 << 14)]], directions[owners[a : a + (1 << 14)]]) for a in range(0, len(of), 1 << 14)])
+        for row, i, x, a, b in zip(rows.tolist(), owners.tolist(), cos.tolist(), lo.tolist(), hi.tolist(), strict=True):
+            region = hashes[a:b]
+            if holds(region, items[i].words):
+                got = (1.0, 1.0)
+            elif x >= least:
+                got = check(items[i], region.tolist())
+            else:
+                continue
+            if got[0]:
+                best[row, i] = max((*got, x), best.get((row, i), (0.0, 0.0, -1.0)))
     for (row, i), (overlap, answer, cosine) in sorted(best.items()):
         said = verdict(overlap, answer)
         if said:

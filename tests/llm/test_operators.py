@@ -592,3 +592,20 @@ def test_decontamination_is_fitted_on_every_passage(spark):
     assert np.abs(latent.T @ latent - np.eye(latent.shape[1])).max() < 1e-3
     kept, best = np.linalg.norm(rows @ latent) ** 2, (np.linalg.svd(rows, compute_uv=False)[: decontaminate.RANK] ** 2).sum()
     assert latent.shape[1] == decontaminate.RANK and kept > 0.85 * best and np.linalg.norm(decontaminate.times(item, latent)) > 0.99
+
+
+def test_passages_without_enough_of_an_items_words_are_not_projected(monkeypatch):
+    words = [f"w{i}" for i in range(40)]
+    item = decontaminate.make_item(1, " ".join(words))
+    idf = decontaminate.inverse_frequencies(np.ones(decontaminate.TERMS), 10)
+    telling = decontaminate.telling_words([item], idf)
+    matrix, seen, real = np.ones((decontaminate.TERMS, 2), np.float32), [], decontaminate.latent_of
+    monkeypatch.setattr(decontaminate, "latent_of", lambda *a: seen.append(len(a[0])) or real(*a))
+
+    def found(text):
+        raw = np.frombuffer(text.encode(), np.uint8)
+        return list(decontaminate.candidates(decontaminate.Part(0, raw, np.array([0, len(raw)])), [item], matrix[:1], matrix, -1.0, telling))
+
+    other = [f"x{i}" for i in range(50)]
+    assert not found(" ".join(words[:6] + other)) and not seen  # as many rare words as are asked for, too few in all
+    assert [x[5] for x in found(" ".join(other + words))] == ["copy"] and seen
