@@ -84,6 +84,14 @@ def links_of_groups(members: DataFrame) -> Callable[[DataFrame], DataFrame]:
     return of
 
 
+def links_of_likes(like: DataFrame) -> Callable[[DataFrame], DataFrame]:
+    """The links (a, b) of given nodes (a) in network(None, like), with every like written once instead of in both directions."""
+    pairs = materialise(like.select("user_id", "value_id").distinct(), "likes")
+    x = pairs.select(F.concat(F.lit("u:"), "user_id").alias("a"), F.concat(F.lit("p:"), "value_id").alias("b"))
+    both = (x, x.select(F.col("b").alias("a"), F.col("a").alias("b")))
+    return lambda nodes: both[0].join(nodes.select("a"), "a", "left_semi").union(both[1].join(nodes.select("a"), "a", "left_semi"))
+
+
 def most_linked(members: DataFrame) -> str | None:
     """The node with the most links, of equal ones the first by name, or None.
 
